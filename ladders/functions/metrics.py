@@ -26,6 +26,10 @@ class Metric:
     column: Callable[[Column, Column], Column] | None
     vector: bool = True
 
+    def __reduce__(self):
+        """Registered metrics travel by name."""
+        return (metric, (self.name,)) if METRICS.get(self.name) is self else super().__reduce__()
+
     def points(self, payloads: list) -> np.ndarray:
         if self.vector:
             out = np.asarray(payloads, dtype=np.float64)

@@ -340,36 +340,43 @@ def kcenter_tree(df: DataFrame, id_: str, payload: str, metric_name: str, k: int
 
 
 def kcenter_refine(df: DataFrame, id_: str, payload: str, metric_name: str, k: int, eps: float, parts: int = 16) -> DataFrame:
-    """2 + eps over many passes: from the tree's lower bound, guesses rise until a cover fits.
+    """2 + eps over several passes: from the tree's lower bound, guesses rise until a cover fits.
 
-    Each pass broadcasts at most k members, and every part returns its first uncovered
-    row, of which the smallest id joins the members.
+    In a pass every part covers what the broadcast members leave, with at most k + 1 new
+    rows of its own; the driver merges these few rows by the same rule. Passes over one
+    guess end when nothing is uncovered or the members exceed k.
     """
     of, spark = metric(metric_name), df.sparkSession
     start = kcenter_tree(df, id_, payload, metric_name, k, eps, parts).collect()
-    low = max((r["lower_bound"] for r in start), default=0.0) / (2 + eps)
+    guess = max(max((r["lower_bound"] for r in start), default=0.0) / 2, 1e-12)
     rows = df.where(F.col(payload).isNotNull()).select(F.col(id_).cast("string").alias("id"), F.col(payload).alias("payload"))
-    guess = max(low, 1e-12)
+    kind = rows.schema["payload"].dataType.simpleString().replace("bigint", "long")
     while True:
-        members: list = []
+        members: list[tuple] = []
         while len(members) <= k:
-            held = [(m["id"], m["payload"]) for m in members]
+            held = list(members)
 
-            def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-                best = None
-                centers = of.points([p for _, p in held]) if held else None
+            def uncovered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+                rung = CoverRung(guess, 2 * k + 2, of, RunStats())
+                if held:
+                    rung.members = [[i, p, 0, 0.0, 0.0] for (i, _), p in zip(held, of.points([p for _, p in held]))]
+                raw = {}
                 for b in batches:
-                    ids = b["id"].to_pylist()
-                    points = of.points(b["payload"].to_pylist()) if ids else []
-                    far = np.arange(len(ids)) if centers is None else np.flatnonzero(of.block(points, centers).min(axis=1) > 2 * guess) if ids else []
-                    for i in far:
-                        best = ids[i] if best is None else min(best, ids[i])
-                yield pa.RecordBatch.from_arrays([pa.array([] if best is None else [best], pa.string())], names=["id"])
-
-            found = rows.mapInArrow(first, "id string").agg(F.min("id")).first()[0]
-            if found is None:
-                return spark.createDataFrame([("all", i, m["id"], guess) for i, m in enumerate(members)], "series string, center int, id string, guess double")
-            members.append(rows.where(F.col("id") == found).first())
+                    ids, payloads = b["id"].to_pylist(), b["payload"].to_pylist()
+                    if ids and len(rung.members) <= len(held) + k:
+                        rung.absorb(PointBatch(ids, of.points(payloads), of, rung.stats), 0, len(ids))
+                        raw |= {i: p for i, p in zip(ids, payloads) if any(m[0] == i for m in rung.members[len(held) :])}
+                new = [m[0] for m in rung.members[len(held) :]]
+                yield pa.RecordBatch.from_arrays([pa.array(new, pa.string()), pa.array([raw[i] for i in new], batch_kind)], names=["id", "payload"])
+
+            batch_kind = pa.list_(pa.int64()) if kind.startswith("array") else pa.string() if kind == "string" else pa.int64()
+            found = sorted(map(tuple, rows.mapInArrow(uncovered, f"id string, payload {kind}").collect()))
+            if not found:
+                return spark.createDataFrame([("all", i, m[0], guess) for i, m in enumerate(members)], "series string, center int, id string, guess double")
+            for i, p in found:
+                points = of.points([p, *[m[1] for m in members]])
+                if not members or of.block(points[:1], points[1:]).min() > 2 * guess:
+                    members.append((i, p))
         guess *= 1 + eps / 2
 
 
