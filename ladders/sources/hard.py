@@ -41,14 +41,14 @@ def multiples(spark: SparkSession, t: int, r: int) -> DataFrame:
     return p.select("p", F.explode(F.sequence(F.col("p"), F.lit(2 * r * t - 1), F.col("p"))).alias("u"))
 
 
-def hard_hist_many(bits: DataFrame, place: int, t: int, r: int) -> DataFrame:
+def hard_hist_many(bits: DataFrame, place: int, t: int, r: int, listed: list[tuple[int, int]] | None = None) -> DataFrame:
     """(pos, x4) in quarters: multiples of primes, spread by 1/2 or 1/4 after their bit.
 
     Element number ``place`` (from 1, by value) is the one asked for; the suffix goes on
     with the multiples of its prime and closes at 2r times it.
     """
     spark = bits.sparkSession
-    listed = sorted((row["u"], row["p"]) for row in multiples(spark, t, r).collect())
+    listed = listed or sorted((row["u"], row["p"]) for row in multiples(spark, t, r).collect())
     set_bits = {row["i"] for row in bits.where("bit").collect()}
     out = [1]
     for i, (u, _) in enumerate(listed, 1):
