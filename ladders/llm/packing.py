@@ -97,9 +97,9 @@ def sum_of_squares(lengths: list[int], capacity: int) -> list[list[int]]:
     """Patterns (the lengths of each sequence, in order) for items taken in this order.
 
     With N[g] open sequences of gap g, an item of length s put into gap g changes the sum
-    of squares by 2 * (N[g - s] - N[g]) + 2, or 1 - 2 * N[g] where it fills the gap; a
-    new sequence changes it by 2 * N[capacity - s] + 1. Ties prefer the smallest gap, and
-    any open sequence to a new one.
+    of squares by 2 * (N[g - s] - N[g]) + 2, or 1 - 2 * N[g] where it fills the gap. Ties
+    prefer the smallest gap. A sequence is opened only for an item that fits no gap: the
+    whole table of lengths is known, so no gap is kept for items yet to come.
     """
     counts = np.zeros(capacity + 1, dtype=np.int64)
     open_: list[list[int]] = [[] for _ in range(capacity + 1)]
@@ -111,8 +111,7 @@ def sum_of_squares(lengths: list[int], capacity: int) -> list[list[int]]:
             change[0] = 1 - 2 * gaps[0]
             change[gaps == 0] = np.iinfo(np.int64).max
             best = int(change.argmin())
-        fresh = 2 * counts[capacity - s] + 1 if s < capacity else 0
-        if len(change) and change[best] <= fresh:
+        if len(change) and gaps[best]:
             gap = best + s
             sequence = open_[gap].pop()
             counts[gap] -= 1

@@ -304,17 +304,16 @@ def brute_sum_of_squares(lengths, capacity):
         counts = Counter(g for g in bins if g)
         score = lambda c: sum(n * n for n in c.values())
         best = None
-        for g in sorted({g for g in counts if g >= s}) + [capacity]:
+        for g in sorted({g for g in counts if g >= s}) or [capacity]:
             c = counts.copy()
             if g < capacity:
                 c[g] -= 1
             if g - s:
                 c[g - s] += 1
-            if best is None or score(c) < best[0] or (score(c) == best[0] and best[1] == capacity and g < capacity):
+            if best is None or score(c) < best[0]:
                 best = (score(c), g)
         g = best[1]
         if g < capacity:
-            at = max(i for i, x in enumerate(bins) if x == g)
             at = next(i for i in range(len(bins) - 1, -1, -1) if bins[i] == g)
             bins[at] = g - s
             out[at].append(s)
