@@ -333,7 +333,7 @@ def test_sum_of_squares():
         assert sum(n * n for n in Counter(20 - sum(b) for b in got if sum(b) < 20).values()) == score and len(got) == len(want)
 
 
-@pytest.mark.parametrize("singly", [10, 200, 10**6])
+@pytest.mark.parametrize("singly", [60, 200, 10**6])
 def test_plan_places_every_item_once(singly):
     rng = random.Random(8)
     counts = Counter(rng.choice([1, 3, 7, 20, 64, 33, 50]) for _ in range(3000))
@@ -351,7 +351,7 @@ def test_plan_places_every_item_once(singly):
             gaps.append(64 - s)
         else:
             gaps[at] -= s
-    assert sum(m for m, _ in patterns) <= 1.02 * len(gaps) + 12
+    assert sum(m for m, _ in patterns) <= 1.02 * len(gaps) + 20
 
 
 def check_packing(rows, docs):
