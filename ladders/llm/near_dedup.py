@@ -5,12 +5,11 @@ values, its minimum and its maximum, so a signature of 2p values costs p evaluat
 Bands of ``rows`` values propose candidates; a link counts only once the full shingle
 sets confirm it, and documents joined by links form a component.
 
-Nothing is quadratic in a group of copies. Texts with equal word sequences are one
-representative before any signature is made. In each band bucket members are compared
-with one leader, then, only while the bucket still spans several components, with the
-next 4, 16, 64, ... leaders. Each comparison of members that are already connected is
-skipped, and no bucket is capped: rounds go on until every bucket is one component or
-all its pairs have been compared.
+No pair of a group of copies becomes a row. Texts with equal shingle sets are one
+representative before any bucket is made. In each band bucket members are compared with
+one leader. Where that leaves a bucket in several components, the members outside its
+main component are gathered into blocks, and each bucket mate is compared with a whole
+block at once, so every open pair of every bucket is decided and no bucket is capped.
 """
 
 from __future__ import annotations
@@ -22,14 +21,13 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from .common import durable, require
 from .components import components
 
 PERMUTATIONS, ROWS = 72, 6
-#: Leaders a bucket gains from one round to the next, as a factor.
-FANOUT = 4
+#: Stragglers that are compared with a bucket mate at once.
+BLOCK = 1024
 #: Pieces into which the members that face one leader are cut.
 SALTS = 32
 
@@ -160,6 +158,81 @@ def _confirm(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> Da
     return stream.select("leader", "member", "text").mapInArrow(run, "a long, b long")
 
 
+def _confirm_rest(buckets: DataFrame, labels: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame | None:
+    """Links among the bucket mates that the leaders left in different components.
+
+    In such a bucket every open pair has a straggler, a member outside the component
+    that most members are in. Stragglers are gathered into blocks of about BLOCK, by the
+    largest bucket they straggle in. A bucket mate is sent once to each block it shares a
+    bucket with, and counted there against the shingles of the whole block at once, so
+    pairs are never rows. Blocks with many mates are split and their stragglers copied.
+    """
+    named = buckets.join(labels, buckets.rep == labels.id, "left").select("bucket", "rep", F.coalesce("component", "rep").alias("component"))
+    shares = named.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("n"))
+    mains = shares.groupBy("bucket").agg(F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("n"), F.max(F.struct("n", "component")).alias("main")).where("kinds > 1")
+    live = durable(named.join(mains.select("bucket", "n", F.col("main.component").alias("main")), "bucket"))
+    if not live.limit(1).count():
+        return None
+    homes = live.where("component <> main").groupBy("rep").agg(F.max(F.struct("n", "bucket")).alias("home"))
+    crowd = homes.groupBy("home.bucket").agg(F.count(F.lit(1)).alias("crowd"))
+    homes = homes.select("rep", F.col("home.bucket").alias("bucket")).join(crowd, "bucket")
+    part = F.pmod(F.xxhash64("rep"), F.ceil(F.col("crowd") / F.lit(BLOCK)).cast("long"))
+    homes = durable(homes.select("rep", F.xxhash64("bucket", part).alias("block")))
+    where = live.where("component <> main").join(homes, "rep").select("bucket", "block").distinct()
+    mates = durable(live.select("bucket", "rep").join(where, "bucket").select("block", "rep").distinct())
+    loads = mates.groupBy("block").agg(F.ceil(F.count(F.lit(1)) / F.lit(4 * BLOCK)).cast("int").alias("salts"))
+    members = mates.join(loads, "block").select("block", F.pmod(F.xxhash64(F.lit(2), "rep"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), "rep")
+    heads = homes.join(loads, "block").select("block", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("role"), "rep")
+    stream = members.unionByName(heads).join(texts, "rep").repartition("block", "salt").sortWithinPartitions("block", "salt", "role")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, here, ids, sets, index = _Words(), None, [], [], None
+        for batch in batches:
+            a, b = [], []
+            for block, salt, role, rep, text in zip(batch["block"].to_pylist(), batch["salt"].to_pylist(), batch["role"].to_pylist(), batch["rep"].to_pylist(), batch["text"]):
+                hashes = shingle_hashes(text.as_py(), width, words)
+                if (block, salt) != here:
+                    here, ids, sets, index = (block, salt), [], [], None
+                if role == 0:
+                    ids.append(rep)
+                    sets.append(hashes)
+                    continue
+                if index is None:
+                    index = _Overlaps(sets)
+                for at in index.similar(hashes, percent):
+                    if ids[at] != rep:
+                        a.append(ids[at])
+                        b.append(rep)
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    return durable(stream.select("block", "salt", "role", "rep", "text").mapInArrow(run, "a long, b long"))
+
+
+class _Overlaps:
+    """Intersection sizes of one set with many, by postings of their elements."""
+
+    def __init__(self, sets: list[np.ndarray]):
+        self.sizes = np.array([len(x) for x in sets], dtype=np.int64)
+        every = np.concatenate(sets)
+        owner = np.repeat(np.arange(len(sets)), self.sizes)
+        order = np.argsort(every, kind="stable")
+        every, self.owner = every[order], owner[order]
+        fresh = np.flatnonzero(np.concatenate(([True], every[1:] != every[:-1])))
+        self.keys, self.starts = every[fresh], np.append(fresh, len(every))
+
+    def similar(self, hashes: np.ndarray, percent: int) -> np.ndarray:
+        at = np.searchsorted(self.keys, hashes)
+        at[at == len(self.keys)] = 0
+        at = at[self.keys[at] == hashes]
+        counts = self.starts[at + 1] - self.starts[at]
+        total = int(counts.sum())
+        if not total:
+            return np.empty(0, dtype=np.int64)
+        places = np.repeat(self.starts[at] - np.concatenate(([0], np.cumsum(counts)[:-1])), counts) + np.arange(total)
+        both = np.bincount(self.owner[places], minlength=len(self.sizes))
+        return np.flatnonzero(100 * both >= percent * (self.sizes + len(hashes) - both))
+
+
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, permutations: int = PERMUTATIONS, rows: int = ROWS) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for every row of ``docs``.
 
@@ -191,30 +264,13 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, permutat
     same_id = shingled.groupBy("doc_id").agg(F.min(F.struct("k1", "k2")).alias("x"), F.max(F.struct("k1", "k2")).alias("y")).where("x <> y").select("doc_id")
     twins = shingled.join(same_id, "doc_id", "left_semi").join(reps.select("k1", "k2", "rep"), ["k1", "k2"]).select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
 
-    links = durable(twins.where("a <> b"))
+    leaders = buckets.groupBy("bucket").agg(F.min("rep").alias("leader"))
+    pairs = durable(buckets.join(leaders, "bucket").where("rep <> leader").select("leader", F.col("rep").alias("member")).distinct())
+    links = durable(twins.where("a <> b").unionByName(_confirm(pairs, texts, width, percent)))
     labels = components(links)
-    done, lo, hi = None, 0, 1
-    while True:
-        named = buckets.join(labels, buckets.rep == labels.id, "left").select("bucket", "rep", F.coalesce("component", "rep").alias("component"))
-        open_ = named.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count(F.lit(1)).alias("n")).where(f"x <> y and n > {lo}").select("bucket")
-        live = durable(named.join(open_, "bucket"))
-        if not live.limit(1).count():
-            break
-        # leaders lo + 1 to hi of each open bucket, by doc_id; ranks beyond hi are cut before the shuffle
-        ranked = live.withColumn("place", F.row_number().over(Window.partitionBy("bucket").orderBy("rep"))).where(f"place <= {hi}").where(f"place > {lo}")
-        lead = ranked.select("bucket", F.col("rep").alias("leader"), F.col("component").alias("own"))
-        pairs = live.join(lead, "bucket").where("component <> own").select(F.least("leader", "rep").alias("x"), F.greatest("leader", "rep").alias("y"), "leader", F.col("rep").alias("member"))
-        pairs = pairs.groupBy("x", "y").agg(F.min(F.struct("leader", "member")).alias("p")).select("p.leader", "p.member")
-        if done is not None:
-            pairs = pairs.withColumn("x", F.least("leader", "member")).withColumn("y", F.greatest("leader", "member")).join(done, ["x", "y"], "left_anti").select("leader", "member")
-        pairs = durable(pairs)
-        tried = pairs.select(F.least("leader", "member").alias("x"), F.greatest("leader", "member").alias("y"))
-        done = tried if done is None else durable(done.unionByName(tried))
-        found = durable(_confirm(pairs, texts, width, percent))
-        if found.limit(1).count():
-            links = links.unionByName(found)
-            labels = components(links)
-        lo, hi = hi, hi * FANOUT + 1
+    rest = _confirm_rest(buckets, labels, texts, width, percent)
+    if rest is not None and rest.limit(1).count():
+        labels = components(links.unionByName(rest))
 
     ends = reps.join(labels, reps.rep == labels.id, "left").select("k1", "k2", F.coalesce("component", "rep").alias("component_id"))
     out = rows_.drop("bands").join(ends, ["k1", "k2"], "left")
