@@ -76,7 +76,7 @@ def _hist_rows(series: str, pieces: list[dict]) -> list[dict]:
     return [d | {"series": series, "sum": d["total"], "sumsq": d["squares"]} for d in pieces]
 
 
-def maxerr_hist(df: DataFrame, pos: str, x: str, buckets: int, eps: float, key: str | None = None, policy: str = "proof", engine: str = "batched", grid: tuple[float, int] | None = None, report: bool = False) -> DataFrame:
+def maxerr_hist(df: DataFrame, pos: str, x: str, buckets: int, eps: float, key: str | None = None, policy: str = "tight", engine: str = "batched", grid: tuple[float, int] | None = None, report: bool = False) -> DataFrame:
     """Ladder histograms, or their run statistics with ``report``; one pass per series.
 
     Null and NaN values are left out, an empty series gives no row, a series of at most

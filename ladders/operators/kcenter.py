@@ -150,9 +150,9 @@ class StoredPoints(PointBatch):
 
 
 class KCenterRun:
-    def __init__(self, k: int, eps: float, of: Metric, policy: str = "proof", grid: tuple[float, int] | None = None):
+    def __init__(self, k: int, eps: float, of: Metric, policy: str = "tight", grid: tuple[float, int] | None = None):
         self.of = of
-        self.spec = LadderSpec(internal_eps(eps, policy), 2.0)
+        self.spec = LadderSpec(internal_eps(eps, 2.0, policy), 2.0)
         self.ladder = Ladder(KCenter(k, of), self.spec, grid)
 
     def feed(self, ids: list, payloads: list) -> None:
@@ -289,7 +289,7 @@ def _points(df: DataFrame, id_: str, payload: str, key: str | None, order: list[
     return rows, [f"by{i}" for i in range(len(order or []))] or ["id"]
 
 
-def kcenter_stream(df: DataFrame, id_: str, payload: str, metric_name: str | Metric, k: int, eps: float, key: str | None = None, order: list[str] | None = None, policy: str = "proof", grid: tuple[float, int] | None = None, report: bool = False) -> DataFrame:
+def kcenter_stream(df: DataFrame, id_: str, payload: str, metric_name: str | Metric, k: int, eps: float, key: str | None = None, order: list[str] | None = None, policy: str = "tight", grid: tuple[float, int] | None = None, report: bool = False) -> DataFrame:
     """One-pass ladder K-center per series, in ``order`` (by id where none is given).
 
     Null payloads are left out; equal points count as one; fewer than k + 1 distinct

@@ -45,11 +45,31 @@ class LadderSpec:
         return self.alpha / (1 - 3 * self.eps) ** 2
 
 
-def internal_eps(eps: float, policy: str = "proof") -> float:
-    """The ladder's eps for a user's: a twentieth, which makes alpha/(1-3e)^2 <= alpha + eps."""
-    if policy not in ("proof", "direct"):
-        raise ValueError("policy is 'proof' or 'direct'")
-    return eps / 20 if policy == "proof" else eps
+def proven_factor(eps: float, alpha: float) -> float:
+    """Error over optimum as the proof bounds it: the answer errs by at most alpha * E plus
+    the drift, and the optimum exceeds the guess below E minus the drift."""
+    drift = eps / (1 - eps)
+    below = 1 / (1 + eps) - drift
+    return (alpha + drift) / below if below > 0 else math.inf
+
+
+def internal_eps(eps: float, alpha: float = 1.0, policy: str = "tight") -> float:
+    """The ladder's eps for a user's, who wants a factor of alpha + eps.
+
+    'tight' solves the proof's own inequality, 'proof' takes a twentieth, which its last
+    step allows for, and 'direct' takes eps as it is (factor alpha / (1 - 3 eps)^2).
+    """
+    if policy == "direct":
+        return eps
+    if policy == "proof":
+        return eps / 20
+    if policy != "tight":
+        raise ValueError("policy is 'tight', 'proof' or 'direct'")
+    low, high = 0.0, 0.3
+    for _ in range(60):
+        mid = (low + high) / 2
+        low, high = (mid, high) if proven_factor(mid, alpha) <= alpha + eps else (low, mid)
+    return low
 
 
 @dataclass

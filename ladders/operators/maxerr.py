@@ -177,8 +177,8 @@ class RunBatch:
 class MaxErrorRun:
     """One series: feed batches, then ask for pieces and statistics."""
 
-    def __init__(self, buckets: int, eps: float, policy: str = "proof", batched: bool = True, grid: tuple[float, int] | None = None):
-        self.spec = LadderSpec(internal_eps(eps, policy), 1.0)
+    def __init__(self, buckets: int, eps: float, policy: str = "tight", batched: bool = True, grid: tuple[float, int] | None = None):
+        self.spec = LadderSpec(internal_eps(eps, 1.0, policy), 1.0)
         self.batched = batched
         self.ladder = Ladder(MaxError(buckets), self.spec, grid)
 

@@ -27,7 +27,7 @@ def whole_points(points: DataFrame, of, schema: str, order: str = "id") -> DataF
     return engine.per_series(rows, "series", [order], list, lambda parts, b: parts.append((b["id"].to_pylist(), b["payload"].to_pylist())), finish, schema).drop("series")
 
 
-def _run(ids: list, payloads: list, k: int, eps: float, metric_name: str, grid=None, policy: str = "proof") -> tuple[KCenterRun, float, bool]:
+def _run(ids: list, payloads: list, k: int, eps: float, metric_name: str, grid=None, policy: str = "tight") -> tuple[KCenterRun, float, bool]:
     """The run, the true radius of its centers, and whether each claim holds."""
     of = METRICS[metric_name]
     run = KCenterRun(k, eps, of, policy, grid)

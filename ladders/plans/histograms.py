@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import prep
 from ..operators import engine, measures
-from ..operators.ladder import LadderSpec
+from ..operators.ladder import LadderSpec, internal_eps
 from ..operators.maxerr import MaxErrorRun, exact_range
 from ..operators.vopt import VOptRun, exact_vopt, exact_vopt_df, vopt_hist
 
@@ -159,7 +159,7 @@ def maxerr_fixed_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     def of(x, pos):
         e = exact_range(x.astype(np.int64), 8)
-        spec = LadderSpec(EPS / 20)
+        spec = MaxErrorRun(8, EPS).spec
         need = int(np.log(max(2.0, float(x.max() - x.min()))) / np.log1p(spec.eps)) + 2
         grid = _feed(MaxErrorRun(8, EPS, grid=(0.5, need)), x, pos)
         climbing = _feed(MaxErrorRun(8, EPS), x, pos)
@@ -350,7 +350,7 @@ def n_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
 def run_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Initialisations, drift, work and space of one run per user."""
     run = engine.maxerr_hist(prep.user_series(spark, sf_dir), "pos", "x", 4, EPS, "series", report=True)
-    spec = LadderSpec(EPS / 20)
+    spec = LadderSpec(internal_eps(EPS))
     return run.select("series", "n", (F.col("n_live") <= spec.rungs).alias("live_ok"), (F.col("max_drift_ratio") <= spec.eps / (1 - spec.eps) + 1e-9).alias("drift_ok"), (F.col("passes") == 1).alias("one_pass"))
 
 

@@ -1,7 +1,7 @@
 import numpy as np
 import pytest
 
-from ladders.operators.ladder import Ladder, LadderSpec, internal_eps
+from ladders.operators.ladder import Ladder, LadderSpec, internal_eps, proven_factor
 from ladders.operators.maxerr import MaxErrorRun, exact_range, greedy
 
 
@@ -11,10 +11,14 @@ def test_ladder_size(alpha, eps, steps):
     assert spec.steps == steps and spec.rungs == steps + 1
 
 
-@pytest.mark.parametrize("alpha", [1, 2])
+@pytest.mark.parametrize("alpha", [1, 2, 3, 4])
 def test_internal_eps_gives_the_asked_factor(alpha):
-    for eps in (0.1, 0.5, 1.0):
-        assert alpha / (1 - 3 * internal_eps(eps)) ** 2 <= alpha + eps
+    for eps in (0.01, 0.1, 0.5, 1.0):
+        tight = internal_eps(eps, alpha)
+        assert proven_factor(tight, alpha) <= alpha + eps < proven_factor(tight * 1.01, alpha)
+        if alpha <= 2:
+            assert alpha / (1 - 3 * internal_eps(eps, alpha, "proof")) ** 2 <= alpha + eps
+            assert internal_eps(eps, alpha, "proof") < tight
 
 
 def run(x, buckets, eps, step=37, **options):
