@@ -88,8 +88,8 @@ class Scorer:
 
 
 def held_out(doc_id="doc_id"):
-    """True for the documents that training never sees."""
-    return F.crc32(F.col(doc_id).cast("string").cast("binary")) % 3 == 1
+    """True for the documents that training never sees; a missing doc_id is not held out."""
+    return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
 def _log_frequencies(counts: dict[str, Counter], languages: list[str], keep: int) -> dict[str, np.ndarray]:

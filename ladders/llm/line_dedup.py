@@ -79,7 +79,8 @@ def drop_repeated_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFram
 
     Null texts stay null and lose nothing; empty texts have one line and lose nothing;
     blank lines inside a run go with it; rows that share doc_id and text count as one
-    document and each get its result; an empty table gives none. Columns of the input
+    document and each get its result; rows without a doc_id come first and lose nothing; an
+    empty table gives none. Columns of the input
     keep their names and order.
     """
     require(docs, "doc_id", "text")

@@ -238,13 +238,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, permutat
 
     component_id is the smallest doc_id reachable over links, kept marks that document.
     Null, empty and wordless texts have no shingles and no links; repeated rows get the
-    same answer each, and rows that share a doc_id share its component; an empty table
+    same answer each, and rows that share a doc_id share its component; a row without one
+    takes the component of an equal document, or stays by itself; an empty table
     gives an empty result; other columns are ignored.
     """
     require(docs, "doc_id", "text")
     maker = MinMaxHash(permutations, rows)
     rows_ = durable(_classes(docs, width, maker))
-    shingled = rows_.where("n_shingles > 0")
+    shingled = rows_.where("n_shingles > 0 and doc_id is not null")
     reps = shingled.groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("last"), F.min("bands").alias("bands"))
     reps = durable(reps)
 
@@ -274,7 +275,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, permutat
 
     ends = reps.join(labels, reps.rep == labels.id, "left").select("k1", "k2", F.coalesce("component", "rep").alias("component_id"))
     out = rows_.drop("bands").join(ends, ["k1", "k2"], "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id")).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id")).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
 def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:

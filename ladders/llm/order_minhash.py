@@ -132,7 +132,8 @@ def with_next(docs: DataFrame) -> DataFrame:
     Texts are shuffled once, by blocks of neighbouring ids; inside a block the next row
     is a window's lead. Only the first text of every block moves a second time, to the
     block before it, and only block numbers are looked up across wider blocks. Rows with
-    one doc_id follow each other by a hash of their text.
+    one doc_id follow each other by a hash of their text; rows without one follow among
+    themselves, and the last of these is followed by an empty text.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     rows = rows.withColumn("block", F.shiftright("doc_id", BLOCK_BITS)).withColumn("tie", F.xxhash64("text"))
@@ -147,7 +148,7 @@ def with_next(docs: DataFrame) -> DataFrame:
     firsts = rows.withColumn("rn", F.row_number().over(in_block)).filter("rn = 1").select("block", F.col("text").alias("first_text"))
     firsts = firsts.join(before, "block").select(F.col("before").alias("block"), "first_text")
     joined = led.join(firsts, "block", "left")
-    return joined.select("doc_id", "text", F.when(F.col("is_last"), F.col("first_text")).otherwise(F.col("lead_text")).alias("next_text"))
+    return joined.select("doc_id", "text", F.coalesce(F.when(F.col("is_last"), F.col("first_text")).otherwise(F.col("lead_text")), F.lit("")).alias("next_text"))
 
 
 def edited(text: str, other: str) -> str:

@@ -31,6 +31,7 @@ from .common import durable, require, shared_folder
 REVISIT_BYTES = 1000
 ARCHIVE_BYTES, GAP_BYTES, READ_BYTES = 256 << 20, 64 << 10, 16 << 20
 _SPACE = uuid.UUID("9b0e7f34-2c1d-5e6a-8f00-000000000000").int >> 64 << 64
+_NAMELESS = uuid.UUID("9b0e7f34-2c1d-5e6b-8f00-000000000000").int
 INDEX = "archive string, offset long, length long, page_id long, url string, digest string, record_type string"
 
 
@@ -42,17 +43,22 @@ def _file_system(folder: str) -> tuple[pyarrow.fs.FileSystem, str]:
     return pyarrow.fs.FileSystem.from_uri(folder)
 
 
-def record_id(page_id: int) -> str:
-    """A URN that carries the page's number in its low 64 bits."""
+def record_id(page_id: int | None) -> str:
+    """A URN that carries the page's number in its low 64 bits; one of its own for none."""
+    if page_id is None:
+        return f"<urn:uuid:{uuid.UUID(int=_NAMELESS)}>"
     return f"<urn:uuid:{uuid.UUID(int=_SPACE | (page_id & (2**64 - 1)))}>"
 
 
-def page_of(urn: str) -> int:
-    low = uuid.UUID(urn.strip("<>").removeprefix("urn:uuid:")).int & (2**64 - 1)
+def page_of(urn: str) -> int | None:
+    whole = uuid.UUID(urn.strip("<>").removeprefix("urn:uuid:")).int
+    if whole == _NAMELESS:
+        return None
+    low = whole & (2**64 - 1)
     return low - 2**64 if low >= 2**63 else low
 
 
-def record_bytes(page_id: int, url: str | None, payload: bytes, refers_to: int | None, when: str) -> bytes:
+def record_bytes(page_id: int | None, url: str | None, payload: bytes, refers_to: int | None, when: str) -> bytes:
     """One record as a gzip member; a revisit carries the HTTP head without the payload."""
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
     block = http if refers_to is not None else http + payload
@@ -99,8 +105,8 @@ def write_archives(pages: DataFrame, folder: str | None = None, archive_bytes: i
 
     Of equal payloads of ``revisit_bytes`` and more, the greatest page_id is the response
     and the others revisit it. A null html is an empty payload, a null url leaves its
-    header out, repeated rows get a record each, and an empty table gives an empty
-    index; other columns are ignored. Pages move once, to find their response; a
+    header out, a null page_id is written in full, repeated rows get a record each, and an
+    empty table gives an empty index; other columns are ignored. Pages move once, to find their response; a
     payload that very many pages share is spread by the engine's skew handling, and its
     greatest page_id is pre-aggregated before the shuffle.
     """

@@ -33,12 +33,12 @@ def odd(spark):
     """Nulls, empty and blank texts, one very long text, ties, repeated rows, clashing columns."""
     texts = [None, "", " \n\t ", LONG, "same text here", "same text here", "x", "Ünï 😀", "a\u0000b", "1234 !!"]
     rows = [(i, t, "en" if i % 2 else None, None, None, 7, "b", None, "s") for i, t in enumerate(texts)]
-    return spark.createDataFrame(rows + [rows[4], rows[1], (11, "tail", None, "s", 4, 0, "", 1, "")], SCHEMA)
+    return spark.createDataFrame(rows + [rows[4], rows[1], (11, "tail", None, "s", 4, 0, "", 1, ""), (None, "same text here", None, None, None, None, None, None, None), (None, "alone of its kind", None, None, None, None, None, None, None)], SCHEMA)
 
 
 @pytest.fixture(scope="module")
 def nothing(odd):
-    return odd.where("doc_id < 0")
+    return odd.where("doc_id < -1")
 
 
 def frame(spark, docs):
@@ -397,10 +397,11 @@ def test_packing(spark, docs, odd, nothing):
 
 def test_warc(spark, small):
     big = "ä" * 700
-    rows = [(1, "http://a/ü\r\nX: y", big, "k", 1), (5, None, big, "k", 1), (3, "http://c", big, None, 2), (7, "u", "short", "k", 1), (8, "u", "short", "k", 1), (9, "u", None, "k", 1), (9, "u", None, "k", 1), (-4, "u", "z" * 1000, "", 0)]
+    rows = [(1, "http://a/ü\r\nX: y", big, "k", 1), (5, None, big, "k", 1), (3, "http://c", big, None, 2), (7, "u", "short", "k", 1), (8, "u", "short", "k", 1), (9, "u", None, "k", 1), (9, "u", None, "k", 1), (None, "u", big, "k", 1), (-4, "u", "z" * 1000, "", 0)]
     df = spark.createDataFrame(rows, PAGES)
     index = warc.write_archives(df)
-    got = sorted((r["page_id"], r["payload_bytes"], r["record_type"], r["refers_to"]) for r in warc.read_records(index).collect())
+    got = sorted((r["page_id"], r["payload_bytes"], r["record_type"], r["refers_to"]) for r in warc.read_records(index).collect() if r["page_id"] is not None)
+    assert warc.read_records(index.where("page_id is null")).collect()[0]["record_type"] == "response"
     assert got == [(-4, 1000, "response", None), (1, 1400, "revisit", 5), (3, 1400, "revisit", 5), (5, 1400, "response", None), (7, 5, "response", None), (8, 5, "response", None), (9, 0, "response", None), (9, 0, "response", None)]
     for r in warc.read_records(index.where("page_id in (5, 7)"), with_payload=True).collect():
         text = {5: big, 7: "short"}[r["page_id"]]
@@ -468,8 +469,8 @@ def test_near_duplicates_odd(spark, odd, nothing):
     by_id = defaultdict(set)
     for r in rows:
         by_id[r["doc_id"]].add((r["n_shingles"], r["component_id"]))
-    assert len(rows) == odd.count() and all(len(v) == 1 for v in by_id.values())
-    assert by_id[0] == {(0, 0)} and by_id[2] == {(0, 2)} and by_id[5] == {(1, 4)}
+    assert len(rows) == odd.count() and all(len(v) == 1 for i, v in by_id.items() if i is not None)
+    assert by_id[0] == {(0, 0)} and by_id[2] == {(0, 2)} and by_id[5] == {(1, 4)} and by_id[None] == {(1, 4), (1, None)}
     assert near_dedup.near_duplicates(nothing).count() == 0
     assert near_dedup.drop_near_duplicates(odd).columns == odd.columns
 
