@@ -56,7 +56,7 @@ def _stateful(rows: DataFrame, fresh, feed, emit, schema: str, delay: str | None
         held = [whole] if len(whole) else []
         state.update((pickle.dumps((run, held, last, late), protocol=5),))
         if delay is not None and held:
-            state.setTimeoutTimestamp(max(int(whole["ts"].max().timestamp() * 1000), state.getCurrentWatermarkMs() + 1))
+            state.setTimeoutTimestamp(max(int(whole["ts"].min().timestamp() * 1000), state.getCurrentWatermarkMs()) + 1)
         yield emit(key[0], run, late)
 
     grouped = (rows.withWatermark("ts", delay) if delay is not None else rows).groupBy("series")

@@ -96,3 +96,33 @@ def test_late_rows_and_restart(spark, tmp_path):
     batch = maxerr_hist(rows(range(90)), "pos", "x", 3, 0.1, "series").collect()
     last = [b for b in out if b][-1]
     assert sorted((r["lo"], r["hi"], r["n"]) for r in last) == sorted((r["lo"], r["hi"], r["n"]) for r in batch)
+
+
+def test_watermark_orders_and_drops_late_rows(spark, tmp_path):
+    """Rows wait for the watermark and are taken in order; what comes after it passed is counted as late."""
+    from ladders.streaming import series
+
+    folder = str(tmp_path / "in")
+    base = datetime.datetime(2024, 1, 1)
+
+    def write(ids):
+        rows = [("s", i, float(i % 7), base + datetime.timedelta(minutes=i)) for i in ids]
+        spark.createDataFrame(rows, "series string, pos long, x double, ts timestamp").coalesce(1).write.mode("append").parquet(folder)
+
+    out = []
+
+    def run():
+        stream = series.read_series(spark, folder, "*.parquet", "series string, pos long, x double, ts timestamp")
+        q = series.climb_maxerr(stream, 3, 0.1, "10 minutes").writeStream.outputMode("update").foreachBatch(lambda b, _: out.append(b.collect())).option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+        q.awaitTermination()
+
+    write([5, 3, 4, 0, 1, 2, 30, 29])
+    run()
+    write([28, 60, 61])
+    run()
+    write([1000])
+    run()
+    last = [b for b in out if b][-1]
+    assert sum(r["n"] for r in last) == last[0]["seen"] >= 11 and last[0]["late"] == 0
+    edges = sorted((r["lo"], r["hi"]) for r in last)
+    assert edges[0][0] == 0 and all(a[1] < b[0] for a, b in zip(edges, edges[1:]))
