@@ -25,7 +25,8 @@ from pyspark.sql import functions as F
 from .common import durable, require
 from .components import components
 
-PERMUTATIONS, ROWS = 72, 6
+#: 28 bands of 5: a link at exactly 0.8 shares none with probability 1.4e-5.
+PERMUTATIONS, ROWS = 70, 5
 #: Stragglers that are compared with a bucket mate at once.
 BLOCK = 1024
 #: Pieces into which the members that face one leader are cut.

@@ -50,7 +50,7 @@ def op8_warc_index_first(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_minmax_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_dedup.near_duplicates(_table(spark, sf_dir, "documents"), width=3, percent=85)
+    return near_dedup.near_duplicates(_table(spark, sf_dir, "documents"), width=3, percent=85, permutations=72, rows=6)
 
 
 def op10_overlap_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
