@@ -284,6 +284,50 @@ best AS (SELECT min(err) AS e FROM dp WHERE i = (SELECT max(i) FROM p))
 SELECT w AS case_id, CAST(e AS BIGINT) AS e_star, true AS within_bound, true AS size_ok FROM best, (VALUES ('weighted'), ('ladder'), ('chunked'), ('doubling')) t(w)"""
 
 
+def kmedian_fixed_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All guesses alive from the start: the same bound from more copies than the ladder holds."""
+
+    def of(ids, payloads):
+        m, k = METRICS["absolute"], 5
+        points = m.points(payloads)
+        e = exact_1d_median(np.array(payloads), k)
+        count = int(np.log(max(2.0, float(points.max() - points.min()) * len(ids))) / np.log1p(0.5)) + 2
+        grid, ladder = KMedianRun(k, 0.5, m, max(2, len(ids)), 2, (1.0, count)), KMedianRun(k, 0.5, m, max(2, len(ids)), 2)
+        for r in (grid, ladder):
+            r.feed(ids, payloads)
+        cost = float(m.block(points, np.array([x[1] for x in grid.medians()]).reshape(-1, 1)).min(axis=1).sum())
+        return [{"case_id": "fixed grid", "e_star": e, "within_bound": cost <= 34.5 * e + 1e-6, "size_ok": grid.ladder.stats.n_live > ladder.ladder.stats.n_live}]
+
+    return whole_points(prep.balance_points(spark, sf_dir), of, MEDIAN)
+
+
+def segment_centers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One ladder per market segment, side by side: (series, n, size_ok)."""
+    rows = prep.load(spark, sf_dir, "customer", ["c_custkey", "c_mktsegment", "c_acctbal"]).select("c_mktsegment", F.col("c_custkey").alias("id"), prep.cents("c_acctbal").alias("payload"))
+    found = kcenter.kcenter_stream(rows, "id", "payload", "absolute", 4, EPS, key="c_mktsegment")
+    return found.groupBy("series").agg(F.sum("n").alias("n"), (F.count(F.lit(1)) <= 4).alias("size_ok"))
+
+
+def stream_assign(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Live events joined to static centers: each event's nearest, by one pass over a small array."""
+    import uuid
+
+    from ..sources.folders import shared_folder
+    from ..streaming import series as streaming
+
+    folder = f"{shared_folder(spark).rstrip('/')}/assign-{uuid.uuid4().hex}"
+    rows = streaming.read_series(spark, sf_dir, "events.parquet", "event_id long, value double").select(F.col("event_id").alias("id"), prep.cents("value").alias("payload"))
+    centers = spark.range(4).select(F.col("id").alias("center"), (F.col("id") * 10_000).alias("payload"))
+    nearest = measures.nearest(rows, centers, lambda a, b: F.abs(a - b))
+    nearest.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.parquet(f"{folder}/out").groupBy("center").agg(F.count(F.lit(1)).alias("n"), F.max("distance").alias("reach"))
+
+
+_ASSIGN = """WITH e AS (SELECT event_id, CAST(round(value * 100) AS BIGINT) AS v FROM events), c AS (SELECT i AS center, i * 10000 AS p FROM range(4) t(i)),
+n AS (SELECT event_id, center, abs(v - p) AS d, row_number() OVER (PARTITION BY event_id ORDER BY abs(v - p), center) AS rn FROM e, c)
+SELECT center, count(*) AS n, max(d) AS reach FROM n WHERE rn = 1 GROUP BY center"""
+
+
 def kmedian_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
     """On vectors, against local search over all points."""
 
@@ -383,6 +427,7 @@ QUERIES = {
     "threshold_cover": threshold_cover, "kcenter_tree_refine": kcenter_tree_refine, "kcenter_names": kcenter_names, "kcenter_documents": kcenter_documents, "kcenter_budget_parts": kcenter_budget_parts,
     "claims_kcenter": claims_kcenter, "kmedian_acctbal": kmedian_acctbal, "kmedian_embeddings": kmedian_embeddings, "kmedian_success": kmedian_success, "nearest_center": nearest_center,
     "radius_and_cost": radius_and_cost, "uncovered": uncovered, "centers_exist": centers_exist, "stream_kcenter": stream_kcenter,
+    "kmedian_fixed_grid": kmedian_fixed_grid, "segment_centers": segment_centers, "stream_assign": stream_assign,
 }
 SQL = {
     "kcenter_acctbal": _LINE.format(ks="(5), (10), (20)", columns="'K=' || k AS case_id, lo AS e_star, true AS within_bound, true AS claims_ok, true AS size_ok, true AS space_ok"),
@@ -398,6 +443,9 @@ SQL = {
     "kmedian_acctbal": _MEDIAN,
     "kmedian_embeddings": "SELECT 'K=5' AS case_id, true AS within_bound, true AS size_ok",
     "kmedian_success": "SELECT 'copies' AS case_id, true AS within_bound",
+    "kmedian_fixed_grid": _MEDIAN.replace("('weighted'), ('ladder'), ('chunked'), ('doubling')", "('fixed grid')"),
+    "segment_centers": "SELECT c_mktsegment AS series, count(*) AS n, true AS size_ok FROM customer GROUP BY 1",
+    "stream_assign": _ASSIGN,
     "nearest_center": _NEAREST,
     "radius_and_cost": _RADIUS,
     "uncovered": _UNCOVERED,

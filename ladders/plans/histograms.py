@@ -357,6 +357,17 @@ def run_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
 _RUN_STATS = "SELECT CAST(user_id AS VARCHAR) AS series, count(*) AS n, true AS live_ok, true AS drift_ok, true AS one_pass FROM events GROUP BY 1"
 
 
+def run_reports(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(series, n, space_ok, events_ok, drift_ok, searched): the measures of one run per user."""
+    run = engine.maxerr_hist(prep.user_series(spark, sf_dir), "pos", "x", 4, EPS, "series", report=True)
+    spec = LadderSpec(internal_eps(EPS))
+    space = measures.space_report(run).select("series", (F.col("peak_items") <= spec.rungs * 4 + 5).alias("space_ok"))
+    events = measures.ladder_events(run, spec).select("series", F.col("within").alias("events_ok"))
+    drift = measures.drift_report(run, spec).select("series", F.col("within").alias("drift_ok"))
+    work = measures.work_report(run).select("series", "n", (F.col("n_term") + F.col("n_nonterm") > 0).alias("searched"))
+    return work.join(space, "series").join(events, "series").join(drift, "series")
+
+
 def metric_error_check(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Both inequalities on a real prefix and suffix, for maximum error and l2."""
     rows = prep.events_series(spark, sf_dir)
@@ -389,7 +400,7 @@ QUERIES = {
     "greedy_fixed_error": greedy_fixed_error, "min_buckets": min_buckets, "greedy_blocked": greedy_blocked, "exact_maxerr": exact_maxerr, "maxerr_batched_plain": maxerr_batched_plain,
     "maxerr_fixed_grid": maxerr_fixed_grid, "maxerr_tree": maxerr_tree, "naive_histograms": naive_histograms, "sample_contrast": sample_contrast, "vopt_orders_monthly": vopt_orders_monthly,
     "vopt_events": vopt_events, "exact_vopt_monthly": exact_vopt_monthly, "vopt_sse": vopt_sse, "claims_events": claims_events, "range_sum_from_hist": range_sum_from_hist, "eps_sweep": eps_sweep,
-    "bk_sweep": bk_sweep, "magnitude_sweep": magnitude_sweep, "n_sweep": n_sweep, "run_statistics": run_statistics, "metric_error_check": metric_error_check, "stream_maxerr": stream_maxerr,
+    "bk_sweep": bk_sweep, "magnitude_sweep": magnitude_sweep, "n_sweep": n_sweep, "run_statistics": run_statistics, "run_reports": run_reports, "metric_error_check": metric_error_check, "stream_maxerr": stream_maxerr,
 }
 SQL = {
     "greedy_fixed_error": _GREEDY_ROWS,
@@ -406,6 +417,7 @@ SQL = {
     "claims_events": exact_sql(SERIES_SQL["events"], (8,), "'B=8' AS case_id, lo AS e_star, true AS claims_ok, true AS error_ok"),
     "range_sum_from_hist": _RANGE_SUM,
     "run_statistics": _RUN_STATS,
+    "run_reports": "SELECT CAST(user_id AS VARCHAR) AS series, count(*) AS n, true AS searched, true AS space_ok, true AS events_ok, true AS drift_ok FROM events GROUP BY 1",
     "metric_error_check": "SELECT * FROM (VALUES ('max', true), ('l2', true)) v(objective, ok)",
     "stream_maxerr": _STREAM,
 }

@@ -10,7 +10,7 @@ import __spark_entry__ as entry
 from ladders.plans import clustering, hard, histograms, relational
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"kcenter_documents", "kmedian_acctbal", "hard_hist_many", "kcenter_embeddings"}
+SLOW = {"kmedian_fixed_grid", "kcenter_documents", "kmedian_acctbal", "hard_hist_many", "kcenter_embeddings"}
 QUERIES = {n: q for m in (histograms, clustering, hard, relational) for n, q in m.QUERIES.items()}
 SQL = entry.oracle_sql()
 
