@@ -24,6 +24,8 @@ from .common import require
 #: Labelled rows per language that the model is fitted on (expected number; rows are
 #: chosen by a hash of doc_id), and the words and n-grams it keeps of each language.
 SAMPLE_ROWS, WORDS, GRAMS, LONGEST = 1000, 20_000, 20_000, 5
+#: Rows of unseen words a worker remembers; it starts afresh beyond that.
+REMEMBERED = 300_000
 _EDGES = ".,;:!?()[]{}\"'`|*#$%&<>-_/\\=+~^@"
 
 
@@ -39,49 +41,68 @@ def tokens(text: str) -> Counter:
 
 @dataclass
 class Model:
+    """Per known word and n-gram a row of log frequencies, one column per language."""
+
     languages: list[str]
-    words: dict[str, np.ndarray] = field(default_factory=dict)
-    grams: dict[str, np.ndarray] = field(default_factory=dict)
+    words: dict[str, int] = field(default_factory=dict)
+    word_rows: np.ndarray | None = None
+    grams: dict[str, tuple[float, ...]] = field(default_factory=dict)
 
-    def gram_scores(self, word: str) -> np.ndarray:
+    def gram_scores(self, word: str) -> list[float]:
         """Backoff: the mean over places of the longest known n-gram's log frequencies."""
-        padded, total, places, at = f"^{word}$", np.zeros(len(self.languages)), 0, 0
-        while at < len(padded) - 1:
+        padded, grams = f"^{word}$", self.grams
+        total, places = [0.0] * len(self.languages), len(padded) - 1
+        for at in range(places):
             for n in range(min(LONGEST, len(padded) - at), 0, -1):
-                found = self.grams.get(padded[at : at + n])
+                found = grams.get(padded[at : at + n])
                 if found is not None:
-                    total += found * (n / LONGEST)
+                    share = n / LONGEST
+                    for i, x in enumerate(found):
+                        total[i] += x * share
                     break
-            places += 1
-            at += 1
-        return total / max(1, places)
+        return [x / places for x in total]
 
 
-class Scorer:
-    def __init__(self, model: Model):
-        self.model, self.backed = model, {}
+class Scorer(dict):
+    """Raw tokens to rows of scores; rows of unseen words are appended as they come."""
 
-    def _unseen(self, word: str) -> np.ndarray:
-        found = self.backed.get(word)
-        if found is None:
-            if len(self.backed) >= 100_000:
-                self.backed.clear()
-            found = self.backed[word] = self.model.gram_scores(word)
-        return found
+    def __init__(self, model: Model):
+        super().__init__()
+        self.model, self.known = model, len(model.words)
+        base = model.word_rows if self.known else np.zeros((0, len(model.languages)))
+        self.rows = np.vstack((base, np.zeros((REMEMBERED + 1, len(model.languages)))))
+        self.used = self.known + 1  # the row after the known words is all zero
+        self.weightless = self.known
+
+    def __missing__(self, raw: str) -> int:
+        word = raw.strip(_EDGES).lower()
+        if not word or not (word.isalpha() or any(map(str.isalpha, word))):
+            row = self.weightless
+        else:
+            row = self.model.words.get(word)
+            if row is None:
+                row = self.used
+                self.rows[row] = self.model.gram_scores(word)
+                self.used += 1
+        self[raw] = row
+        return row
 
     def predict(self, text: str | None) -> tuple[str, float]:
         """(language, probability); ('und', 0) without text or letters."""
-        if not text:
+        if not text or not self.model.languages:
             return "und", 0.0
-        found = tokens(text)
-        if not found or not self.model.languages:
+        counted = Counter(text.split())
+        if self.used + len(counted) >= len(self.rows):
+            self.clear()
+            self.used = self.known + 1
+            if len(counted) >= REMEMBERED:  # one text of very many words
+                self.rows = np.vstack((self.rows, np.zeros((len(counted), len(self.model.languages)))))
+        rows = np.fromiter(map(self.__getitem__, counted), dtype=np.int64, count=len(counted))
+        times = np.fromiter(counted.values(), dtype=np.float64, count=len(counted))
+        weight = float(times[rows != self.weightless].sum())
+        if not weight:
             return "und", 0.0
-        words, total, weight = self.model.words, np.zeros(len(self.model.languages)), 0
-        for word, n in found.items():
-            scores = words.get(word)
-            total += n * (scores if scores is not None else self._unseen(word))
-            weight += n
-        mean = total / weight * min(weight, 40)
+        mean = times @ self.rows[rows] / weight * min(weight, 40)
         chances = np.exp(mean - mean.max())
         best = int(chances.argmax())
         return self.model.languages[best], float(chances[best] / chances.sum())
@@ -139,7 +160,9 @@ def fit(docs: DataFrame, sample_rows: int = SAMPLE_ROWS, words: int = WORDS, gra
             for size in range(1, LONGEST + 1):
                 for at in range(len(padded) - size + 1):
                     of[padded[at : at + size]] += 1
-    return Model(languages, _log_frequencies(by_word, languages, words), _log_frequencies(by_gram, languages, grams))
+    rows = _log_frequencies(by_word, languages, words)
+    table = np.array(list(rows.values())) if rows else None
+    return Model(languages, {w: i for i, w in enumerate(rows)}, table, {g: tuple(v.tolist()) for g, v in _log_frequencies(by_gram, languages, grams).items()})
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:

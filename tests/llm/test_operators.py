@@ -214,8 +214,9 @@ def test_language(spark, small, odd, nothing):
 
 
 def test_backoff_prefers_longer_grams():
-    model = langid.Model(["a", "b"], {}, {"^": np.array([1.0, -1.0]), "^xy": np.array([-5.0, 5.0])})
-    assert model.gram_scores("xyz").argmax() == 1 and model.gram_scores("q").argmax() == 0
+    model = langid.Model(["a", "b"], {}, None, {"^": (1.0, -1.0), "^xy": (-5.0, 5.0)})
+    assert np.argmax(model.gram_scores("xyz")) == 1 and np.argmax(model.gram_scores("q")) == 0
+    assert langid.Scorer(model).predict("xyz xyz q")[0] == "b" and langid.Scorer(model).predict("12 --") == ("und", 0.0)
 
 
 # 6 ---------------------------------------------------------------------------------------
