@@ -241,16 +241,23 @@ def cover(points: np.ndarray, room: float, of: Metric, k: int | None = None) ->
 
 
 def offline_cover(points: np.ndarray, k: int, of: Metric) -> tuple[float, list[int]]:
-    """The threshold rule with the smallest pair distance that works as 2E: factor 2."""
-    every = np.unique(of.block(points, points))
-    lo, hi = 0, len(every) - 1
+    """The threshold rule with the smallest room found to work as 2E: factor 2.
+
+    Bisects over the doubles themselves (their bits count in order), so it ends after at
+    most 63 passes with a room that works just above one that does not; no pair table.
+    """
+    if not len(points):
+        return 0.0, []
+    bits = lambda room: int(np.float64(room).view(np.int64))
+    lo, hi = 0, bits(of.block(points, points[:1]).max())
     while lo < hi:
         mid = (lo + hi) // 2
-        if cover(points, every[mid], of, k) is None:
+        if cover(points, np.int64(mid).view(np.float64), of, k) is None:
             lo = mid + 1
         else:
             hi = mid
-    return float(every[lo]), cover(points, every[lo], of, k)
+    room = float(np.int64(lo).view(np.float64))
+    return room, cover(points, room, of, k)
 
 
 def exact_1d(values: np.ndarray, k: int) -> int:

@@ -101,8 +101,7 @@ def kcenter_baselines(spark: SparkSession, sf_dir: str) -> DataFrame:
         count = int(np.log(float(points.max() - points.min())) / np.log1p(EPS)) + 2
         grid, got, _ = _run(ids, payloads, k, EPS, "absolute", (0.5, count), "direct")
         rows = [("doubling", radius([place[c[0]] for c in d.centers]), 8, len(d.centers) <= k), ("fixed grid", got, 2 * (1 + EPS), grid.ladder.stats.n_live > ladder.ladder.stats.n_live)]
-        rows += [("offline cover", radius(offline_cover(points[::10] if len(points) > 4000 else points, k, m)[1]), 2, True)] if len(points) <= 4000 else []
-        rows += [("farthest first", radius(farthest_first(points, k, m)), 2, True)]
+        rows += [("offline cover", radius(offline_cover(points, k, m)[1]), 2, True), ("farthest first", radius(farthest_first(points, k, m)), 2, True)]
         return [{"case_id": n, "e_star": e, "within_bound": r <= f * e + 1e-6, "costlier": c} for n, r, f, c in rows]
 
     return whole_points(prep.balance_points(spark, sf_dir), of, BASE)

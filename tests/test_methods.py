@@ -116,3 +116,17 @@ def test_kmedian():
         other.feed(list(range(400)), v.tolist())
         assert len(other.medians()) <= 3 and cost(other.medians()) <= factor * e
     assert copies_for(0.5, 100) == 10
+
+
+def test_offline_cover_without_pair_table():
+    """Rooms equal those of a search over all pair distances, and large inputs need no pair table."""
+    rng = np.random.default_rng(5)
+    for name, pts in (("l2", rng.normal(size=(60, 3))), ("absolute", rng.integers(0, 900, (60, 1)).astype(float))):
+        m = METRICS[name]
+        room, chosen = offline_cover(pts, 5, m)
+        pairs = np.unique(m.block(pts, pts))
+        assert room in pairs and len(chosen) <= 5 and cover(pts, float(pairs[pairs < room].max()), m, 5) is None
+    asked = []
+    counted = type(L2)("counted", lambda a, b: asked.append(len(a) * len(b)) or np.abs(a[:, :1] - b[:, 0][None, :]), None)
+    many = rng.integers(0, 10**6, (15_000, 1)).astype(float)
+    assert len(offline_cover(many, 10, counted)[1]) <= 10 and max(asked) <= len(many)

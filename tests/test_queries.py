@@ -126,3 +126,10 @@ def test_watermark_orders_and_drops_late_rows(spark, tmp_path):
     assert sum(r["n"] for r in last) == last[0]["seen"] >= 11 and last[0]["late"] == 0
     edges = sorted((r["lo"], r["hi"]) for r in last)
     assert edges[0][0] == 0 and all(a[1] < b[0] for a, b in zip(edges, edges[1:]))
+
+
+def test_baselines_at_every_size(spark):
+    """15,000 rows: all four baselines, as in SQL."""
+    rows = clustering.kcenter_baselines(spark, "/root/testdata/sf0.1").collect()
+    assert sorted(r["case_id"] for r in rows) == ["doubling", "farthest first", "fixed grid", "offline cover"]
+    assert all(r["within_bound"] and r["e_star"] == 54_994 for r in rows)
