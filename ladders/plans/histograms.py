@@ -369,11 +369,12 @@ def run_reports(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def metric_error_check(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Both inequalities on a real prefix and suffix, for maximum error and l2."""
+    """Both inequalities on the first half of the rows and the rest, for maximum error and l2."""
     rows = prep.events_series(spark, sf_dir)
-    xs, ys = rows.where("pos < 400"), rows.where("pos >= 400 and pos < 800")
+    half = F.lit(rows.agg(F.percentile_approx("pos", 0.5)).first()[0])
+    xs, ys = rows.where(F.col("pos") < half), rows.where(F.col("pos") >= half)
     h = engine.maxerr_hist(xs, "pos", "x", 4, EPS, "series")
-    other = engine.maxerr_hist(rows.where("pos < 800"), "pos", "x", 3, EPS, "series")
+    other = engine.maxerr_hist(rows, "pos", "x", 3, EPS, "series")
     out = None
     for objective in ("max", "l2"):
         part = measures.check_metric_error(xs, ys, h, other, objective).select(F.lit(objective).alias("objective"), "ok")

@@ -69,27 +69,62 @@ _PIECES = "SELECT CAST(i AS INT) AS piece, CAST(i * 125 AS BIGINT) AS lo, CAST(i
 
 
 def pieces(spark) -> DataFrame:
+    """Eight constant pieces, which the SQL of the queries fixes; no row from position 1000 on lies in one."""
     return spark.range(8).select(F.lit("events").alias("series"), F.col("id").cast("int").alias("piece"), (F.col("id") * 125).alias("lo"), (F.col("id") * 125 + 124).alias("hi"), F.lit(5000.0).alias("rep"), F.lit(0.0).alias("err_claim"))
 
 
+def histogram(spark, sf, eps: float = 0.1) -> DataFrame:
+    """Pieces of the whole series of events: every row lies in one."""
+    return engine.maxerr_hist(events(spark, sf), "pos", "x", 8, eps, "series").select("series", "piece", "lo", "hi", "rep", "err_claim")
+
+
+def piece_totals(rows: DataFrame, held: DataFrame) -> DataFrame:
+    return measures.rows_to_pieces(rows, held).groupBy("piece").agg(F.count(F.lit(1)).alias("n"), F.sum("x").alias("total"))
+
+
 @query(f"SELECT piece, count(*) AS n, CAST(sum(x) AS BIGINT) AS total FROM ({EV}) JOIN ({_PIECES}) ON pos BETWEEN lo AND hi GROUP BY piece")
 def rows_to_pieces(spark, sf):
-    return measures.rows_to_pieces(events(spark, sf), pieces(spark)).groupBy("piece").agg(F.count(F.lit(1)).alias("n"), F.sum("x").alias("total"))
+    return piece_totals(events(spark, sf), pieces(spark))
 
 
-@query(f"SELECT pos, lo FROM (SELECT pos FROM ({EV}) WHERE pos < 1000) JOIN ({_PIECES}) ON pos BETWEEN lo AND hi")
-def asof_piece(spark, sf):
+@query()
+def rows_to_pieces_whole(spark, sf):
+    return piece_totals(events(spark, sf), histogram(spark, sf))
+
+
+def latest_start(rows: DataFrame, held: DataFrame) -> DataFrame:
     """The latest piece start at or before each row, by union and a running last."""
-    rows = events(spark, sf).where("pos < 1000").select("series", "pos", F.lit(None).cast("long").alias("lo"), F.lit(1).alias("is_row"))
-    starts = pieces(spark).select("series", F.col("lo").alias("pos"), "lo", F.lit(0).alias("is_row"))
+    rows = rows.select("series", "pos", F.lit(None).cast("long").alias("lo"), F.lit(1).alias("is_row"))
+    starts = held.select("series", F.col("lo").alias("pos"), "lo", F.lit(0).alias("is_row"))
     order = Window.partitionBy("series").orderBy("pos", "is_row").rowsBetween(Window.unboundedPreceding, 0)
     return rows.unionByName(starts).withColumn("lo", F.last("lo", ignorenulls=True).over(order)).where("is_row = 1").select("pos", "lo")
 
 
+@query(f"SELECT pos, lo FROM (SELECT pos FROM ({EV}) WHERE pos < 1000) JOIN ({_PIECES}) ON pos BETWEEN lo AND hi")
+def asof_piece(spark, sf):
+    return latest_start(events(spark, sf).where("pos < 1000"), pieces(spark))
+
+
+@query()
+def asof_piece_whole(spark, sf):
+    return latest_start(events(spark, sf), histogram(spark, sf))
+
+
+def overlay(h: DataFrame, g: DataFrame) -> DataFrame:
+    """Pieces of two histograms that share positions, and how many they share."""
+    h, g = h.alias("h"), g.alias("g")
+    return h.join(F.broadcast(g), (F.col("h.lo") <= F.col("g.hi")) & (F.col("g.lo") <= F.col("h.hi"))).select(F.col("h.piece").alias("a"), F.col("g.piece").alias("b"), (F.least("h.hi", "g.hi") - F.greatest("h.lo", "g.lo") + 1).alias("shared"))
+
+
 @query(f"WITH h AS ({_PIECES}), g AS (SELECT piece, lo + 60 AS lo, hi + 60 AS hi FROM h) SELECT h.piece AS a, g.piece AS b, least(h.hi, g.hi) - greatest(h.lo, g.lo) + 1 AS shared FROM h JOIN g ON h.lo <= g.hi AND g.lo <= h.hi")
 def hist_overlay(spark, sf):
-    h, g = pieces(spark).alias("h"), pieces(spark).select("piece", (F.col("lo") + 60).alias("lo"), (F.col("hi") + 60).alias("hi")).alias("g")
-    return h.join(F.broadcast(g), (F.col("h.lo") <= F.col("g.hi")) & (F.col("g.lo") <= F.col("h.hi"))).select(F.col("h.piece").alias("a"), F.col("g.piece").alias("b"), (F.least("h.hi", "g.hi") - F.greatest("h.lo", "g.lo") + 1).alias("shared"))
+    return overlay(pieces(spark), pieces(spark).select("piece", (F.col("lo") + 60).alias("lo"), (F.col("hi") + 60).alias("hi")))
+
+
+@query()
+def hist_overlay_whole(spark, sf):
+    """Two histograms of the whole series, at two eps."""
+    return overlay(histogram(spark, sf), histogram(spark, sf, 0.5))
 
 
 @query("SELECT CAST(o_orderdate AS DATE) AS day, CAST(sum(CAST(round(l_quantity) AS BIGINT)) AS BIGINT) AS x FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
@@ -206,8 +241,17 @@ def positions(spark, sf):
 
 @query(f"WITH h AS ({_PIECES}) SELECT piece, lo, lead(lo) OVER (ORDER BY piece) - 1 AS before_next, first_value(lo) OVER (ORDER BY piece) AS start FROM h")
 def piece_edges(spark, sf):
+    return edges(pieces(spark))
+
+
+@query()
+def piece_edges_whole(spark, sf):
+    return edges(histogram(spark, sf))
+
+
+def edges(held: DataFrame) -> DataFrame:
     w = Window.partitionBy("series").orderBy("piece")
-    return pieces(spark).select("piece", "lo", (F.lead("lo").over(w) - 1).alias("before_next"), F.first("lo").over(w).alias("start"))
+    return held.select("piece", "lo", (F.lead("lo").over(w) - 1).alias("before_next"), F.first("lo").over(w).alias("start"))
 
 
 @query("SELECT user_id, event_id, max(CAST(round(value * 100) AS BIGINT)) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN 9 PRECEDING AND CURRENT ROW) AS near_rows, max(CAST(round(value * 100) AS BIGINT)) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 6 HOURS PRECEDING AND CURRENT ROW) AS near_hours FROM events")
@@ -296,9 +340,18 @@ def summary_map(spark, sf):
 
 @query(f"WITH h AS ({_PIECES}) SELECT event_id AS pos, piece FROM events JOIN h ON event_id BETWEEN lo AND hi")
 def hist_lookup(spark, sf):
+    return lookup(events(spark, sf), pieces(spark))
+
+
+@query()
+def hist_lookup_whole(spark, sf):
+    return lookup(events(spark, sf), histogram(spark, sf))
+
+
+def lookup(rows: DataFrame, held: DataFrame) -> DataFrame:
     """Pieces by position through the summary held as one array per series."""
-    held = pieces(spark).groupBy("series").agg(F.sort_array(F.collect_list(F.struct("lo", "hi", "piece"))).alias("h"))
-    rows = events(spark, sf).join(F.broadcast(held), "series")
+    held = held.groupBy("series").agg(F.sort_array(F.collect_list(F.struct("lo", "hi", "piece"))).alias("h"))
+    rows = rows.join(F.broadcast(held), "series")
     found = F.filter("h", lambda p: F.col("pos").between(p.lo, p.hi))
     return rows.select("pos", F.get(found, F.lit(0)).piece.alias("piece")).where("piece is not null")
 

@@ -133,3 +133,33 @@ def test_baselines_at_every_size(spark):
     rows = clustering.kcenter_baselines(spark, "/root/testdata/sf0.1").collect()
     assert sorted(r["case_id"] for r in rows) == ["doubling", "farthest first", "fixed grid", "offline cover"]
     assert all(r["within_bound"] and r["e_star"] == 54_994 for r in rows)
+
+
+def test_histogram_joins_take_every_row(spark):
+    """10,000 events, most beyond position 1000, against a search of the histogram's edges."""
+    import bisect
+
+    sf = "/root/testdata/sf0.01"
+    rows = relational.events(spark, sf).collect()
+    h, g = (sorted(relational.histogram(spark, sf, eps).collect(), key=lambda p: p["lo"]) for eps in (0.1, 0.5))
+    of = {r["pos"]: h[bisect.bisect_right([p["lo"] for p in h], r["pos"]) - 1] for r in rows}
+    assert len(rows) == 10_000 and all(p["lo"] <= pos <= p["hi"] for pos, p in of.items())
+    run = lambda name: entry.queries()[name](spark, sf).collect()
+    totals = {p["piece"]: [0, 0] for p in h}
+    for r in rows:
+        totals[of[r["pos"]]["piece"]][0] += 1
+        totals[of[r["pos"]]["piece"]][1] += r["x"]
+    assert {r["piece"]: [r["n"], r["total"]] for r in run("rows_to_pieces_whole")} == totals
+    assert sorted(map(tuple, run("hist_lookup_whole"))) == sorted((pos, p["piece"]) for pos, p in of.items())
+    assert sorted(map(tuple, run("asof_piece_whole"))) == sorted((pos, p["lo"]) for pos, p in of.items())
+    shared = {(a["piece"], b["piece"]): min(a["hi"], b["hi"]) - max(a["lo"], b["lo"]) + 1 for a in h for b in g}
+    assert {(r["a"], r["b"]): r["shared"] for r in run("hist_overlay_whole")} == {k: n for k, n in shared.items() if n > 0}
+    after = [p["lo"] - 1 for p in h[1:]] + [None]
+    assert sorted(map(tuple, run("piece_edges_whole"))) == [(p["piece"], p["lo"], e, h[0]["lo"]) for p, e in zip(h, after)]
+
+
+def test_metric_error_of_every_row(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(histograms.measures, "check_metric_error", lambda xs, ys, *a, was=histograms.measures.check_metric_error: seen.append((xs.count(), ys.count())) or was(xs, ys, *a))
+    assert all(r["ok"] for r in histograms.metric_error_check(spark, "/root/testdata/sf0.01").collect())
+    assert all(a + b == 10_000 and abs(a - b) <= 20 for a, b in seen) and len(seen) == 2
