@@ -155,7 +155,18 @@ def error_cube(spark, sf):
 
 @query("WITH d AS (SELECT a.item_id AS a, b.item_id AS b, levenshtein(left(regexp_replace(a.text, '[^ -~]', '', 'g'), 40), left(regexp_replace(b.text, '[^ -~]', '', 'g'), 40)) AS d FROM benchmark a JOIN benchmark b ON a.item_id < b.item_id) SELECT count(*) AS pairs, min(d) AS nearest, max(d) AS farthest FROM d")
 def pair_distances(spark, sf):
-    b = prep.load(spark, sf, "benchmark", ["item_id", "text"]).select("item_id", F.substring(F.regexp_replace("text", "[^ -~]", ""), 1, 40).alias("t"))
+    """Prefixes of 40 ASCII characters, as the SQL fixes; whole texts are below."""
+    b = prep.load(spark, sf, "benchmark", ["item_id", "text"])
+    return distance_range(b.select("item_id", F.substring(F.regexp_replace("text", "[^ -~]", ""), 1, 40).alias("t")))
+
+
+@query()
+def pair_distances_whole(spark, sf):
+    """Edit distances of whole texts, accents and all."""
+    return distance_range(prep.load(spark, sf, "benchmark", ["item_id", "text"]).select("item_id", F.col("text").alias("t")))
+
+
+def distance_range(b: DataFrame) -> DataFrame:
     a = b.select(F.col("item_id").alias("i"), F.col("t").alias("u"))
     d = a.join(F.broadcast(b), F.col("i") < F.col("item_id")).select(F.levenshtein("u", "t").cast("long").alias("d"))
     return d.agg(F.count(F.lit(1)).alias("pairs"), F.min("d").alias("nearest"), F.max("d").alias("farthest"))
@@ -437,4 +448,12 @@ def sql_edit_distance(spark, sf):
     return spark.sql("SELECT item_id, edit_distance(substring(regexp_replace(text, '[^ -~]', ''), 1, 20), 'reference text') AS d FROM ladder_items")
 
 
+@query()
+def sql_edit_distance_whole(spark, sf):
+    """As above, on whole texts."""
+    sqlsurface.register(spark)
+    prep.load(spark, sf, "benchmark", ["item_id", "text"]).createOrReplaceTempView("ladder_items")
+    return spark.sql("SELECT item_id, edit_distance(text, 'reference text') AS d FROM ladder_items")
+
+
 QUERIES, SQL = Q, S

@@ -163,3 +163,17 @@ def test_metric_error_of_every_row(spark, monkeypatch):
     monkeypatch.setattr(histograms.measures, "check_metric_error", lambda xs, ys, *a, was=histograms.measures.check_metric_error: seen.append((xs.count(), ys.count())) or was(xs, ys, *a))
     assert all(r["ok"] for r in histograms.metric_error_check(spark, "/root/testdata/sf0.01").collect())
     assert all(a + b == 10_000 and abs(a - b) <= 20 for a, b in seen) and len(seen) == 2
+
+
+def test_whole_text_distances(spark, tmp_path):
+    """Texts that differ only in an accent or only after 40 characters are apart."""
+    from ladders.functions.metrics import edit_distance
+
+    same = "forty and more characters which are the very same in both "
+    texts = [same + "one", same + "two", "r\u00e9sum\u00e9", "resume", "r\u00e9sume 😀", ""]
+    spark.createDataFrame(list(enumerate(texts)), "item_id long, text string").coalesce(1).write.parquet(str(tmp_path / "benchmark.parquet"))
+    of = [edit_distance(a, b) for i, a in enumerate(texts) for b in texts[i + 1 :]]
+    got = relational.pair_distances_whole(spark, str(tmp_path)).first()
+    assert tuple(got) == (15, 2, max(of)) and min(of) == 2
+    want = sorted((i, edit_distance(t, "reference text")) for i, t in enumerate(texts))
+    assert sorted(map(tuple, relational.sql_edit_distance_whole(spark, str(tmp_path)).collect())) == want
