@@ -1,12 +1,12 @@
-"""Line deduplication by winnowing, in DataFrame functions only.
+"""Line deduplication by windows of whole lines, in DataFrame functions only.
 
 Lines are weighed in words. From every line a window runs forward over the lines that
-start within ``min_words`` words, and one runs backward likewise; the smallest line hash
-of each window is selected as a fingerprint. Two documents that share a run of lines of
-``min_words`` words share whole windows of it, and so their fingerprints: selection
-misses no such run. Positions are joined on fingerprints that occur more than once;
-from each of them a match is extended both ways over the windows that hold it, as far
-as their lines equal those of an earlier place. Every place but the first loses its run.
+start within ``min_words`` words, and one runs backward likewise. All windows are
+matched, by the hash of their lines: two documents that share a run of lines of
+``min_words`` words share whole windows of it, and together these cover the run. Nothing
+is winnowed: the smallest line hash of a window only thins the rows before the grouping,
+and equal windows have equal minima, so it removes none that could match. Every place
+but the first loses its window; windows that touch are one run.
 
 First is the smallest (doc_id, text hash, line). A deleted line always has an earlier
 copy, and following copies back ends at one that stays.
