@@ -260,7 +260,7 @@ def kmedian_acctbal(spark: SparkSession, sf_dir: str) -> DataFrame:
         points = m.points(payloads)
         e = exact_1d_median(np.array(payloads), k)
         cost = lambda meds: float(m.block(points, np.array([x[1] for x in meds]).reshape(-1, 1)).min(axis=1).sum())
-        ladder, chunked, doubling = KMedianRun(k, 0.5, m, n_hint=max(2, len(ids)), copies=6), Chunked(k, m), DoublingMedian(k, m, n_hint=max(2, len(ids)))
+        ladder, chunked, doubling = KMedianRun(k, 0.5, m, n_hint=max(2, len(ids))), Chunked(k, m), DoublingMedian(k, m, n_hint=max(2, len(ids)))
         for r in (ladder, chunked, doubling):
             r.feed(ids, payloads)
         weighted = ladder.weighted()
@@ -291,7 +291,7 @@ def kmedian_fixed_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
         points = m.points(payloads)
         e = exact_1d_median(np.array(payloads), k)
         count = int(np.log(max(2.0, float(points.max() - points.min()) * len(ids))) / np.log1p(0.5)) + 2
-        grid, ladder = KMedianRun(k, 0.5, m, max(2, len(ids)), 2, (1.0, count)), KMedianRun(k, 0.5, m, max(2, len(ids)), 2)
+        grid, ladder = KMedianRun(k, 0.5, m, max(2, len(ids)), grid=(1.0, count)), KMedianRun(k, 0.5, m, max(2, len(ids)))
         for r in (grid, ladder):
             r.feed(ids, payloads)
         cost = float(m.block(points, np.array([x[1] for x in grid.medians()]).reshape(-1, 1)).min(axis=1).sum())
@@ -335,7 +335,7 @@ def kmedian_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
         points = m.points(payloads)
         reference = kmedian.local_search(points, np.ones(len(points)), k, m)
         best = float(m.block(points, points[reference]).min(axis=1).sum())
-        run = KMedianRun(k, 0.5, m, n_hint=max(2, len(ids)), copies=4)
+        run = KMedianRun(k, 0.5, m, n_hint=max(2, len(ids)))
         run.feed(ids, payloads)
         got = float(m.block(points, np.array([x[1] for x in run.medians()])).min(axis=1).sum())
         return [{"case_id": "K=5", "e_star": 0, "within_bound": got <= 34.5 * best, "size_ok": len(run.medians()) <= k}]

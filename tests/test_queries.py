@@ -177,3 +177,27 @@ def test_whole_text_distances(spark, tmp_path):
     assert tuple(got) == (15, 2, max(of)) and min(of) == 2
     want = sorted((i, edit_distance(t, "reference text")) for i, t in enumerate(texts))
     assert sorted(map(tuple, relational.sql_edit_distance_whole(spark, str(tmp_path)).collect())) == want
+
+
+def test_kmedian_copies_follow_n(monkeypatch):
+    """No query thins the copies of a guess; they grow with the number of points."""
+    from ladders.operators.kmedian import KMedianRun, copies_for
+
+    made = []
+
+    class Seen(KMedianRun):
+        def __init__(self, *a, **b):
+            super().__init__(*a, **b)
+            made.append(self)
+
+    monkeypatch.setattr(clustering, "KMedianRun", Seen)
+    monkeypatch.setattr(clustering.prep, "balance_points", lambda spark, sf: [37 * i % 1000 for i in range(60)])
+    monkeypatch.setattr(clustering.prep, "embedding_points", lambda spark, sf: [[37 * i % 1000, i] for i in range(60)])
+
+    class Rows(list):
+        drop = select = lambda self, *names: self
+
+    monkeypatch.setattr(clustering, "whole_points", lambda points, of, schema: Rows(of(list(range(60)), points)))
+    for query in (clustering.kmedian_acctbal, clustering.kmedian_fixed_grid, clustering.kmedian_embeddings):
+        assert all(r["within_bound"] for r in query(None, ""))
+    assert len(made) == 4 and all(run.ladder.problem.copies == copies_for(0.5, 60) == 9 for run in made)
