@@ -4,7 +4,8 @@ Text that zstandard shrinks much more than prose of its length is repetitive or
 text that it hardly shrinks is noise. The ratio of raw to compressed bytes grows with
 length, so its limits do too: they are given at a few lengths and interpolated over the
 logarithm of the length. Fixed chunks are held to one pair of limits, since they are all
-of one length; a document fails when more than a given share of its chunks does.
+of one length; the last one ends with the text, so that every byte of a text longer than
+a chunk lies in one. A document fails when more than a given share of its chunks does.
 """
 
 from __future__ import annotations
@@ -86,7 +87,10 @@ class Judge:
         whole = self.ratio(raw)
         least, most = bands.limits(len(raw))
         step = bands.chunk_bytes
-        ratios = [self.ratio(raw[i : i + step]) for i in range(0, len(raw) - step + 1, step)]
+        chunks = [raw[i : i + step] for i in range(0, len(raw) - step + 1, step)]
+        if chunks and len(raw) % step:
+            chunks.append(raw[-step:])
+        ratios = [self.ratio(c) for c in chunks]
         outside = sum(not bands.chunk_least <= r <= bands.chunk_most for r in ratios) / len(ratios) if ratios else 0.0
         return bool(raw) and least <= whole <= most and outside <= bands.chunk_share, whole, outside
 

@@ -185,6 +185,14 @@ def test_quality_counts_and_bands(spark, docs, odd, nothing):
     assert bands.limits(10) == bands.whole[0][1:] and bands.limits(10**8) == bands.whole[-1][1:] and bands.limits(1024) == bands.whole[2][1:]
 
 
+def test_every_byte_lies_in_a_chunk(docs):
+    judge = quality.Judge(quality.Bands())
+    good = next(raw for _, t in docs if len(raw := t.encode()[:4096]) == 4096 and judge.passes(raw)[2] == 0)
+    assert judge.passes(good[:2048] + b"a" * 2047)[2] == 0.5
+    assert judge.passes(good[:2048])[2] == 0 and judge.passes(b"a" * 2047)[2] == 0
+    assert judge.passes(good + random.Random(2).randbytes(2047))[2] == 1 / 3
+
+
 def test_labelled_good_prose_is_kept(spark, small):
     labels = spark.read.parquet(f"{small}/labels.parquet")
     docs = spark.read.parquet(f"{small}/documents.parquet")
