@@ -3,7 +3,7 @@
 Paragraphs pass points for their length and commas to their parents and, halved, to
 their grandparents and so on; every container's points are discounted by its link
 density. The best container and those of its siblings that score or read like it are
-the main text.
+the main text, with the headings, lists, quotes, figures and tables beside them.
 """
 
 from __future__ import annotations
@@ -26,6 +26,8 @@ BLOCKS = frozenset(
     "head header hgroup hr html legend li main menu nav ol optgroup option p pre section select summary table tbody td tfoot th thead tr ul".split()
 )
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+#: Part of an article where they stand beside its body, without a score of their own.
+BESIDE = HEADINGS | frozenset("ul ol dl blockquote figure table".split())
 #: Never part of an article.
 DROPPED = frozenset("nav footer aside form button select option input menu dialog head".split())
 ENDS_P = BLOCKS - {"body", "html", "option", "optgroup", "caption", "tbody", "td", "tfoot", "th", "thead", "tr", "head", "legend", "button"}
@@ -246,6 +248,7 @@ class Page:
                 density = self._density(sibling)
                 if (sibling.score >= least and density < 0.5) or (sibling.tag == "p" and ((sibling.length > 80 and density < 0.25) or (0 < sibling.length <= 80 and density == 0))):
                     kept.add(id(sibling))
+            kept.update(self._beside([c for c in best.parent.children if not isinstance(c, str)], kept))
         out = []
         for owner, text in self.blocks:
             up = owner
@@ -255,6 +258,19 @@ class Page:
                 out.append(text)
         return "\n\n".join(out)
 
+    def _beside(self, siblings: list[Node], kept: set[int]) -> set[int]:
+        """Headings, lists, quotes, figures and tables between kept siblings, right before the
+        first or, headings aside, right after the last; elements without text do not part them."""
+        siblings = [n for n in siblings if n.length]
+        at = [i for i, n in enumerate(siblings) if id(n) in kept]
+        like = [n.tag in BESIDE and self._density(n) < 0.5 for n in siblings]
+        first, last = at[0], at[-1]
+        while first and like[first - 1]:
+            first -= 1
+        while last + 1 < len(siblings) and like[last + 1] and siblings[last + 1].tag not in HEADINGS:
+            last += 1
+        return {id(siblings[i]) for i in range(first, last + 1) if like[i]}
+
     def _menu(self, owner: Node) -> bool:
         """A list that is nearly all links."""
         while owner is not None and owner.tag not in ("ul", "ol"):

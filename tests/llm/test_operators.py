@@ -248,6 +248,16 @@ def test_html(spark, nothing):
     assert html_extract.main_text(df.where("page_id < 0")).count() == 0
 
 
+def test_html_beside_the_body():
+    body = "<div class=body>" + "<p>A paragraph, with commas, of some length, to score well, and more of it.</p>" * 3 + "</div>"
+    page = f"<body><div><ul><li><a href=a>One</a></ul></div><article><h1>The headline</h1><div class=share>Share</div>{body}<h2>Part two</h2>{body}<ul><li>apple<li>pear</ul><h2>Talk</h2><ul><li>me too</ul></article></body>"
+    got = html_extract.extract(page).split("\n\n")
+    assert got[0] == "The headline" and got[4] == "Part two" and got[-2:] == ["apple", "pear"] and len(got) == 10
+    # links are no part of it
+    linked = html_extract.extract(f"<article><ol><li><a href=a>Up</a></ol>{body}<ul><li><a href=b>Next page</a></ul></article>")
+    assert "Up" not in linked and "Next page" not in linked
+
+
 def test_html_on_pages(spark, small):
     import html as entities
 
