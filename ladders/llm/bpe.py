@@ -7,12 +7,16 @@ the first boundary both found inside the overlap. Where a run of one kind is lon
 than the overlap there is none, and the text is read on from the last sure boundary.
 The pieces are then encoded one by one, each distinct piece once per worker.
 Decoding concatenates the raw bytes of the ids.
+
+Long texts are pre-tokenised here and short ones by tiktoken, whose tables of letters,
+numbers and white space may be of another Unicode version; ``leveller`` makes both agree.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
+import re
 from array import array
 from collections.abc import Iterator
 from functools import lru_cache
@@ -26,6 +30,8 @@ from pyspark.sql import functions as F
 
 from .common import require
 
+#: Fixed value: the pre-token pattern of byte-level BPE files.
+PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 CHUNK, OVERLAP = 32_768, 512
 #: Distinct words a worker remembers; it starts afresh beyond that.
 REMEMBERED = 400_000
@@ -44,6 +50,39 @@ def encoding_of(path: str, pattern: str):
     return tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=ranks_of(path), special_tokens={})
 
 
+#: A letter, a number and a symbol that no pattern here names.
+STAND_INS = {r"\p{L}": "\u00aa", r"\p{N}": "\u00b2", "": "\u00a4"}
+
+
+@lru_cache(maxsize=1)
+def _unlike() -> dict[int, str]:
+    """Code points that tiktoken puts into another class, with a stand-in of its class."""
+    import tiktoken
+
+    every = "".join(map(chr, [*range(0xD800), *range(0xE000, 0x110000)]))
+    octets = {bytes([i]): i for i in range(256)}
+    out: dict[int, str] = {}
+    for kind in (r"\p{L}", r"\p{N}"):
+        theirs = tiktoken.Encoding("kind", pat_str=f"{kind}+", mergeable_ranks=octets, special_tokens={})
+        here, there = set("".join(regex.findall(f"{kind}+", every))), set(bytes(theirs.encode_ordinary(every)).decode())
+        out |= dict.fromkeys(map(ord, there - here), STAND_INS[kind])
+        for c in here - there:
+            out.setdefault(ord(c), STAND_INS[""])
+    return out
+
+
+@lru_cache(maxsize=1)
+def leveller():
+    """Texts to texts of the same length that ``regex`` cuts where tiktoken cuts the original."""
+    unlike = _unlike()
+    if not unlike:
+        return lambda text: text
+    at = np.array(sorted(unlike))
+    starts, ends = at[np.diff(at, prefix=-2) > 1], at[np.diff(at, append=0x110001) > 1]
+    found = re.compile("[" + "".join(f"{chr(a)}-{chr(b)}" for a, b in zip(starts, ends)) + "]")
+    return lambda text: text if text.isascii() or not found.search(text) else text.translate(unlike)
+
+
 def boundaries(pattern, text: str, lo: int, hi: int, end: int) -> list[int]:
     """Sure ends of pre-tokens of ``text[lo:hi]``, from ``lo`` on.
 
@@ -61,11 +100,12 @@ def stitched(pattern, text: str, chunk: int = CHUNK, overlap: int = OVERLAP, fou
     ``found`` may hold the chunks' boundaries where other tasks have made them.
     """
     n = len(text)
-    if n <= chunk + overlap:
-        return pattern.findall(text)
     starts = range(0, n, chunk)
+    level = leveller()(text)
     if found is None:
-        found = [boundaries(pattern, text, lo, min(n, lo + chunk + overlap), n) for lo in starts]
+        found = [boundaries(pattern, level, lo, min(n, lo + chunk + overlap), n) for lo in starts]
+    if not found:
+        return []
     ends = list(found[0])
     for lo, new in zip(starts[1:], found[1:]):
         sure = ends[-1] if ends else 0
@@ -79,10 +119,10 @@ def stitched(pattern, text: str, chunk: int = CHUNK, overlap: int = OVERLAP, fou
                 fresh = place
         if fresh is None:  # nothing resynchronised: read on alone from the last sure boundary
             hi = min(n, lo + chunk + overlap)
-            more = boundaries(pattern, text, sure, hi, n)
+            more = boundaries(pattern, level, sure, hi, n)
             while not more and hi < n:
                 hi = min(n, hi + (hi - sure))
-                more = boundaries(pattern, text, sure, hi, n)
+                more = boundaries(pattern, level, sure, hi, n)
             ends += more
         else:
             meet = ends[fresh]
@@ -115,14 +155,19 @@ class PieceEncoder:
     """Texts to ids through remembered words.
 
     A single space between two characters that are not white space always starts a
-    pre-token, so a chunk is first cut there. The words a batch of texts brings that are
-    not known yet are encoded in one run and cut apart by their byte lengths; words with
-    other white space at an edge make no sure cut, and such texts are pre-tokenised by
-    the pattern. ``decimals`` keeps each word's ids as text as well.
+    pre-token under ``PATTERN``, so a chunk is first cut there; any other pattern is
+    refused. The words a batch of texts brings that are not known yet are encoded in one
+    run and cut apart by their byte lengths; words with white space at an edge (Python's
+    notion, which is wider than the pattern's) make no sure cut, and such texts are
+    encoded whole. ``decimals`` keeps each word's ids as text as well. ``added`` are
+    strings with an id of their own, which cut a text before anything else does.
     """
 
-    def __init__(self, pattern, encoding, decimals: bool = False):
-        self.pattern, self.decimals = pattern, decimals
+    def __init__(self, pattern, encoding, decimals: bool = False, added: dict[str, int] | None = None):
+        if pattern.pattern != PATTERN:
+            raise ValueError("words are cut at spaces, which is known to be right for one pattern only")
+        self.pattern, self.decimals, self.added = pattern, decimals, added or {}
+        self.cuts = regex.compile("|".join(map(regex.escape, sorted(self.added, key=len, reverse=True)))) if self.added else None
         self.run, self.single = encoding.encode_ordinary, encoding._core_bpe.encode_single_piece
         self.sizes = np.zeros(encoding.n_vocab, dtype=np.int64)
         for token, rank in encoding._mergeable_ranks.items():
@@ -170,14 +215,24 @@ class PieceEncoder:
 
     def of_pieces(self, pieces: list[str]):
         """The ids of pre-tokens, in order."""
-        known, single = self.words, self.single
-        return self._joined([known[p[1:]] if len(p) > 1 and p[0] == " " and not p[1].isspace() else self._kept(single(p.encode())) for p in pieces])
+        known, single, sure = self.words, self.single, self._sure
+        return self._joined([known[p[1:]] if p[0] == " " and sure(p[1:]) else self._kept(single(p.encode())) for p in pieces])
 
     def _joined(self, found: list):
         return (",".join([f[0] for f in found]), b"".join([f[1] for f in found])) if self.decimals else b"".join(found)
 
     def encode(self, text: str, chunk: int = CHUNK, overlap: int = OVERLAP):
         """The ids of a whole text as 32-bit integers; with ``decimals``, (text, integers)."""
+        if self.cuts is None or not self.cuts.search(text):
+            return self._plain(text, chunk, overlap)
+        found, at = [], 0
+        for m in self.cuts.finditer(text):
+            found += [self._plain(text[at : m.start()], chunk, overlap), self._kept([self.added[m.group()]])]
+            at = m.end()
+        found.append(self._plain(text[at:], chunk, overlap))
+        return self._joined([f for f in found if f and f[0] != ""] if self.decimals else found)
+
+    def _plain(self, text: str, chunk: int, overlap: int):
         if len(text) > chunk + overlap:
             return self.of_pieces(stitched(self.pattern, text, chunk, overlap))
         words = text.split(" ")
@@ -187,7 +242,7 @@ class PieceEncoder:
             known = self.words
             found = [known[w] for w in words[1:]]
         except _NotSure:
-            return self.of_pieces(self.pattern.findall(text))
+            return self._kept(self.run(text))
         if words[0]:
             found.insert(0, self._kept(self.run(words[0])))
         return self._joined(found)
@@ -277,9 +332,9 @@ def round_trip(docs: DataFrame, path: str, pattern: str, chunk: int = CHUNK, ove
             yield _batch([_digest(d, f, decoder) for d, f in zip(batch["doc_id"].to_pylist(), found)])
 
     def pre_tokenise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        compiled = regex.compile(pattern)
+        compiled, level = regex.compile(pattern), leveller()
         for batch in batches:
-            ends = [boundaries(compiled, t, 0, len(t), len(t) + 1 - last) for t, last in zip(batch["part"].to_pylist(), batch["last"].to_pylist())]
+            ends = [boundaries(compiled, level(t), 0, len(t), len(t) + 1 - last) for t, last in zip(batch["part"].to_pylist(), batch["last"].to_pylist())]
             yield pa.RecordBatch.from_arrays([*(batch[c] for c in ("doc_id", "copy", "place", "part")), pa.array(ends, pa.list_(pa.int32()))], names=["doc_id", "copy", "place", "part", "ends"])
 
     def coders(held=[]):

@@ -24,7 +24,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import PieceEncoder
+from .bpe import PATTERN, PieceEncoder
 from .common import durable, numbered, require
 
 CAPACITY, END_ID = 1024, 2
@@ -35,27 +35,34 @@ SALTS = 64
 
 @lru_cache(maxsize=2)
 def encoding_from_json(path: str):
-    """The byte-level BPE of a tokenizers file.
+    """The byte-level BPE of a tokenizers file, and its added tokens.
 
     Its ids are the ranks of its merges, so merging by rank gives the ids that
-    tokenizers gives; a file whose merges are not in the order of ids is refused.
+    tokenizers gives; a file whose merges are not in the order of ids is refused, as is
+    one with a normaliser or with added tokens that take white space or words with them.
     """
     import tiktoken
 
     with open(path, encoding="utf-8") as file:
-        model = json.load(file)["model"]
+        whole = json.load(file)
+    model, added = whole["model"], {a["content"]: a["id"] for a in whole["added_tokens"]}
+    if whole["normalizer"] is not None or any(a["single_word"] or a["lstrip"] or a["rstrip"] for a in whole["added_tokens"]):
+        raise ValueError("normalisers and added tokens that reach beyond themselves are not supported")
     shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
     byte_of = {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in set(shown))}
     vocabulary = model["vocab"]
-    ranks = {bytes(byte_of[c] for c in token): rank for token, rank in vocabulary.items() if not token.startswith("<|")}
+    ranks = {bytes(byte_of[c] for c in token): rank for token, rank in vocabulary.items() if token not in added}
     merged = [vocabulary["".join(m if isinstance(m, list) else m.split(" "))] for m in model["merges"]]
     if merged != sorted(merged) or len(set(merged)) != len(merged):
         raise ValueError("merges are not in the order of their ids")
-    return tiktoken.Encoding("merges", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
+    return tiktoken.Encoding("merges", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={}), added
 
 
-#: Fixed value: the pre-token pattern of byte-level BPE files with use_regex.
-PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+def json_encoder(path: str, added_ids: bool = True) -> PieceEncoder:
+    """By a tokenizers file. Strings of added tokens get their ids, as the library gives
+    them; without ``added_ids`` they are ordinary text."""
+    encoding, added = encoding_from_json(path)
+    return PieceEncoder(regex.compile(PATTERN), encoding, added=added if added_ids else None)
 
 
 def cut_lengths(n: int, capacity: int) -> list[tuple[int, int]]:
@@ -68,12 +75,12 @@ def cut_lengths(n: int, capacity: int) -> list[tuple[int, int]]:
 PIECES = "doc_id long, copy long, piece int, start long, length int, ids_crc32 long"
 
 
-def token_pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
+def token_pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END_ID, added_ids: bool = True) -> DataFrame:
     """One row per piece of each document: its place, length and checksum of its ids."""
     require(docs, "doc_id", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = PieceEncoder(regex.compile(PATTERN), encoding_from_json(path))
+        encoder = json_encoder(path, added_ids)
         end = np.array([end_id], dtype="<u4").tobytes()
         for batch in batches:
             docs_, copies, pieces, starts, lengths, sums = [], [], [], [], [], []
@@ -156,7 +163,7 @@ def places(patterns: list[tuple[int, list[int]]]) -> dict[int, np.ndarray]:
     return {s: np.array(v, dtype=np.int64) for s, v in found.items()}
 
 
-def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
+def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END_ID, added_ids: bool = True) -> DataFrame:
     """Every piece of every document with its sequence and its offset there.
 
     Null and empty texts are their end id alone; repeated rows are packed each by
@@ -165,7 +172,7 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END
     table of lengths, at most ``capacity`` rows, and what is sent to the tasks is the
     plan, whose size does not depend on the number of documents.
     """
-    pieces = durable(token_pieces(docs, path, capacity, end_id))
+    pieces = durable(token_pieces(docs, path, capacity, end_id, added_ids))
     counts = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}
     table = pieces.sparkSession.sparkContext.broadcast(places(plan(counts, capacity)))
 

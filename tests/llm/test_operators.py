@@ -273,8 +273,8 @@ def test_html_on_pages(spark, small):
 
 def strange_texts():
     rng = random.Random(1)
-    pieces = ["a", " ", "\n", " b", "  ", "'s", "é", "1", "!!", "\t", "word", " word", "   ", "　", "😀", "ß", "'LL", "ﬁ", "٣", "²"]
-    return ["".join(rng.choice(pieces) for _ in range(rng.randrange(0, 120))) for _ in range(800)] + ["", " ", "x" * 5000, " " * 3000 + "a", "a " * 3000, LONG[:50_000], "<|endoftext|> not special"]
+    pieces = ["a", " ", "\n", " b", "  ", "'s", "é", "1", "!!", "\t", "word", " word", "   ", "　", "😀", "ß", "'LL", "ﬁ", "٣", "²", "\x1c", "\x1f", " !\x1e", "\x85", "\u2003", "<|endoftext|>", "\U00018da7", "\ua7ce"]
+    return ["".join(rng.choice(pieces) for _ in range(rng.randrange(0, 120))) for _ in range(800)] + ["", " ", "x" * 5000, " " * 3000 + "a", "a " * 3000, LONG[:50_000], "<|endoftext|> first", "a <|endoftext|> b", "<|endoftext|>", "good a !\x1c b", "a !\x1f", "a \x1cb", ("x \x1d! \U00018da7 " * 9 + "<|endoftext|>") * 900]
 
 
 def test_bpe_encoder(docs):
@@ -292,10 +292,11 @@ def test_bpe_encoder(docs):
 def test_bpe_query(spark, docs, odd, nothing):
     path, pattern = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN
     plain = tiktoken.Encoding("t", pat_str=pattern, mergeable_ranks=bpe.ranks_of(path), special_tokens={})
+    made = docs + [(10_000 + i, t) for i, t in enumerate(strange_texts())]
     for chunk, overlap in ((bpe.CHUNK, bpe.OVERLAP), (200, 40)):
-        rows = bpe.round_trip(frame(spark, docs), path, pattern, chunk, overlap).collect()
-        texts = dict(docs)
-        assert len(rows) == len(docs)
+        rows = bpe.round_trip(frame(spark, made), path, pattern, chunk, overlap).collect()
+        texts = dict(made)
+        assert len(rows) == len(made)
         for r in rows:
             ids = plain.encode_ordinary(texts[r["doc_id"]])
             assert (r["n_tokens"], r["ids_sha256"]) == (len(ids), hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest())
@@ -310,11 +311,15 @@ def test_bpe_query(spark, docs, odd, nothing):
 def test_tokenizers_ids(docs):
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     reference = Tokenizer.from_file(path)
-    reference.encode_special_tokens = True
-    encoder = bpe.PieceEncoder(regex.compile(packing.PATTERN), packing.encoding_from_json(path))
     texts = [t for _, t in docs] + strange_texts()
-    for text, raw, want in zip(texts, encoder.encode_all(texts), reference.encode_batch(texts, add_special_tokens=False)):
+    for chunk, overlap in ((bpe.CHUNK, bpe.OVERLAP), (37, 5)):
+        for text, raw, want in zip(texts, packing.json_encoder(path).encode_all(texts, chunk, overlap), reference.encode_batch(texts, add_special_tokens=False)):
+            assert np.frombuffer(raw, np.uint32).tolist() == want.ids, text[:80]
+    reference.encode_special_tokens = True
+    for text, raw, want in zip(texts, packing.json_encoder(path, added_ids=False).encode_all(texts), reference.encode_batch(texts, add_special_tokens=False)):
         assert np.frombuffer(raw, np.uint32).tolist() == want.ids, text[:80]
+    with pytest.raises(ValueError):
+        bpe.PieceEncoder(regex.compile(r"\S+|\s+"), packing.encoding_from_json(path)[0])
 
 
 def brute_sum_of_squares(lengths, capacity):
@@ -376,7 +381,6 @@ def test_plan_places_every_item_once(singly):
 def check_packing(rows, docs):
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     reference = Tokenizer.from_file(path)
-    reference.encode_special_tokens = True
     by_doc, by_seq = defaultdict(list), defaultdict(list)
     for r in rows:
         by_doc[r["doc_id"]].append(r)
