@@ -78,7 +78,7 @@ def leveller():
     if not unlike:
         return lambda text: text
     at = np.array(sorted(unlike))
-    starts, ends = at[np.diff(at, prefix=-2) > 1], at[np.diff(at, append=0x110001) > 1]
+    starts, ends = at[np.diff(at, prepend=-2) > 1], at[np.diff(at, append=0x110001) > 1]
     found = re.compile("[" + "".join(f"{chr(a)}-{chr(b)}" for a, b in zip(starts, ends)) + "]")
     return lambda text: text if text.isascii() or not found.search(text) else text.translate(unlike)
 
