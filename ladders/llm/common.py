@@ -40,6 +40,17 @@ def require(df: DataFrame, *names: str) -> None:
         raise ValueError(f"missing columns {missing}; got {df.columns}")
 
 
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """The names, each with as many leading underscores as make it clash with no column of ``df``."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name = "_" + name
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def numbered(df: DataFrame, keys: list[str], order: list[str], name: str, salt_by: str, salts: int) -> DataFrame:
     """Gapless numbers from 0 within ``keys``, without one task per key.
 

@@ -123,10 +123,53 @@ def test_line_dedup(spark, docs, odd, nothing):
     out = line_dedup.drop_repeated_lines(odd).collect()
     assert len(out) == odd.count() and Counter(r["text"] for r in out if r["text"] != LONG) == Counter(r["text"] for r in odd.collect() if r["text"] != LONG)
     assert line_dedup.drop_repeated_lines(nothing).count() == 0
+    # internal names are free for the input's own columns
+    names = ["doc_id", "text", "_hash", "hash", "doc", "_doc", "tie", "cuts", "_cuts", "n_lines", "pos"]
+    clash = frame(spark, docs + made).select("doc_id", "text", *[F.lit(n).alias(n) for n in names[2:]])
+    out = line_dedup.drop_repeated_lines(clash)
+    assert out.columns == [n for n in names if n != "n_lines"] + ["n_lines", "n_removed_lines"]
+    rows = out.collect()
+    assert {r["doc_id"]: r["text"] for r in rows} == want and all(r[n] == n for r in rows for n in names[2:] if n != "n_lines")
     plan = line_dedup.drop_repeated_lines(frame(spark, docs))._jdf.queryExecution().toString()
     assert "Python" not in plan and "Arrow" not in plan
 
 
+def brute_prints(text, least):
+    """Positions that winnowing selects: the least of each window, the rightmost of equal ones."""
+    lines = [(p, x.strip(" \t\r\v\f")) for p, x in enumerate(text.split("\n")) if x.strip(" \t\r\v\f")]
+    got, windows = set(), 0
+    for a in range(len(lines)):
+        words, b = 0, a
+        while b < len(lines) and words < least:
+            words, b = words + len(lines[b][1].split()), b + 1
+        if words >= least:
+            windows += 1
+            got.add(max(range(a, b), key=lambda i: (lines[i][1] == min(x for _, x in lines[a:b]), i)))
+    return {lines[i][0] for i in got}, windows
+
+
+def test_winnowing_thins(spark):
+    rng = random.Random(4)
+    own = ["\n".join(" ".join(f"w{rng.randrange(10**6)}" for _ in range(rng.randrange(1, 9))) for _ in range(400)) for _ in range(3)]
+    own[1] += "\n" + "\n".join(own[0].split("\n")[100:130])
+    spans = line_dedup.spans_of(line_dedup.lines_of(frame(spark, list(enumerate(own)))))
+    prints = line_dedup.fingerprints(spans, 50)
+    got = Counter(r["doc_id"] for r in prints.collect())
+    assert prints.count() == prints.select("doc_id", "pos").distinct().count()
+    for i, text in enumerate(own):
+        some, windows = brute_prints(text, 50)  # another order of lines, of the same density
+        assert got[i] < windows / 3 and abs(got[i] - len(some)) < windows / 10
+    joined = line_dedup.joined_positions(prints)
+    met = sum(bin(b & (2**64 - 1)).count("1") for r in joined.collect() for b in r["marks"].values())
+    assert {r["doc_id"] for r in joined.collect()} == {0, 1} and 0 < met < 30
+    # windows are made only of documents with a joined position, and only around it
+    assert line_dedup.windows_of(spans, joined, 50).count() < 250
+    # a selected position is in every window: equal lines far apart select the rightmost
+    same = line_dedup.spans_of(line_dedup.lines_of(frame(spark, [(1, "\n".join(["a b c d e"] * 30))])))
+    assert sorted(r["pos"] for r in line_dedup.fingerprints(same, 50).collect()) == list(range(9, 30))
+    assert line_dedup.fingerprints(spans, 10**6).count() == 0
+
+
 # 3 ---------------------------------------------------------------------------------------
 
 
