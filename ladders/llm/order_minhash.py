@@ -40,7 +40,7 @@ class OrderMinHash:
         if k & (k - 1) or k < 1:
             raise ValueError("k must be a power of two")
         self.k, self.draws, self.tuple_size = k, draws, tuple_size
-        self.factors = (np.random.default_rng(seed).integers(0, 2**31, draws, dtype=np.uint32) * 2 + 1).astype(np.uint32)
+        self.factors = np.random.default_rng(seed).integers(0, 2**63, draws, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
     def grams(self, text: str) -> np.ndarray:
         """Hashes of the k-mers in text order; a text of at most k code points is one k-mer."""
@@ -84,15 +84,15 @@ class OrderMinHash:
             at = block.argmin(axis=1)
             best.append(block[rows, at])
             place.append(at)
-            block[rows, at] = 0xFFFFFFFF
+            block[rows, at] = 0xFFFFFFFFFFFFFFFF
         return np.array(best), np.array(place)
 
     def values(self, text: str) -> np.ndarray:
         grams = self.grams(text)
-        base = ((grams + self.occurrences(grams) * _ODD) * _MIX >> np.uint64(32)).astype(np.uint32)
-        best, place = self._smallest(base[:8192])
-        for lo in range(8192, len(base), 8192):
-            more, at = self._smallest(base[lo : lo + 8192])
+        base = _mixed(grams + self.occurrences(grams) * _ODD)
+        best, place = self._smallest(base[:4096])
+        for lo in range(4096, len(base), 4096):
+            more, at = self._smallest(base[lo : lo + 4096])
             best, place = np.concatenate((best, more)), np.concatenate((place, at + lo))
             keep = np.argsort(best, axis=0, kind="stable")[: self.tuple_size]
             best, place = np.take_along_axis(best, keep, 0), np.take_along_axis(place, keep, 0)
@@ -163,8 +163,9 @@ EDIT_SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint stri
 def edit_report(docs: DataFrame, **options) -> DataFrame:
     """Fingerprints of every text and of its edited form, and their likenesses.
 
-    A null text counts as empty; one row is its own next document; repeated rows give
-    repeated results; an empty table gives none. Other columns of ``docs`` are ignored.
+    A null text counts as empty; a very long one is read whole, block by block; of equal
+    draws the first k-mer in the text is picked; one row is its own next document; repeated
+    rows give repeated results; an empty table gives none. Other columns of ``docs`` are ignored.
     """
     require(docs, "doc_id", "text")
     maker = OrderMinHash(**options)

@@ -52,11 +52,11 @@ def brute_fingerprint(text, maker):
     grams = maker.grams(text).tolist()
     seen, base = Counter(), []
     for g in grams:
-        base.append(int((((np.uint64(g) + np.uint64(seen[g]) * order_minhash._ODD) * order_minhash._MIX) >> np.uint64(32))))
+        base.append(int(order_minhash._mixed(np.array([g], dtype=np.uint64) + np.array([seen[g]], dtype=np.uint64) * order_minhash._ODD)[0]))
         seen[g] += 1
     out = b""
     for f in maker.factors.tolist():
-        ranked = sorted(range(len(grams)), key=lambda i: ((base[i] * f) % 2**32, i))[: maker.tuple_size]
+        ranked = sorted(range(len(grams)), key=lambda i: ((base[i] * f) % 2**64, i))[: maker.tuple_size]
         h = np.zeros(1, dtype=np.uint64)
         for i in sorted(ranked):
             h = order_minhash._mixed(h * order_minhash._ODD + np.uint64(grams[i]))
@@ -296,6 +296,10 @@ def test_html_beside_the_body():
     page = f"<body><div><ul><li><a href=a>One</a></ul></div><article><h1>The headline</h1><div class=share>Share</div>{body}<h2>Part two</h2>{body}<ul><li>apple<li>pear</ul><h2>Talk</h2><ul><li>me too</ul></article></body>"
     got = html_extract.extract(page).split("\n\n")
     assert got[0] == "The headline" and got[4] == "Part two" and got[-2:] == ["apple", "pear"] and len(got) == 10
+    # a form around the page is no form of the page
+    for inner in (page, body):
+        assert html_extract.extract(f"<form id=f1><input>{inner}<button>Send</button></form>") == html_extract.extract(inner)
+    assert "Your name" not in html_extract.extract(f"<article>{body}</article><form><p>Your name, please, and your address.</p></form>")
     # links are no part of it
     linked = html_extract.extract(f"<article><ol><li><a href=a>Up</a></ol>{body}<ul><li><a href=b>Next page</a></ul></article>")
     assert "Up" not in linked and "Next page" not in linked
@@ -400,11 +404,34 @@ def test_sum_of_squares():
         assert sum(n * n for n in Counter(20 - sum(b) for b in got if sum(b) < 20).values()) == score and len(got) == len(want)
 
 
-@pytest.mark.parametrize("singly", [60, 200, 10**6])
-def test_plan_places_every_item_once(singly):
+def gaps_of(patterns, capacity):
+    out = Counter()
+    for n, p in patterns:
+        out[capacity - sum(p)] += n
+    return out
+
+
+def test_plan_is_sum_of_squares():
+    rng = random.Random(6)
+    for capacity in (20, 64, 128):
+        for _ in range(40):
+            sizes = [rng.randrange(1, capacity + 1) for _ in range(rng.randrange(1, 12))]
+            counts = Counter({s: rng.choice([1, 2, 9, 60]) for s in sizes})
+            one_by_one = packing.sum_of_squares(sorted(counts.elements(), reverse=True), capacity)
+            assert gaps_of(packing.plan(counts, capacity), capacity) == gaps_of([(1, p) for p in one_by_one], capacity)
+    # any number of items in a bounded number of steps
+    counts = {s: 10**9 + 7 * s for s in range(1, 1025)}
+    patterns = packing.plan(counts)
+    least = -(-sum(s * n for s, n in counts.items()) // 1024)
+    assert sum(n for n, _ in patterns) < 1.001 * least and len(patterns) < 300_000
+    assert sum(n * sum(p) for n, p in patterns) == sum(s * n for s, n in counts.items())
+
+
+@pytest.mark.parametrize("steps", [3, 50, 10**6])
+def test_plan_places_every_item_once(steps):
     rng = random.Random(8)
     counts = Counter(rng.choice([1, 3, 7, 20, 64, 33, 50]) for _ in range(3000))
-    patterns = packing.plan(counts, 64, singly)
+    patterns = packing.plan(counts, 64, steps)
     used = Counter()
     for m, p in patterns:
         assert sum(p) <= 64
