@@ -13,9 +13,11 @@ import heapq
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import numbered, require
+from .common import durable, numbered, require
 
-SHARDS, SALTS = 16, 64
+SHARDS = 16
+#: Rows that one task numbers.
+NUMBERED = 1 << 18
 #: Sizes below are told apart exactly, larger ones to 1 part in 2**16, so that the number
 #: of distinct sizes is bounded whatever the input.
 EXACT_BITS = 16
@@ -70,8 +72,11 @@ def shards(docs: DataFrame, group: str | None = None, count: int = SHARDS) -> Da
     Rows with equal ``group`` (by default equal texts; null counts as empty) share a
     shard. Size is the text's UTF-8 bytes plus 1. Slots of a shard are gapless from 0.
     Repeated rows stay together and get a slot each; an empty table gives no rows; other
-    columns are ignored. Texts are hashed where they are read and never shuffled. The
-    driver gathers one count per distinct size of a group.
+    columns are ignored; a very long text is measured whole. Groups of one size are dealt
+    in the order of their hash, and of equally loaded shards the lowest number takes the
+    next group. Texts are hashed where they are read, once, and never shuffled: their
+    measures are kept in the shared folder, so that numbers given to rows stay theirs if
+    a stage runs again. The driver gathers one count per distinct size of a group.
     """
     require(docs, "doc_id", "text")
     text = F.coalesce("text", F.lit(""))
@@ -80,9 +85,12 @@ def shards(docs: DataFrame, group: str | None = None, count: int = SHARDS) -> Da
         F.col("doc_id").cast("long").alias("doc_id"), (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(F.encode(text, "utf-8")).alias("text_crc32"),
         F.xxhash64(key).alias("g1"), F.xxhash64(F.lit(17), key, F.length(key.cast("string"))).alias("g2"), F.monotonically_increasing_id().alias("copy"),
     )
-    groups = rows.groupBy("g1", "g2").agg(F.sum("size").alias("bytes")).withColumn("class", _class("bytes"))
-    table = sorted(((r["class"], r["n"]) for r in groups.groupBy("class").agg(F.count(F.lit(1)).alias("n")).collect()), reverse=True)
+    rows = durable(rows)
+    groups = rows.groupBy("g1", "g2").agg(F.sum("size").alias("bytes"), F.count(F.lit(1)).alias("rows")).withColumn("class", _class("bytes"))
+    classes = groups.groupBy("class").agg(F.count(F.lit(1)).alias("n"), F.sum("rows").alias("rows")).collect()
+    table = sorted(((r["class"], r["n"]) for r in classes), reverse=True)
     dealt, _ = deal(table, count)
+    tasks = 64 + sum(r["rows"] for r in classes) // NUMBERED
     ends = []
     for (size, _), got in zip(table, dealt):
         at, upto = 0, []
@@ -91,8 +99,8 @@ def shards(docs: DataFrame, group: str | None = None, count: int = SHARDS) -> Da
             upto.append(at)
         ends.append((size, upto))
     plan = docs.sparkSession.createDataFrame(ends, "class long, upto array<long>")
-    ranked = numbered(groups, ["class"], ["g1", "g2"], "number", "g1", SALTS)
+    ranked = numbered(groups.drop("rows"), ["class"], ["g1", "g2"], "number", "g1", tasks)
     placed = ranked.join(plan, "class").select("g1", "g2", F.expr("cast(size(filter(upto, u -> u <= number)) as int)").alias("shard"))
     out = rows.join(placed, ["g1", "g2"])
-    out = numbered(out, ["shard"], ["doc_id", "copy"], "slot", "copy", 16 * SALTS)
+    out = numbered(out, ["shard"], ["doc_id", "copy"], "slot", "copy", tasks)
     return out.select("doc_id", "size", "text_crc32", "shard", F.col("slot").cast("long").alias("slot"))
