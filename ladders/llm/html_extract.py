@@ -29,7 +29,8 @@ HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 #: Part of an article where they stand beside its body, without a score of their own.
 BESIDE = HEADINGS | frozenset("ul ol dl blockquote figure table".split())
 #: Never part of an article.
-DROPPED = frozenset("nav footer aside form button select option input menu dialog head".split())
+#: A form is dropped with them unless it is the frame of the page.
+DROPPED = frozenset("nav footer aside button select option input menu dialog head".split())
 ENDS_P = BLOCKS - {"body", "html", "option", "optgroup", "caption", "tbody", "td", "tfoot", "th", "thead", "tr", "head", "legend", "button"}
 ENDS_SELF = {"li": "li", "dt": "dt|dd", "dd": "dt|dd", "tr": "tr|td|th", "td": "td|th", "th": "td|th", "option": "option"}
 UNLIKELY = re.compile(
@@ -153,6 +154,19 @@ def _open(here: Node, tag: str) -> "Node | None":
     return None
 
 
+def _drop_forms(root: Node) -> None:
+    """Drops the forms, but for one that holds most of the page's paragraphs."""
+    nodes, size, prose = [root], {}, {}
+    for node in nodes:
+        nodes += [c for c in node.children if not isinstance(c, str) and not (c.dropped or c.unlikely)]
+    for node in reversed(nodes):
+        size[id(node)] = sum(len(c.strip()) if isinstance(c, str) else size.get(id(c), 0) for c in node.children)
+        prose[id(node)] = size[id(node)] if node.tag in ("p", "pre") else sum(prose.get(id(c), 0) for c in node.children if not isinstance(c, str))
+    for node in nodes:
+        if node.tag == "form" and 2 * prose[id(node)] <= prose[id(root)]:
+            node.dropped = True
+
+
 def _clean(text: str) -> str:
     return _SPACE.sub(" ", entities.unescape(text)).strip()
 
@@ -162,6 +176,7 @@ class Page:
 
     def __init__(self, source: str):
         self.root = parse(source)
+        _drop_forms(self.root)
         self.blocks: list[tuple[Node, str]] = []
         self.nodes: list[Node] = []
         self._walk()
@@ -285,8 +300,9 @@ def extract(source: str | None) -> str:
 def main_text(pages: DataFrame) -> DataFrame:
     """(page_id, url, text, n_chars) per row, each page read whole where it lies.
 
-    A null page counts as empty and gives ''; repeated rows give repeated results; an
-    empty table gives none; other columns are ignored.
+    A null page counts as empty and gives ''; a page of any length is read whole; of
+    containers with equal points the first in page order is the best; repeated rows give
+    repeated results; an empty table gives none; other columns are ignored.
     """
     require(pages, "page_id", "url", "html")
 
