@@ -5,10 +5,10 @@ squared counts of open sequences per gap becomes smallest, which keeps the gaps
 out and leaves few of them behind.
 
 The rule looks at lengths alone, so the plan is made for the table of lengths (at most
-``capacity`` counts), whatever the number of documents: counts are halved until few
-items are left, those are packed one by one, and each halving's odd items are packed
-on the way back, every pattern doubling. The plan is a bounded list of patterns with
-multiplicities; items of one length are numbered and take the plan's places in turn.
+``capacity`` counts), whatever the number of documents. Equal items are interchangeable
+and are placed in a bounded number of steps per length, one by one while they are few.
+The plan is a bounded list of patterns with multiplicities; items of one length are
+numbered and take the plan's places in turn.
 """
 
 from __future__ import annotations
@@ -28,9 +28,10 @@ from .bpe import PATTERN, PieceEncoder
 from .common import durable, numbered, require
 
 CAPACITY, END_ID = 1024, 2
-#: Items that are packed one by one; larger tables are halved first.
-SINGLY = 60_000
-SALTS = 64
+#: Steps in which the items of one length are placed, at most.
+STEPS = 256
+#: Rows that one task numbers.
+NUMBERED = 1 << 18
 
 
 @lru_cache(maxsize=2)
@@ -132,20 +133,64 @@ def sum_of_squares(lengths: list[int], capacity: int) -> list[list[int]]:
     return out
 
 
-def plan(counts: dict[int, int], capacity: int = CAPACITY, singly: int = SINGLY) -> list[tuple[int, list[int]]]:
-    """(multiplicity, lengths) patterns that place every item of the table of lengths."""
-    total = sum(counts.values())
-    if not total:
-        return []
-    if total <= singly:
-        items = [s for s in sorted(counts, reverse=True) for _ in range(counts[s])]
-        seen: dict[tuple, int] = {}
-        for pattern in sum_of_squares(items, capacity):
-            seen[tuple(pattern)] = seen.get(tuple(pattern), 0) + 1
-        return [(m, list(p)) for p, m in seen.items()]
-    half = plan({s: c // 2 for s, c in counts.items() if c > 1}, capacity, singly)
-    odd = plan({s: 1 for s, c in counts.items() if c % 2}, capacity, singly)
-    return [(2 * m, p) for m, p in half] + odd
+def plan(counts: dict[int, int], capacity: int = CAPACITY, steps: int = STEPS) -> list[tuple[int, list[int]]]:
+    """(multiplicity, lengths) patterns that place every item of the table of lengths.
+
+    Items are taken by falling length, as ``sum_of_squares`` would take them. Where all
+    open sequences can take fewer items of a length than there are, each takes what it
+    can, whatever the order, and the rest fills new sequences: that is done at once.
+    Otherwise items are placed one by one, or ``1 / steps`` of their length's count at a
+    time where that is more, each step where the squared counts become smallest.
+    """
+    total = np.zeros(capacity + 1, dtype=np.int64)
+    open_: list[list[list]] = [[] for _ in range(capacity + 1)]  # per gap, [pattern, multiplicity], last in first out
+
+    def put(gap: int, pattern: tuple, n: int) -> None:
+        total[gap] += n
+        if open_[gap] and open_[gap][-1][0] == pattern:
+            open_[gap][-1][1] += n
+        else:
+            open_[gap].append([pattern, n])
+
+    def move(gap: int, n: int, items: tuple) -> None:
+        total[gap] -= n
+        while n:
+            pattern, held = open_[gap][-1]
+            took = min(n, held)
+            if took == held:
+                open_[gap].pop()
+            else:
+                open_[gap][-1][1] -= took
+            put(gap - sum(items), pattern + items, took)
+            n -= took
+
+    for s in sorted(counts, reverse=True):
+        left, step = counts[s], -(-counts[s] // steps)
+        gaps = np.arange(s, capacity)
+        while left:
+            room = int((gaps // s * total[s:capacity]).sum())
+            if room <= left:
+                for gap in (np.flatnonzero(total[s:capacity]) + s).tolist():
+                    move(gap, int(total[gap]), (s,) * (gap // s))
+                whole, rest = divmod(left - room, capacity // s)
+                if whole:
+                    put(capacity - s * (capacity // s), (s,) * (capacity // s), whole)
+                if rest:
+                    put(capacity - s * rest, (s,) * rest, 1)
+                break
+            held = total[s:capacity]
+            at_once = np.minimum(held, min(step, left))
+            change = 2 * (total[: capacity - s] - held) + 2 * at_once
+            change[0] = at_once[0] - 2 * held[0]
+            change[held == 0] = np.iinfo(np.int64).max
+            best = int(change.argmin())
+            n = int(at_once[best])
+            move(best + s, n, (s,))
+            left -= n
+    seen: dict[tuple, int] = {}
+    for pattern, n in (x for gap in open_ for x in gap):
+        seen[pattern] = seen.get(pattern, 0) + n
+    return [(n, list(pattern)) for pattern, n in seen.items()]
 
 
 def places(patterns: list[tuple[int, list[int]]]) -> dict[int, np.ndarray]:
@@ -166,8 +211,9 @@ def places(patterns: list[tuple[int, list[int]]]) -> dict[int, np.ndarray]:
 def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END_ID, added_ids: bool = True) -> DataFrame:
     """Every piece of every document with its sequence and its offset there.
 
-    Null and empty texts are their end id alone; repeated rows are packed each by
-    itself; an empty table packs nothing; other columns are ignored. Pieces are kept in
+    Null and empty texts are their end id alone; very long ones are cut into pieces of
+    ``capacity``; pieces of one length are placed in the order of (doc_id, piece) within
+    a numbering cell; repeated rows are packed each by itself; an empty table packs nothing; other columns are ignored. Pieces are kept in
     the shared folder, so texts are tokenised once; what the driver gathers is the
     table of lengths, at most ``capacity`` rows, and what is sent to the tasks is the
     plan, whose size does not depend on the number of documents.
@@ -188,5 +234,5 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END
                 offset[mine] = rows[at, 2]
             yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["piece"], batch["start"], pa.array(lengths.astype(np.int64)), batch["ids_crc32"], pa.array(sequence), pa.array(offset)], names=["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"])
 
-    ranked = numbered(pieces, ["length"], ["doc_id", "copy", "piece"], "number", "copy", SALTS)
+    ranked = numbered(pieces, ["length"], ["doc_id", "copy", "piece"], "number", "copy", 64 + sum(counts.values()) // NUMBERED)
     return ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "number").mapInArrow(assign, "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
