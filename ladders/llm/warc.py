@@ -30,6 +30,8 @@ from .common import durable, require, shared_folder
 #: Payloads below this many bytes are always written in full.
 REVISIT_BYTES = 1000
 ARCHIVE_BYTES, GAP_BYTES, READ_BYTES = 256 << 20, 64 << 10, 16 << 20
+#: Bytes of archives that a reading task gets.
+TASK_BYTES = 64 << 20
 _SPACE = uuid.UUID("9b0e7f34-2c1d-5e6a-8f00-000000000000").int >> 64 << 64
 _NAMELESS = uuid.UUID("9b0e7f34-2c1d-5e6b-8f00-000000000000").int
 INDEX = "archive string, offset long, length long, page_id long, url string, digest string, record_type string"
@@ -105,7 +107,8 @@ def write_archives(pages: DataFrame, folder: str | None = None, archive_bytes: i
 
     Of equal payloads of ``revisit_bytes`` and more, the greatest page_id is the response
     and the others revisit it. A null html is an empty payload, a null url leaves its
-    header out, a null page_id is written in full, repeated rows get a record each, and an
+    header out, a null page_id is written in full, a payload of any length is one record,
+    repeated rows get a record each and are responses alike if theirs is the greatest page_id, and an
     empty table gives an empty index; other columns are ignored. Pages move once, to find their response; a
     payload that very many pages share is spread by the engine's skew handling, and its
     greatest page_id is pre-aggregated before the shuffle.
@@ -178,7 +181,9 @@ def read_records(index: DataFrame, with_payload: bool = False, gap: int = GAP_BY
     """The records of the given index rows, read by coalesced byte ranges.
 
     Index rows are dealt by archive and stretch of it, so one large archive is read by
-    many tasks; a row given twice is read once and returned twice.
+    many tasks; their number follows the bytes to read, not those of the index, and is
+    at least the cluster's parallelism. A row given twice is read once and returned
+    twice; a record of any length is one read.
     """
     require(index, "archive", "offset", "length")
     schema = RECORDS + (", payload binary" if with_payload else "")
@@ -202,7 +207,9 @@ def read_records(index: DataFrame, with_payload: bool = False, gap: int = GAP_BY
                         yield batch_of([parse_record(raw[o - start : o - start + n]) for o, n in inside])
 
     stretch = F.floor(F.col("offset") / F.lit(most))
-    dealt = index.select("archive", "offset", "length").repartition("archive", stretch).sortWithinPartitions("archive", "offset")
+    total = index.agg(F.sum("length")).first()[0] or 0
+    tasks = max(index.sparkSession.sparkContext.defaultParallelism, -(-total // TASK_BYTES))
+    dealt = index.select("archive", "offset", "length").repartition(tasks, "archive", stretch).sortWithinPartitions("archive", "offset")
     return dealt.mapInArrow(read, schema)
 
 
