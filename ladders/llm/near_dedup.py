@@ -22,13 +22,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, require
+from .common import durable, require, unused
 from .components import components
 
 #: 28 bands of 5: a link at exactly 0.8 shares none with probability 1.4e-5.
 PERMUTATIONS, ROWS = 70, 5
-#: Stragglers that are compared with a bucket mate at once.
-BLOCK = 1024
+#: Stragglers that are compared with a bucket mate at once, and their shingles in all.
+BLOCK, BLOCK_SHINGLES = 1024, 1 << 20
 #: Pieces into which the members that face one leader are cut.
 SALTS = 32
 
@@ -159,12 +159,22 @@ def _confirm(pairs: DataFrame, texts: DataFrame, width: int, percent: int) -> Da
     return stream.select("leader", "member", "text").mapInArrow(run, "a long, b long")
 
 
-def _confirm_rest(buckets: DataFrame, labels: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame | None:
+def _salted(rows: DataFrame) -> DataFrame:
+    """Rows of a hot key in SALTS cells."""
+    return rows.withColumn("cell", F.pmod(F.xxhash64(F.lit(3), "rep"), F.lit(SALTS)).cast("int"))
+
+
+def _each_salt(rows: DataFrame) -> DataFrame:
+    """A row per cell: what the cells of a key are joined with."""
+    return rows.withColumn("cell", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+
+
+def _confirm_rest(buckets: DataFrame, labels: DataFrame, texts: DataFrame, sizes: DataFrame, width: int, percent: int) -> DataFrame | None:
     """Links among the bucket mates that the leaders left in different components.
 
     In such a bucket every open pair has a straggler, a member outside the component
-    that most members are in. Stragglers are gathered into blocks of about BLOCK, by the
-    largest bucket they straggle in. A bucket mate is sent once to each block it shares a
+    that most members are in. Stragglers are gathered into blocks of about BLOCK, or of
+    about BLOCK_SHINGLES shingles if these are fewer, by the largest bucket they straggle in. A bucket mate is sent once to each block it shares a
     bucket with, and counted there against the shingles of the whole block at once, so
     pairs are never rows. Blocks with many mates are split and their stragglers copied.
     """
@@ -175,14 +185,14 @@ def _confirm_rest(buckets: DataFrame, labels: DataFrame, texts: DataFrame, width
     if not live.limit(1).count():
         return None
     homes = live.where("component <> main").groupBy("rep").agg(F.max(F.struct("n", "bucket")).alias("home"))
-    crowd = homes.groupBy("home.bucket").agg(F.count(F.lit(1)).alias("crowd"))
-    homes = homes.select("rep", F.col("home.bucket").alias("bucket")).join(crowd, "bucket")
-    part = F.pmod(F.xxhash64("rep"), F.ceil(F.col("crowd") / F.lit(BLOCK)).cast("long"))
-    homes = durable(homes.select("rep", F.xxhash64("bucket", part).alias("block")))
+    homes = homes.select("rep", F.col("home.bucket").alias("bucket")).join(sizes, "rep")
+    crowd = homes.groupBy("bucket").agg(F.greatest(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK)), F.ceil(F.sum("n_shingles") / F.lit(BLOCK_SHINGLES))).cast("long").alias("parts"))
+    homes = _salted(homes).join(_each_salt(crowd), ["bucket", "cell"])
+    homes = durable(homes.select("rep", F.xxhash64("bucket", F.pmod(F.xxhash64("rep"), F.col("parts"))).alias("block")))
     where = live.where("component <> main").join(homes, "rep").select("bucket", "block").distinct()
-    mates = durable(live.select("bucket", "rep").join(where, "bucket").select("block", "rep").distinct())
+    mates = durable(_salted(live.select("bucket", "rep")).join(_each_salt(where), ["bucket", "cell"]).select("block", "rep").distinct())
     loads = mates.groupBy("block").agg(F.ceil(F.count(F.lit(1)) / F.lit(4 * BLOCK)).cast("int").alias("salts"))
-    members = mates.join(loads, "block").select("block", F.pmod(F.xxhash64(F.lit(2), "rep"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), "rep")
+    members = _salted(mates).join(_each_salt(loads), ["block", "cell"]).select("block", F.pmod(F.xxhash64(F.lit(2), "rep"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), "rep")
     heads = homes.join(loads, "block").select("block", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("role"), "rep")
     stream = members.unionByName(heads).join(texts, "rep").repartition("block", "salt").sortWithinPartitions("block", "salt", "role")
 
@@ -240,14 +250,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, permutat
     component_id is the smallest doc_id reachable over links, kept marks that document.
     Null, empty and wordless texts have no shingles and no links; repeated rows get the
     same answer each, and rows that share a doc_id share its component; a row without one
-    takes the component of an equal document, or stays by itself; an empty table
-    gives an empty result; other columns are ignored.
+    takes the component of an equal document, or stays by itself; very long texts are
+    read whole; an empty table gives an empty result; other columns are ignored.
     """
     require(docs, "doc_id", "text")
     maker = MinMaxHash(permutations, rows)
     rows_ = durable(_classes(docs, width, maker))
     shingled = rows_.where("n_shingles > 0 and doc_id is not null")
-    reps = shingled.groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("last"), F.min("bands").alias("bands"))
+    reps = shingled.groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"), F.min("n_shingles").alias("n_shingles"), F.min("bands").alias("bands"))
     reps = durable(reps)
 
     # members of a row's bucket: band keys of all representatives, kept where shared
@@ -270,7 +280,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, permutat
     pairs = durable(buckets.join(leaders, "bucket").where("rep <> leader").select("leader", F.col("rep").alias("member")).distinct())
     links = durable(twins.where("a <> b").unionByName(_confirm(pairs, texts, width, percent)))
     labels = components(links)
-    rest = _confirm_rest(buckets, labels, texts, width, percent)
+    rest = _confirm_rest(buckets, labels, texts, reps.select("rep", "n_shingles"), width, percent)
     if rest is not None and rest.limit(1).count():
         labels = components(links.unionByName(rest))
 
@@ -281,5 +291,6 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, permutat
 
 def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:
     """``docs`` without the documents whose component has a smaller doc_id."""
-    gone = near_duplicates(docs, **options).where("not kept").select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone.distinct(), F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")
+    (name,) = unused(docs, "gone")
+    gone = near_duplicates(docs, **options).where("not kept").select(F.col("doc_id").alias(name))
+    return docs.join(gone.distinct(), F.col("doc_id").cast("long") == F.col(name), "left_anti")
