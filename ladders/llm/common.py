@@ -15,7 +15,8 @@ WORD_GAP = "[\\x20\\x09-\\x0D]+"
 def shared_folder(spark: SparkSession) -> str:
     """The folder all executors share: the cluster's ``spark.checkpoint.dir``.
 
-    Only where the cluster names none (tests on one machine) a local one is made.
+    Where none is named, a folder of this machine serves a local master; a cluster is
+    refused, since its executors would not find what others wrote.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     context = spark.sparkContext
@@ -24,6 +25,8 @@ def shared_folder(spark: SparkSession) -> str:
             context.setCheckpointDir(named)
         return named
     if context.getCheckpointDir() is None:
+        if not context.master.startswith("local"):
+            raise RuntimeError("name a folder that all executors share in spark.checkpoint.dir")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="shared-"))
     return context.getCheckpointDir()
 

@@ -26,6 +26,8 @@ from .common import require
 SAMPLE_ROWS, WORDS, GRAMS, LONGEST = 1000, 20_000, 20_000, 5
 #: Rows of unseen words a worker remembers; it starts afresh beyond that.
 REMEMBERED = 300_000
+#: Words beyond these make a text's score no surer.
+MOST_WORDS = 40
 _EDGES = ".,;:!?()[]{}\"'`|*#$%&<>-_/\\=+~^@"
 
 
@@ -102,7 +104,7 @@ class Scorer(dict):
         weight = float(times[rows != self.weightless].sum())
         if not weight:
             return "und", 0.0
-        mean = times @ self.rows[rows] / weight * min(weight, 40)
+        mean = times @ self.rows[rows] / weight * min(weight, MOST_WORDS)
         chances = np.exp(mean - mean.max())
         best = int(chances.argmax())
         return self.model.languages[best], float(chances[best] / chances.sum())
@@ -168,8 +170,14 @@ def fit(docs: DataFrame, sample_rows: int = SAMPLE_ROWS, words: int = WORDS, gra
 def predict(docs: DataFrame, model: Model) -> DataFrame:
     """(doc_id, held_out, lang_pred, score) per row, from the text alone.
 
+    The score is the language's share of the exponentials of the mean word scores, which
+    are scaled by the number of words up to MOST_WORDS, so that long texts do not all
+    score 1. An n-gram's log frequency counts by its share of LONGEST, so that the n-grams
+    that words back off to weigh less the shorter they are.
+
     Null, empty and letterless texts are 'und' with score 0; ties go to the first
-    language by name; repeated rows give repeated results; other columns are ignored.
+    language by name; very long texts are read whole; repeated rows give repeated results;
+    an empty table gives none; other columns are ignored.
     """
     require(docs, "doc_id", "text")
     sent = docs.sparkSession.sparkContext.broadcast(model)

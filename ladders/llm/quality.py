@@ -103,8 +103,9 @@ def quality(docs: DataFrame, bands: Bands = Bands()) -> DataFrame:
 
     base_failed: fewer than 50 words, or more than half of the words in repeated windows
     of three. kept: not base_failed and inside the bands. A null text counts as empty
-    and fails; repeated rows get equal verdicts; an empty table gives none; other columns
-    are ignored. Each row is judged where it is read: no shuffle.
+    and fails; a very long one is read whole; the bands hold their limits themselves, so a
+    ratio that meets one passes; repeated rows get equal verdicts; an empty table gives none;
+    other columns are ignored. Each row is judged where it is read: no shuffle.
     """
     require(docs, "doc_id", "text")
 
