@@ -32,14 +32,23 @@ def user_series(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def cumulative_series(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Running total of the events; block sums first, so no global window over rows."""
+    """Running total of the events; block sums first, so no global window over rows.
+
+    Block sums are summed in turn by stretches of 4096 blocks, so the one ordered task
+    sees a sixteen-millionth of the rows; both joins shuffle unless the engine finds a
+    side small.
+    """
     from pyspark.sql.window import Window
 
     rows = events_series(spark, sf_dir).withColumn("block", F.floor(F.col("pos") / 4096))
     starts = rows.groupBy("block").agg(F.sum("x").alias("s"))
-    starts = starts.select("block", (F.sum("s").over(Window.orderBy("block")) - F.col("s")).alias("before"))
+    starts = starts.withColumn("stretch", F.floor(F.col("block") / 4096))
+    far = starts.groupBy("stretch").agg(F.sum("s").alias("t"))
+    far = far.select("stretch", (F.sum("t").over(Window.orderBy("stretch")) - F.col("t")).alias("far"))
+    near = F.sum("s").over(Window.partitionBy("stretch").orderBy("block")) - F.col("s")
+    starts = starts.withColumn("near", near).join(far, "stretch").select("block", (F.col("near") + F.col("far")).alias("before"))
     inside = F.sum("x").over(Window.partitionBy("block").orderBy("pos"))
-    return rows.withColumn("part", inside).join(F.broadcast(starts), "block").select(F.lit("cumulative").alias("series"), "pos", (F.col("part") + F.col("before")).alias("x"))
+    return rows.withColumn("part", inside).join(starts, "block").select(F.lit("cumulative").alias("series"), "pos", (F.col("part") + F.col("before")).alias("x"))
 
 
 def orders_daily(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -57,6 +66,12 @@ def quantity_frequencies(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "lineitem", ["l_quantity"]).groupBy(F.col("l_quantity").cast("long").alias("pos")).agg(F.count(F.lit(1)).alias("x")).select(F.lit("l_quantity").alias("series"), "pos", "x")
 
 
+def price_frequencies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many lines fall into each step of a thousand units of price."""
+    step = F.floor(cents("l_extendedprice") / 100_000).cast("long")
+    return load(spark, sf_dir, "lineitem", ["l_extendedprice"]).groupBy(step.alias("pos")).agg(F.count(F.lit(1)).alias("x")).select(F.lit("l_extendedprice").alias("series"), "pos", "x")
+
+
 def size_frequencies(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "part", ["p_size"]).groupBy(F.col("p_size").cast("long").alias("pos")).agg(F.count(F.lit(1)).alias("x")).select(F.lit("p_size").alias("series"), "pos", "x")
 

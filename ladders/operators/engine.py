@@ -3,8 +3,8 @@
 ``per_series`` is the paper's setting: every series is one ordered stream, read by one
 task batch by batch and never held. Millions of series run side by side. For one giant
 series ``tree`` summarises ranges of it in parallel and merges the summaries, and
-``blocked`` keeps the exact greedy answer by walking over block minima and maxima and
-reading only the blocks in which some guess ends a bucket.
+``greedy_blocked`` keeps the exact greedy answer by walking over block minima and maxima
+and reading only the blocks in which some guess ends a bucket.
 """
 
 from __future__ import annotations
@@ -93,7 +93,68 @@ def maxerr_hist(df: DataFrame, pos: str, x: str, buckets: int, eps: float, key:
             yield table_of(_hist_rows(series, run.pieces()), HIST_SCHEMA)
 
     rows = clean_series(df, key, pos, x)
-    return per_series(rows, "series", ["pos"], lambda: MaxErrorRun(buckets, eps, policy, engine == "batched", grid), feed, finish, RUN_SCHEMA if report else HIST_SCHEMA)
+    found = per_series(rows, "series", ["pos"], lambda: MaxErrorRun(buckets, eps, policy, engine == "batched", grid), feed, finish, RUN_SCHEMA if report else HIST_SCHEMA)
+    if not report:
+        return found
+    bad = F.count_if(F.col(x).isNull() | F.isnan(F.col(x).cast("double"))).alias("n_skipped")
+    skipped = df.groupBy((F.col(key).cast("string") if key else F.lit("all")).alias("series")).agg(bad)
+    return found.drop("n_skipped").join(skipped, "series").select(*names_of(RUN_SCHEMA))
+
+
+CASE_SCHEMA = HIST_SCHEMA + ", case int, lower_bound double, n_live int, peak_items long, passes int"
+
+
+def maxerr_cases(df: DataFrame, pos: str, x: str, cases: tuple[int, ...], eps: float, key: str | None = None) -> DataFrame:
+    """Ladder histograms for several numbers of buckets, side by side in one pass per series."""
+
+    def feed(runs: dict[int, MaxErrorRun], batch: pa.RecordBatch) -> None:
+        values, places = batch["x"].to_numpy(zero_copy_only=False), batch["pos"].to_numpy(zero_copy_only=False)
+        for run in runs.values():
+            run.feed(values, places)
+
+    def finish(series: str, runs: dict[int, MaxErrorRun]) -> Iterator[pa.RecordBatch]:
+        rows = []
+        for b, run in runs.items():
+            stats = run.ladder.stats
+            told = {"case": b, "lower_bound": run.ladder.answer()["lower_bound"], "n_live": stats.n_live, "peak_items": stats.peak_items, "passes": stats.passes}
+            rows += [r | told for r in _hist_rows(series, run.pieces())]
+        yield table_of(rows, CASE_SCHEMA)
+
+    return per_series(clean_series(df, key, pos, x), "series", ["pos"], lambda: {b: MaxErrorRun(b, eps) for b in cases}, feed, finish, CASE_SCHEMA)
+
+
+def exact_ranges(df: DataFrame, pos: str, x: str, bounds: dict[int, tuple[int, int]], rooms: int = 32) -> dict[int, int]:
+    """The least integer range for each number of buckets, of one series of integers.
+
+    ``bounds`` are ranges between which the optimum lies, as a ladder's lower bound and
+    error give them. Each pass runs the greedy rule for ``rooms`` ranges per case, reading
+    the series as a stream, and narrows the bounds by that factor; nothing is held.
+    """
+    from .ladder import RunStats
+    from .maxerr import GreedyRung
+
+    rows, open_ = clean_series(df, None, pos, x), dict(bounds)
+    while any(lo < hi for lo, hi in open_.values()):
+        asked = {(b, lo + (hi - lo) * i // (rooms + 1)) for b, (lo, hi) in open_.items() if lo < hi for i in range(rooms + 1)}
+
+        def start():
+            return {(b, room): GreedyRung(room / 2, b, RunStats()) for b, room in asked}
+
+        def feed(rungs: dict, batch: pa.RecordBatch) -> None:
+            values = Batch(batch["x"].to_numpy(zero_copy_only=False), batch["pos"].to_numpy(zero_copy_only=False))
+            for at in [a for a, rung in rungs.items() if rung.absorb(values, 0, len(values.x)) < len(values.x)]:
+                del rungs[at]
+
+        def finish(series: str, rungs: dict) -> Iterator[pa.RecordBatch]:
+            yield table_of([{"case": b, "room": room} for b, room in rungs], "case int, room long")
+
+        fits = {(r["case"], r["room"]) for r in per_series(rows, "series", ["pos"], start, feed, finish, "case int, room long").collect()}
+        for b, (lo, hi) in open_.items():
+            if lo < hi:
+                mine = sorted(room for c, room in asked if c == b)
+                good = [room for room in mine if (b, room) in fits]
+                open_[b] = (max((room + 1 for room in mine if (b, room) not in fits), default=lo), min(good, default=hi))
+    return {b: lo for b, (lo, _) in open_.items()}
 
 
 def whole_series(df: DataFrame, pos: str, x: str, key: str | None, of: Callable[[np.ndarray], list[dict]], schema: str) -> DataFrame:
@@ -124,6 +185,24 @@ def greedy_hist(df: DataFrame, pos: str, x: str, room: float, key: str | None =
     return per_series(rows, "series", ["pos"], lambda: GreedyRung(room / 2, None, RunStats()), feed, finish, HIST_SCHEMA)
 
 
+def greedy_sizes(df: DataFrame, pos: str, x: str, rooms: tuple[int, ...], key: str | None = None) -> DataFrame:
+    """(series, room, buckets): fewest pieces for several ranges, in one streaming pass."""
+    from .ladder import RunStats
+    from .maxerr import GreedyRung
+
+    schema = "series string, room long, buckets long"
+
+    def feed(rungs: dict, batch: pa.RecordBatch) -> None:
+        values = Batch(batch["x"].to_numpy(zero_copy_only=False), batch["pos"].to_numpy(zero_copy_only=False))
+        for rung in rungs.values():
+            rung.absorb(values, 0, len(values.x))
+
+    def finish(series: str, rungs: dict) -> Iterator[pa.RecordBatch]:
+        yield table_of([{"series": series, "room": room, "buckets": rung.size()} for room, rung in rungs.items()], schema)
+
+    return per_series(clean_series(df, key, pos, x), "series", ["pos"], lambda: {r: GreedyRung(r / 2, None, RunStats()) for r in rooms}, feed, finish, schema)
+
+
 def exact_maxerr(df: DataFrame, pos: str, x: str, buckets: int, key: str | None = None) -> DataFrame:
     """(series, e_star): the optimal integer range, by bisection of greedy tests."""
     return whole_series(df, pos, x, key, lambda v, _: [{"e_star": exact_range(v, buckets)}], "series string, e_star long")
@@ -153,6 +232,10 @@ def maxerr_tree(df: DataFrame, pos: str, x: str, buckets: int, eps: float, parts
     return ranged.mapInArrow(local, HIST_SCHEMA).groupBy("series").applyInArrow(merge, HIST_SCHEMA)
 
 
+#: Rows of a zone map, which the driver holds.
+ZONES = 1 << 16
+
+
 def zone_map(df: DataFrame, pos: str, x: str, block: int) -> DataFrame:
     """(block, first, last, n, low, high) of every ``block`` consecutive positions; map-side combined."""
     return df.groupBy(F.floor(F.col(pos) / block).cast("long").alias("block")).agg(
@@ -160,26 +243,37 @@ def zone_map(df: DataFrame, pos: str, x: str, block: int) -> DataFrame:
     )
 
 
-def greedy_blocked(df: DataFrame, pos: str, x: str, rooms: list[float], buckets: int, block: int) -> dict[float, list[tuple[int, int]] | None]:
+def block_size(df: DataFrame, pos: str, zones: int = ZONES) -> int:
+    """Positions per block, so that a zone map has at most ``zones`` rows."""
+    first, last = df.agg(F.min(pos), F.max(pos)).first()
+    return 1 if first is None else max(1, -(-(last + 1 - first) // (zones - 1)))
+
+
+_WALK = "room double, start long, stop long, low double, high double, closed boolean"
+
+
+def greedy_blocked(df: DataFrame, pos: str, x: str, rooms: list[float], buckets: int, block: int | None = None) -> tuple[dict[float, list[tuple[int, int]] | None], int]:
     """The greedy rule for several errors at once over one giant series, exactly.
 
-    One scan makes the zone map. All errors then walk over it in lockstep; only the
-    blocks in which one of them ends a bucket are read, by a filter on the block, so
-    each round reads at most ``len(rooms)`` blocks and there are at most ``buckets``.
-    The driver holds the zone map: size it by ``block``.
+    One scan makes the zone map (at most ZONES rows where ``block`` is not given). All
+    errors then walk over it in lockstep; only the blocks in which one of them ends a
+    bucket are read: their first and last positions are pushed to the scan, each is walked
+    in a task of its own, and only the buckets closed in it come back. Returns the pieces
+    of each error (None beyond ``buckets``) and how many scans it took.
     """
     rows = clean_series(df, None, pos, x)
-    zones = sorted((r["block"], r["low"], r["high"], r["last"]) for r in zone_map(rows, "pos", "x", block).collect())
+    zones = sorted((r["first"], r["low"], r["high"], r["last"]) for r in zone_map(rows, "pos", "x", block or block_size(rows, "pos")).collect())
     open_: dict[float, dict] = {r: {"zone": 0, "low": np.inf, "high": -np.inf, "start": None, "prev": None, "done": []} for r in rooms}
     out: dict[float, list | None] = {}
+    scans = 1
     while open_:
-        wanted: dict[int, list[float]] = {}
+        wanted: dict[int, dict[float, tuple]] = {}
         for room, s in list(open_.items()):
             while s["zone"] < len(zones):
-                b, low, high, end = zones[s["zone"]]
+                _, low, high, end = zones[s["zone"]]
                 a, c = min(s["low"], low), max(s["high"], high)
                 if c - a > room or s["start"] is None:
-                    wanted.setdefault(b, []).append(room)
+                    wanted.setdefault(s["zone"], {})[room] = (s["start"], s["prev"], s["low"], s["high"])
                     break
                 s["low"], s["high"], s["zone"], s["prev"] = a, c, s["zone"] + 1, end
             else:
@@ -187,22 +281,49 @@ def greedy_blocked(df: DataFrame, pos: str, x: str, rooms: list[float], buckets:
                 del open_[room]
         if not wanted:
             break
-        read: dict[int, list] = {}
-        for r in rows.withColumn("block", F.floor(F.col("pos") / block)).where(F.col("block").isin(list(wanted))).select("block", "pos", "x").collect():
-            read.setdefault(r["block"], []).append((r["pos"], r["x"]))
-        for b, rooms_ in wanted.items():
-            values = sorted(read[b])
-            for room in rooms_:
-                s = open_[room]
-                for p, v in values:
-                    a, c = min(s["low"], v), max(s["high"], v)
-                    if s["start"] is None or c - a > room:
-                        if s["start"] is not None:
-                            s["done"].append((s["start"], s["prev"]))
-                        s["start"], a, c = p, v, v
-                    s["low"], s["high"], s["prev"] = a, c, p
-                s["zone"] += 1
-                if len(s["done"]) >= buckets:
-                    out[room] = None
-                    del open_[room]
-    return out
+        scans += 1
+        for zone, room, found in _walk_blocks(rows, {(zones[z][0], zones[z][3]): (z, states) for z, states in wanted.items()}):
+            s = open_[room]
+            s["done"] += [(r["start"], r["stop"]) for r in found if r["closed"]]
+            s["start"], s["prev"], s["low"], s["high"] = next((r["start"], r["stop"], r["low"], r["high"]) for r in found if not r["closed"])
+            s["zone"] += 1
+            if len(s["done"]) >= buckets:
+                out[room] = None
+                del open_[room]
+    return out, scans
+
+
+def _walk_blocks(rows: DataFrame, wanted: dict[tuple[int, int], tuple[int, dict[float, tuple]]]) -> list[tuple[int, float, list]]:
+    """Walks each wanted block, given as its first and last position, for its errors: (zone, room, buckets)."""
+    inside, zone = F.lit(False), F.lit(None).cast("int")
+    for (first, last), (z, _) in wanted.items():
+        inside, zone = inside | F.col("pos").between(first, last), F.when(F.col("pos").between(first, last), z).otherwise(zone)
+    states = {z: of for z, of in wanted.values()}
+    schema = f"zone int, {_WALK}"
+
+    def walk(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        z, found = key[0].as_py(), []
+        state = dict(states[z])
+        for b in batches:
+            values, places = b["x"].to_numpy(zero_copy_only=False), b["pos"].to_numpy(zero_copy_only=False)
+            pyramid = Batch(values, places).pyramid
+            for room, (start, prev, low, high) in state.items():
+                at = 0
+                while at < len(values):
+                    if start is None:
+                        start, low, high = int(places[at]), values[at], values[at]
+                    end, low, high = pyramid.extend(at, len(values), low, high, room)
+                    prev = int(places[end - 1]) if end > at else prev
+                    at = end
+                    if at < len(values):
+                        found.append({"zone": z, "room": room, "start": start, "stop": prev, "closed": True})
+                        start = None
+                state[room] = (start, prev, low, high)
+        found += [{"zone": z, "room": r, "start": s, "stop": p, "low": float(a), "high": float(c), "closed": False} for r, (s, p, a, c) in state.items()]
+        yield table_of(found, schema)
+
+    got: dict[tuple, list] = {}
+    blocks = ordered(rows.where(inside).select(zone.alias("zone"), "pos", "x"), "zone", ["pos"])
+    for r in blocks.groupBy("zone").applyInArrow(walk, schema).collect():
+        got.setdefault((r["zone"], r["room"]), []).append(r)
+    return [(z, room, sorted(of, key=lambda r: (not r["closed"], r["start"]))) for (z, room), of in got.items()]

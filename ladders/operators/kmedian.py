@@ -26,32 +26,106 @@ from .ladder import Ladder, LadderSpec, Problem, RunStats
 MEDIAN_SCHEMA = "series string, center int, id string, weight double, cost_claim double, guess double, lower_bound double"
 
 
-def uniform(*key) -> float:
-    """A draw from [0, 1) that depends on the key alone, so replays agree."""
-    return xxhash.xxh64_intdigest(repr(key)) / 2**64
+class Draws:
+    """Numbers from [0, 1) that depend on id, copy and guess alone, so replays agree."""
+
+    def __init__(self, ids: list):
+        self.bases = np.array([xxhash.xxh64_intdigest(repr(i)) for i in ids], dtype=np.uint64)
+
+    def of(self, *salt) -> np.ndarray:
+        x = self.bases ^ np.uint64(xxhash.xxh64_intdigest(repr(salt)))
+        for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+            x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
+        return (x >> np.uint64(11)).astype(np.float64) / 2**53
 
 
 @dataclass
 class Online:
-    """One copy: medians [id, payload, weight], the cost so far and its caps."""
+    """One copy: medians (id, payload), their weights, the cost so far and its caps."""
 
     price: float
     most: float
     dearest: float
     copy: int
     medians: list = field(default_factory=list)
+    weights: np.ndarray = field(default_factory=lambda: np.zeros(0))
     cost: float = 0.0
     alive: bool = True
 
-    def take(self, id_, payload, weight: float, near: float, which: int, salt) -> None:
-        if near > 0 and (not self.medians or uniform(id_, self.copy, salt) < min(1.0, weight * near / self.price)):
-            self.medians.append([id_, payload, weight])
-            self.alive = len(self.medians) <= self.most
-        else:
-            if self.medians and np.isfinite(near):
-                self.medians[which][2] += weight
-            self.cost += weight * near
-            self.alive = self.cost <= self.dearest
+    def run(self, batch: MedianBatch, start: int, stop: int, salt, capped: bool = True) -> int:
+        """Takes items up to the one that would break a cap (or all); returns its place.
+
+        A whole stretch between two openings is absorbed at once: only an opening changes
+        distances, and each item's draw is known beforehand.
+        """
+        w = batch.weights[start:stop]
+        draws = batch.draws.of(self.copy, salt)[start:stop] * self.price
+        near, which = np.full(stop - start, np.inf), np.full(stop - start, -1)
+        if self.medians:
+            table = batch.table(self.medians)[:, start:stop]
+            which = table.argmin(axis=0)
+            near = table[which, np.arange(stop - start)]
+        at, end = 0, stop - start
+        while at < end:
+            opens = (near[at:] > 0) & (draws[at:] < w[at:] * near[at:])
+            first = int(opens.argmax())
+            upto = at + first if opens[first] else end
+            if upto > at:
+                spent = self.cost + np.cumsum(w[at:upto] * near[at:upto])
+                if capped and spent[-1] > self.dearest:
+                    fits = int(np.searchsorted(spent, self.dearest, side="right"))
+                    self.cost, self.alive, at = float(spent[fits - 1]) if fits else self.cost, False, at + fits
+                    break
+                self.cost = float(spent[-1])
+            at = upto
+            if at == end:
+                break
+            if capped and len(self.medians) + 1 > self.most:
+                self.alive = False
+                break
+            id_, payload = batch.ids[start + at], batch.payloads[start + at]
+            new = batch.to(id_, payload)[start + at : stop]
+            closer = new < near[at:]
+            near[at:][closer], which[at:][closer] = new[closer], len(self.medians)
+            self.medians.append((id_, payload))
+            at += 1
+        more = np.bincount(which[:at], w[:at], len(self.medians)).astype(float)
+        more[: len(self.weights)] += self.weights
+        self.weights = more
+        return start + at
+
+    def summary(self) -> list[list]:
+        return [[*m, float(w)] for m, w in zip(self.medians, self.weights)]
+
+
+class MedianBatch(PointBatch):
+    """Points with weights and draws; distances to many medians are made in one call."""
+
+    def __init__(self, ids: list, payloads: np.ndarray, of: Metric, stats: RunStats, weights: np.ndarray | None = None):
+        super().__init__(ids, payloads, of, stats)
+        self.weights, self.draws = np.ones(len(ids)) if weights is None else weights, Draws(ids)
+
+    def table(self, medians: list) -> np.ndarray:
+        """Distances, one row per median."""
+        fresh = {m[0]: m[1] for m in medians if m[0] not in self.known}
+        self.stats.n_dist += len(fresh) * len(self.ids)
+        for part in itertools.batched(fresh.items(), 64):
+            block = self.of.block(self.payloads, np.concatenate([_one(p) for _, p in part]))
+            self.known.update(zip((i for i, _ in part), np.ascontiguousarray(block.T)))
+        return np.array([self.known[m[0]] for m in medians])
+
+
+def as_batch(medians: list, of: Metric, stats: RunStats) -> MedianBatch:
+    """Weighted medians read like a batch of points."""
+    payloads = np.array([m[1] for m in medians]) if of.vector else objects(medians)
+    return MedianBatch([m[0] for m in medians], payloads, of, stats, np.array([m[2] for m in medians], dtype=float))
+
+
+def objects(medians: list) -> np.ndarray:
+    out = np.empty(len(medians), dtype=object)
+    for i, m in enumerate(medians):
+        out[i] = m[1]
+    return out
 
 
 class MedianRung:
@@ -67,59 +141,26 @@ class MedianRung:
     def seed(self, summary: tuple) -> None:
         medians, cost, drift = summary
         self.drift = drift + cost
+        batch = as_batch(medians, self.of, self.stats)
         for c in self.copies:
-            for m in medians:
-                near, which = self._near(c, m[1])
-                c.take(m[0], m[1], m[2], near, which, self.guess)
+            c.run(batch, 0, len(medians), self.guess, capped=False)
+            c.alive = len(c.medians) <= c.most and c.cost <= c.dearest
         if not any(c.alive for c in self.copies):  # a seed alone never refutes: keep the cheapest
             min(self.copies, key=lambda c: c.cost).alive = True
 
-    def _near(self, c: Online, payload) -> tuple[float, int]:
-        if not c.medians:
-            return np.inf, -1
-        d = self.of.block(_one(payload), np.concatenate([_one(m[1]) for m in c.medians]))[0]
-        self.stats.n_dist += len(d)
-        at = int(d.argmin())
-        return float(d[at]), at
-
-    def absorb(self, batch: PointBatch, start: int, stop: int) -> int:
-        live = [c for c in self.copies if c.alive]
-        if not live:
-            return start
-        weights = getattr(batch, "weights", None)
-        nearest = {}
-        for c in live:
-            table = np.array([batch.to(m[0], m[1])[start:stop] for m in c.medians]) if c.medians else np.full((1, stop - start), np.inf)
-            nearest[c.copy] = (table.min(axis=0), table.argmin(axis=0))
-        for at in range(start, stop):
-            w = 1.0 if weights is None else weights[at]
-            before = None
-            for c in live:
-                if not c.alive:
-                    continue
-                near, which = nearest[c.copy]
-                n_medians = len(c.medians)
-                if sum(x.alive for x in live) == 1:
-                    before = (c, n_medians, c.cost, [m[2] for m in c.medians])
-                c.take(batch.ids[at], batch.payloads[at], w, float(near[at - start]), int(which[at - start]), self.guess)
-                if len(c.medians) > n_medians:
-                    new = batch.to(batch.ids[at], batch.payloads[at])[start:stop]
-                    closer = new < near
-                    near[closer], which[closer] = new[closer], n_medians
-            if not any(c.alive for c in live):
-                if before is not None:  # the last copy as it stood before this item
-                    c, n_medians, cost, kept = before
-                    c.medians, c.cost = c.medians[:n_medians], cost
-                    for m, old in zip(c.medians, kept):
-                        m[2] = old
-                self.last = before[0] if before is not None else min(live, key=lambda c: c.cost)
-                return at
-        return stop
+    def absorb(self, batch: MedianBatch, start: int, stop: int) -> int:
+        furthest = start
+        for c in self.copies:
+            if c.alive:
+                at = c.run(batch, start, stop, self.guess)
+                if not c.alive and at >= furthest:  # it stands as before the item that kills it
+                    furthest, self.last = at, c
+        return stop if any(c.alive for c in self.copies) else furthest
 
     def export(self) -> tuple:
         live = [c for c in self.copies if c.alive]
         best = min(live, key=lambda c: c.cost) if live else getattr(self, "last", self.copies[0])
-        return [list(m) for m in best.medians], best.cost, self.drift
+        return best.summary(), best.cost, self.drift
 
     def size(self) -> int:
         return sum(len(c.medians) for c in self.copies if c.alive)
@@ -153,12 +194,7 @@ class KMedian(Problem):
 
     def stored(self):
         points, self.first = self.first, []
-        payloads = np.empty(len(points), dtype=object)
-        for i, m in enumerate(points):
-            payloads[i] = m[1]
-        batch = PointBatch([m[0] for m in points], np.array([m[1] for m in points]) if self.of.vector else payloads, self.of, RunStats())
-        batch.weights = [m[2] for m in points]
-        return batch, len(points)
+        return as_batch(points, self.of, RunStats()), len(points)
 
     def exact(self) -> tuple:
         return [list(m) for m in self.first], 0.0, 0.0
@@ -180,7 +216,7 @@ class KMedianRun:
     def feed(self, ids: list, payloads: list) -> None:
         for lo in range(0, len(ids), 512):
             part = slice(lo, lo + 512)
-            self.ladder.absorb(PointBatch(ids[part], self.of.points(payloads[part]), self.of, self.ladder.stats), len(ids[part]))
+            self.ladder.absorb(MedianBatch(ids[part], self.of.points(payloads[part]), self.of, self.ladder.stats), len(ids[part]))
 
     def weighted(self) -> list[list]:
         """The r weighted medians of the lowest living guess."""
@@ -191,17 +227,10 @@ class KMedianRun:
         found = self.weighted()
         if len(found) <= self.k:
             return found
-        points = np.array([m[1] for m in found]) if self.of.vector else self._objects(found)
+        points = np.array([m[1] for m in found]) if self.of.vector else objects(found)
         chosen = local_search(points, np.array([m[2] for m in found]), self.k, self.of)
         return [found[i] for i in chosen]
 
-    @staticmethod
-    def _objects(found: list) -> np.ndarray:
-        out = np.empty(len(found), dtype=object)
-        for i, m in enumerate(found):
-            out[i] = m[1]
-        return out
-
 
 def local_search(points: np.ndarray, weights: np.ndarray, k: int, of: Metric, gain: float = 1e-4) -> list[int]:
     """k indices no single swap of which lowers the weighted cost by a share of ``gain``."""
@@ -269,7 +298,7 @@ class Chunked:
                 self._reduce()
 
     def _reduce(self) -> None:
-        points = np.array([m[1] for m in self.held]) if self.of.vector else KMedianRun._objects(self.held)
+        points = np.array([m[1] for m in self.held]) if self.of.vector else objects(self.held)
         weights = np.array([m[2] for m in self.held])
         chosen = local_search(points, weights, self.k, self.of)
         which = self.of.block(points, points[chosen]).argmin(axis=1)
@@ -287,41 +316,39 @@ class DoublingMedian:
 
     def __init__(self, k: int, of: Metric, n_hint: float = 2**40, beta: float = 134.45, gamma: float = 18.35, seed: int = 0):
         self.k, self.of, self.logn, self.beta, self.gamma, self.seed = k, of, math.log2(n_hint), beta, gamma, seed
-        self.low, self.copy, self.phases, self.pending = None, None, 0, []
+        self.low, self.copy, self.phases, self.pending, self.stats = None, None, 0, [], RunStats()
 
     def _start(self, seeds: list) -> None:
         self.copy = Online(self.low / (self.k * (1 + self.logn)), 4 * self.k * (1 + self.logn) * (1 + 4 * (1 + self.beta)), self.gamma * self.low * self.beta, self.seed + self.phases)
-        for m in seeds:
-            self._take(m[0], m[1], m[2])
+        self._take(as_batch(seeds, self.of, self.stats))
 
-    def _take(self, id_, payload, weight: float) -> None:
-        near, which = MedianRung._near(self, self.copy, payload)
-        self.copy.take(id_, payload, weight, near, which, self.phases)
-        while not self.copy.alive:
-            self.phases += 1
-            self.low *= self.beta
-            seeds = self.copy.medians
-            self._start(seeds)
-
-    stats = RunStats()
+    def _take(self, batch: MedianBatch) -> None:
+        at, n = 0, len(batch.ids)
+        while at < n:
+            at = self.copy.run(batch, at, n, self.phases)
+            if not self.copy.alive:
+                self.phases += 1
+                self.low *= self.beta
+                self._start(self.copy.summary())
 
     def feed(self, ids: list, payloads: list) -> None:
-        for i, p in zip(ids, self.of.points(payloads)):
-            if self.low is None:
-                self.pending.append([i, p, 1.0])
-                gaps = [float(self.of.block(_one(a[1]), _one(self.pending[-1][1]))[0, 0]) for a in self.pending[:-1]]
-                if len(self.pending) > self.k and any(gaps):
-                    self.low = min(g for g in gaps if g > 0) / self.beta
-                    seeds, self.pending = self.pending, []
-                    self._start(seeds)
-            else:
-                self._take(i, p, 1.0)
+        points, at = self.of.points(payloads), 0
+        while self.low is None and at < len(ids):
+            self.pending.append([ids[at], points[at], 1.0])
+            gaps = [float(self.of.block(_one(a[1]), _one(self.pending[-1][1]))[0, 0]) for a in self.pending[:-1]]
+            at += 1
+            if len(self.pending) > self.k and any(gaps):
+                self.low = min(g for g in gaps if g > 0) / self.beta
+                seeds, self.pending = self.pending, []
+                self._start(seeds)
+        for lo in range(at, len(ids), 512):
+            self._take(MedianBatch(ids[lo : lo + 512], points[lo : lo + 512], self.of, self.stats))
 
     def medians(self) -> list[list]:
-        found = self.pending if self.copy is None else self.copy.medians
+        found = self.pending if self.copy is None else self.copy.summary()
         if len(found) <= self.k:
             return found
-        points = np.array([m[1] for m in found]) if self.of.vector else KMedianRun._objects(found)
+        points = np.array([m[1] for m in found]) if self.of.vector else objects(found)
         return [found[i] for i in local_search(points, np.array([m[2] for m in found]), self.k, self.of)]
 
 

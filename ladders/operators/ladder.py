@@ -87,7 +87,7 @@ class RunStats:
     n_nonterm: int = 0
     peak_items: int = 0
     max_drift_ratio: float = 0.0
-    passes: int = 1
+    passes: int = 0
 
 
 class Problem:
@@ -108,6 +108,8 @@ class Ladder:
     spec: LadderSpec
     grid: tuple[float, int] | None = None
     """(e0, number of rungs): a fixed grid of guesses without climbing, for comparison."""
+    jump: bool = False
+    """Where an item refutes all rungs, find how often they must climb from the top one alone."""
     e0: float | None = None
     rungs: dict = field(default_factory=dict)
     stats: RunStats = field(default_factory=RunStats)
@@ -161,22 +163,39 @@ class Ladder:
             if failed is None:
                 return
             self.stats.n_fail += 1
-            self._climb(failed, limit, done)
+            self._climb(failed, limit, done, batch)
             if not self.rungs:
                 raise RuntimeError("the fixed grid ends below the error")
 
-    def _climb(self, failed: int, at: int, done: dict) -> None:
+    def _climb(self, failed: int, at: int, done: dict, batch) -> None:
         """Replaces all rungs up to ``failed`` by seeded ones above the top."""
-        self.stats.n_climb += 1
         dead = sorted(k for k in self.rungs if k <= failed)
-        for k in dead:
-            rung = self.rungs.pop(k)
-            if k == failed and (self.lost is None or k > self.lost):
-                self.lost, self.lost_drift = k, rung.drift
-            del done[k]
-            if self.grid is None:
-                self._create(k + self.spec.rungs, rung.export())
-                done[k + self.spec.rungs] = at
+        times = self._flights(failed, batch, at) if self.jump and self.grid is None and len(dead) == len(self.rungs) else 1
+        self.stats.n_climb += times
+        self.stats.n_fail += times - 1
+        for _ in range(times):
+            for k in dead:
+                rung = self.rungs.pop(k)
+                if k == dead[-1] and (self.lost is None or k > self.lost):
+                    self.lost, self.lost_drift = k, rung.drift
+                del done[k]
+                if self.grid is None:
+                    self._create(k + self.spec.rungs, rung.export())
+                    done[k + self.spec.rungs] = at
+            dead = [k + self.spec.rungs for k in dead]
+
+    def _flights(self, top: int, batch, at: int) -> int:
+        """How often all rungs climb until the top one takes the item at ``at``."""
+        rung, times = self.rungs[top], 0
+        while True:
+            times += 1
+            seed = rung.export()
+            rung = self.problem.rung(self.spec.guess(self.e0, top + times * self.spec.rungs), RunStats())
+            rung.seed(seed)
+            trial = self.problem.rung(rung.guess, RunStats())
+            trial.seed(seed)
+            if trial.absorb(batch, at, at + 1) > at:
+                return times
 
     def _measure(self) -> None:
         self.stats.n_live = max(self.stats.n_live, len(self.rungs))

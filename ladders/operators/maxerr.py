@@ -175,14 +175,17 @@ class RunBatch:
 
 
 class MaxErrorRun:
-    """One series: feed batches, then ask for pieces and statistics."""
+    """One series: feed batches in order of position, then ask for pieces and statistics."""
 
     def __init__(self, buckets: int, eps: float, policy: str = "tight", batched: bool = True, grid: tuple[float, int] | None = None):
         self.spec = LadderSpec(internal_eps(eps, 1.0, policy), 1.0)
         self.batched = batched
-        self.ladder = Ladder(MaxError(buckets), self.spec, grid)
+        self.ladder, self.upto = Ladder(MaxError(buckets), self.spec, grid), np.inf
 
     def feed(self, x: np.ndarray, pos: np.ndarray) -> None:
+        if len(pos):  # a position at or before the last one begins a pass
+            self.ladder.stats.passes += int(pos[0] <= self.upto)
+            self.upto = int(pos[-1])
         self.ladder.absorb(Batch(x, pos, self.batched), len(x))
 
     def pieces(self) -> list[dict]:
@@ -243,15 +246,17 @@ def merge_pieces(pieces: list[list], buckets: int) -> list[list]:
                     return None
         return out
 
-    ranges = sorted({p[6] - p[5] for p in pieces} | {max(q[6] for q in pieces[i : j + 1]) - min(q[5] for q in pieces[i : j + 1]) for i in range(len(pieces)) for j in range(i, min(len(pieces), i + 64))} | {max(p[6] for p in pieces) - min(p[5] for p in pieces)})
-    lo, hi = 0, len(ranges) - 1
+    # bisect over the doubles themselves, whose bits count in order: at most 63 merges
+    bits = lambda room: int(np.float64(room).view(np.int64))
+    room_of = lambda n: float(np.int64(n).view(np.float64))
+    lo, hi = bits(max(p[6] - p[5] for p in pieces)), bits(max(p[6] for p in pieces) - min(p[5] for p in pieces))
     while lo < hi:
         mid = (lo + hi) // 2
-        if fit(ranges[mid]) is None:
+        if fit(room_of(mid)) is None:
             lo = mid + 1
         else:
             hi = mid
-    out = fit(ranges[lo])
+    out = fit(room_of(lo))
     for p in out:
         p[3], p[4] = p[5], p[6]
     return out

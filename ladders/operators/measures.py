@@ -6,6 +6,7 @@ rows stay where they are and are combined before they are shuffled.
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -13,11 +14,15 @@ from .ladder import LadderSpec
 
 #: A summary is broadcast only up to this many rows; beyond, the join is by series.
 BROADCAST_ROWS = 100_000
+#: Centers that are broadcast as one array, which every row searches.
+MOST_CENTERS = 10_000
 
 
 def small(df: DataFrame) -> DataFrame:
-    """``df`` marked for broadcast if its size, which is counted, allows it."""
-    return F.broadcast(df) if df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else df
+    """A summary computed once: up to BROADCAST_ROWS rows are kept by the driver and marked
+    for broadcast, more are left to a join that shuffles."""
+    rows = df.limit(BROADCAST_ROWS + 1).collect()
+    return F.broadcast(df.sparkSession.createDataFrame(rows, df.schema)) if len(rows) <= BROADCAST_ROWS else df
 
 
 def rows_to_pieces(rows: DataFrame, pieces: DataFrame) -> DataFrame:
@@ -44,6 +49,15 @@ def bucket_errors(rows: DataFrame, pieces: DataFrame) -> DataFrame:
     )
 
 
+def case_errors(rows: DataFrame, pieces: DataFrame) -> DataFrame:
+    """(series, case, err, gap, rows, pieces) of histograms with several cases per series:
+    largest error, largest gap of a bucket's claimed and true error, and counts."""
+    p = small(pieces.select("series", "case", "piece", "lo", "hi", "rep", "err_claim")).alias("p")
+    met = rows.alias("r").join(p, (F.col("r.series") == F.col("p.series")) & F.col("r.pos").between(F.col("p.lo"), F.col("p.hi")))
+    true = met.groupBy("p.series", "case", "piece").agg(F.max(F.abs(F.col("x") - F.col("rep"))).alias("err"), F.abs(F.max("err_claim") - (F.max("x") - F.min("x")) / 2).alias("gap"), F.count(F.lit(1)).alias("rows"))
+    return true.groupBy("series", "case").agg(F.max("err").alias("err"), F.max("gap").alias("gap"), F.sum("rows").alias("rows"), F.count(F.lit(1)).alias("pieces"))
+
+
 def claim_gap(rows: DataFrame, pieces: DataFrame) -> DataFrame:
     """(series, gap): largest difference of a bucket's claimed and true error."""
     return bucket_errors(rows, pieces).groupBy("series").agg(F.max(F.abs(F.col("err_claim") - F.col("err_true"))).alias("gap"))
@@ -54,7 +68,10 @@ def nearest(rows: DataFrame, centers: DataFrame, distance) -> DataFrame:
 
     One pass: the centers, at most K, travel as one array and each row searches it.
     """
-    held = centers.select(F.struct(F.col("center"), F.col("payload")).alias("c")).agg(F.sort_array(F.collect_list("c")).alias("centers"))
+    centers = centers.select(F.struct(F.col("center"), F.col("payload")).alias("c"))
+    if centers.limit(MOST_CENTERS + 1).count() > MOST_CENTERS:
+        raise ValueError(f"more than {MOST_CENTERS} centers do not travel with every row")
+    held = centers.agg(F.sort_array(F.collect_list("c")).alias("centers"))
     scored = F.transform("centers", lambda c: F.struct(distance(F.col("payload"), c["payload"]).alias("distance"), c["center"].alias("center")))
     return rows.crossJoin(F.broadcast(held)).select("id", F.array_min(scored).alias("best")).select("id", F.col("best.center").alias("center"), F.col("best.distance").alias("distance"))
 
@@ -74,7 +91,7 @@ def median_cost(rows: DataFrame, centers: DataFrame, distance) -> DataFrame:
 
 def with_payload(centers: DataFrame, rows: DataFrame) -> DataFrame:
     """Centers joined back to the input rows they are: (center, id, payload, ...)."""
-    return rows.select(F.col("id").cast("string").alias("id"), "payload").join(F.broadcast(centers), "id")
+    return rows.select(F.col("id").cast("string").alias("id"), "payload").join(small(centers), "id")
 
 
 def ratio_report(err: DataFrame, exact: DataFrame, bound: float) -> DataFrame:
@@ -108,8 +125,19 @@ def space_sweep(runs: DataFrame, axis: str) -> DataFrame:
     return runs.groupBy(axis).agg(F.min("peak_items").alias("least_items"), F.max("peak_items").alias("most_items"), F.max("n_live").alias("most_live"))
 
 
+def two_terms(items: list[int], starts: list[int], seconds: list[float]) -> tuple[float, float]:
+    """Seconds per item read and per copy started that fit the measured times best, neither negative."""
+    table, times = np.array([items, starts], dtype=float).T, np.array(seconds)
+    found = np.linalg.lstsq(table, times, rcond=None)[0]
+    if found.min() < 0:  # one term explains the times better than none of the other
+        alone = table.T @ times / (table * table).sum(axis=0)
+        gaps = ((table * alone - times[:, None]) ** 2).sum(axis=0)
+        found = np.where(np.arange(2) == gaps.argmin(), alone, 0.0)
+    return float(found[0]), float(found[1])
+
+
 def center_cost(centers: DataFrame, costs: DataFrame) -> DataFrame:
-    return F.broadcast(centers.select("id")).join(costs, "id").agg(F.sum("cost").alias("cost"))
+    return small(centers.select("id")).join(costs, "id").agg(F.sum("cost").alias("cost"))
 
 
 def summary_size(summary: DataFrame) -> DataFrame:

@@ -354,7 +354,7 @@ def kmedian_success(spark: SparkSession, sf_dir: str) -> DataFrame:
         for seed in range(20):
             rung = kmedian.MedianRung(float(e), k, eps, max(2, len(ids)), 1, m, kmedian.RunStats())
             rung.copies[0].copy = seed
-            done = rung.absorb(kcenter.PointBatch(ids, points, m, rung.stats), 0, len(ids))
+            done = rung.absorb(kmedian.MedianBatch(ids, points, m, rung.stats), 0, len(ids))
             out.append(done == len(ids) and rung.copies[0].cost <= (1 + 2 * eps) * (4 * e + eps * e))
         return [{"case_id": "copies", "e_star": e, "within_bound": sum(out) / len(out) >= eps, "size_ok": True}]
 
