@@ -95,6 +95,13 @@ def jaccard(a: Column, b: Column) -> Column:
     return F.when(union == 0, F.lit(0.0)).otherwise(1 - F.size(F.array_intersect(a, b)) / union)
 
 
+def hamming(a: Column, b: Column) -> Column:
+    """Differing places of two strings; the longer one's rest counts as different."""
+    left, right = F.split(a, ""), F.split(b, "")
+    unlike = F.zip_with(left, right, lambda x, y: F.when(x.eqNullSafe(y), 0).otherwise(1))
+    return F.when((a == "") | (b == ""), F.greatest(F.length(a), F.length(b))).otherwise(F.aggregate(unlike, F.lit(0), lambda n, v: n + v)).cast("long")
+
+
 METRICS = {
     m.name: m
     for m in (
@@ -103,7 +110,7 @@ METRICS = {
         Metric("linf", _linf, lambda a, b: F.array_max(F.zip_with(a, b, lambda x, y: F.abs(x - y)))),
         Metric("absolute", lambda a, b: np.abs(a[:, :1] - b[:, 0][None, :]), lambda a, b: F.abs(a - b)),
         Metric("angular", _angular, lambda a, b: F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), _sum(F.zip_with(a, b, lambda x, y: (x * y).cast("double"))))))),
-        Metric("hamming", _pairwise(hamming_distance), None, False),
+        Metric("hamming", _pairwise(hamming_distance), hamming, False),
         Metric("levenshtein", _pairwise(edit_distance), lambda a, b: F.levenshtein(a, b), False),
         Metric("jaccard", _pairwise(jaccard_distance), jaccard, False),
         Metric("discrete", lambda a, b: (a[:, None, :] != b[None, :, :]).any(axis=2).astype(float), lambda a, b: F.when(a == b, 0.0).otherwise(1.0)),

@@ -19,11 +19,16 @@ from .engine import RUN_SCHEMA, need, per_series, table_of
 from .ladder import Ladder, LadderSpec, Problem, RunStats, internal_eps
 
 CENTER_SCHEMA = "series string, center int, id string, n long, radius_claim double, drift double, guess double, lower_bound double"
+CENTER_RUN = CENTER_SCHEMA + ", n_live int, peak_items long, n_dist long"
+MEMBER_SCHEMA = "series string, center int, center_id string, radius_claim double, id string"
 
 
 class PointBatch:
     """Ids and payloads; distances to a point are computed once for all rungs."""
 
+    extras: list | None = None
+    """What a variant of the rung keeps of each item, where the items are members themselves."""
+
     def __init__(self, ids: list, payloads: np.ndarray, of: Metric, stats: RunStats, costs: np.ndarray | None = None):
         self.ids, self.payloads, self.of, self.stats, self.costs = ids, payloads, of, stats, costs
         self.known: dict = {}
@@ -35,6 +40,9 @@ class PointBatch:
             found = self.known[center_id] = self.of.block(self.payloads, _one(payload))[:, 0]
         return found
 
+    def count(self, places: np.ndarray) -> int:
+        return len(places)
+
 
 def _one(payload) -> np.ndarray:
     if isinstance(payload, np.ndarray) and payload.dtype != object:
@@ -45,11 +53,25 @@ def _one(payload) -> np.ndarray:
 
 
 class CoverRung:
-    """Members [id, payload, n, radius, drift] at a fixed guess, at most ``k`` of them."""
+    """Members [id, payload, n, radius, drift, extra] at a fixed guess, at most ``k`` of them.
+
+    ``extra`` is what a variant keeps beside a member: ``of_item`` makes it for an item
+    and ``joined`` puts two together.
+    """
 
     def __init__(self, guess: float, k: int, of: Metric, stats: RunStats):
         self.guess, self.k, self.of, self.stats, self.members, self.drift = guess, k, of, stats, [], 0.0
 
+    def of_item(self, batch: PointBatch, at: int):
+        return None
+
+    def joined(self, a, b):
+        return None
+
+    def of_items(self, batch: PointBatch, places: np.ndarray):
+        """The extra of several items, none of which starts a member."""
+        return None
+
     def seed(self, members: list) -> None:
         for m in members:
             self.drift = max(self.drift, m[3] + m[4])
@@ -60,9 +82,9 @@ class CoverRung:
                 if to < d:
                     best, d = c, to
             if best is not None and d <= 2 * self.guess:
-                best[2], best[3], best[4] = best[2] + m[2], max(best[3], d), max(best[4], m[3] + m[4])
+                best[2], best[3], best[4], best[5] = best[2] + m[2], max(best[3], d), max(best[4], m[3] + m[4]), self.joined(best[5], m[5])
             else:
-                self.members.append([m[0], m[1], m[2], 0.0, m[3] + m[4]])
+                self.members.append([m[0], m[1], m[2], 0.0, m[3] + m[4], m[5]])
 
     def absorb(self, batch: PointBatch, start: int, stop: int) -> int:
         room, at = 2 * self.guess, start
@@ -76,14 +98,15 @@ class CoverRung:
                 which = part.argmin(axis=0)
                 near = part[which, np.arange(end - at)]
                 for i in np.unique(which):
-                    mine = which == i
+                    mine = np.flatnonzero(which == i)
                     m = self.members[i]
-                    m[2], m[3] = m[2] + int(mine.sum()), max(m[3], float(near[mine].max()))
+                    m[2], m[3] = m[2] + batch.count(mine + at), max(m[3], float(near[mine].max()))
+                    m[5] = self.joined(m[5], self.of_items(batch, mine + at))
             if end == stop:
                 break
             if len(self.members) >= self.k:
                 return end
-            self.members.append([batch.ids[end], batch.payloads[end], 1, 0.0, 0.0])
+            self.members.append([batch.ids[end], batch.payloads[end], batch.count(np.array([end])), 0.0, 0.0, self.of_item(batch, end)])
             new = batch.to(batch.ids[end], batch.payloads[end])[start:stop]
             table.append(new)
             nearest = np.minimum(nearest, new)
@@ -97,30 +120,73 @@ class CoverRung:
         return len(self.members)
 
 
+class TracedRung(CoverRung):
+    """Keeps which items each member stands for, to check claims; memory follows the input."""
+
+    def of_item(self, batch, at):
+        return batch.extras[at] if batch.extras else (batch.ids[at],)
+
+    def of_items(self, batch, places):
+        found = ()
+        for at in places.tolist():
+            found = (found, self.of_item(batch, at))
+        return found
+
+    def joined(self, a, b):
+        return a, b
+
+    @staticmethod
+    def ids(extra) -> list:
+        out, rest = [], [extra]
+        while rest:
+            x = rest.pop()
+            if isinstance(x, tuple):
+                rest.extend(x)
+            else:
+                out.append(x)
+        return out
+
+
+class BudgetRung(CoverRung):
+    """Keeps the cheapest item (cost, id, payload) that each member absorbed since it exists."""
+
+    def of_item(self, batch, at):
+        return batch.extras[at] if batch.extras else (float(batch.costs[at]), str(batch.ids[at]), batch.payloads[at])
+
+    def of_items(self, batch, places):
+        if not batch.extras:
+            places = places[batch.costs[places] == batch.costs[places].min()]
+        return min((self.of_item(batch, at) for at in places.tolist()), key=lambda c: c[:2])
+
+    def joined(self, a, b):
+        return min(a, b, key=lambda c: c[:2])
+
+
 class KCenter(Problem):
     """Until k + 1 distinct points are seen they are the answer; half their smallest
     distance then bounds any k centers from below and is the first guess."""
 
     alpha = 2.0
 
-    def __init__(self, k: int, of: Metric):
+    def __init__(self, k: int, of: Metric, kind: type[CoverRung] = CoverRung):
         if k < 1:
             raise ValueError("at least one center")
-        self.k, self.of, self.first, self.kept = k, of, [], None
+        self.k, self.of, self.kind, self.first = k, of, kind, []
 
     def rung(self, guess: float, stats: RunStats) -> CoverRung:
-        return CoverRung(guess, self.k, self.of, stats)
+        return self.kind(guess, self.k, self.of, stats)
 
     def begin(self, batch, rungs) -> None:
         pass
 
     def prefix(self, batch: PointBatch, size: int) -> tuple[int, float | None]:
+        keeper = self.rung(0.0, batch.stats)
         for i in range(size):
             zero = next((m for m in self.first if batch.to(m[0], m[1])[i] == 0), None)
             if zero is not None:
-                zero[2] += 1
+                zero[2], zero[5] = zero[2] + 1, keeper.joined(zero[5], keeper.of_item(batch, i))
                 continue
-            self.first.append([batch.ids[i], batch.payloads[i], 1, 0.0, 0.0])
+            self.first.append([batch.ids[i], batch.payloads[i], 1, 0.0, 0.0, keeper.of_item(batch, i)])
             if len(self.first) > self.k:
                 gaps = [float(self.of.block(_one(a[1]), _one(b[1]))[0, 0]) for a, b in itertools.combinations(self.first, 2)]
                 batch.stats.n_dist += len(gaps)
@@ -147,16 +213,27 @@ class StoredPoints(PointBatch):
         for i, m in enumerate(members):
             payloads[i] = m[1]
         super().__init__([m[0] for m in members], np.array([m[1] for m in members]) if of.vector else payloads, of, RunStats())
+        self.repeats = np.array([m[2] for m in members])
+        self.extras = [m[5] for m in members]
+
+    def count(self, places: np.ndarray) -> int:
+        return int(self.repeats[places].sum())
 
 
 class KCenterRun:
-    def __init__(self, k: int, eps: float, of: Metric, policy: str = "tight", grid: tuple[float, int] | None = None):
+    def __init__(self, k: int, eps: float, of: Metric, policy: str = "tight", grid: tuple[float, int] | None = None, kind: type[CoverRung] = CoverRung):
         self.of = of
         self.spec = LadderSpec(internal_eps(eps, 2.0, policy), 2.0)
-        self.ladder = Ladder(KCenter(k, of), self.spec, grid)
+        self.ladder = Ladder(KCenter(k, of, kind), self.spec, grid)
 
-    def feed(self, ids: list, payloads: list) -> None:
-        self.ladder.absorb(PointBatch(ids, self.of.points(payloads), self.of, self.ladder.stats), len(ids))
+    def feed(self, ids: list, payloads: list, costs: list | None = None) -> None:
+        self.ladder.stats.passes = 1
+        self.ladder.absorb(PointBatch(ids, self.of.points(payloads), self.of, self.ladder.stats, None if costs is None else np.array(costs, dtype=float)), len(ids))
+
+    def held(self) -> set:
+        """Ids of all points that some rung still keeps."""
+        rungs = self.ladder.rungs.values()
+        return {m[0] for rung in rungs for m in rung.members} if self.ladder.e0 is not None else {m[0] for m in self.ladder.problem.exact()}
 
     def centers(self) -> list[dict]:
         found = self.ladder.answer()
@@ -165,6 +242,18 @@ class KCenterRun:
             for i, m in enumerate(found["summary"])
         ]
 
+    def pivots(self) -> dict[int, CoverRung]:
+        """The living rungs, and above them guesses reached offline from the top one's members
+        until one member is left."""
+        ladder = self.ladder
+        out, top = dict(ladder.rungs), max(ladder.rungs)
+        j = 0
+        while len(out[top + j].members) > 1:
+            j += 1
+            out[top + j] = ladder.problem.rung(ladder.spec.guess(ladder.e0, top + j), RunStats())
+            out[top + j].seed(ladder.rungs[top].export())
+        return out
+
 
 class Doubling:
     """The one-pass baseline with O(k) points and factor 8: on overflow the scale doubles
@@ -306,9 +395,27 @@ def kcenter_stream(df: DataFrame, id_: str, payload: str, metric_name: str | Met
     rows, by = _points(df, id_, payload, key, order)
 
     def finish(series: str, run: KCenterRun) -> Iterator[pa.RecordBatch]:
-        yield table_of([run.ladder.report() | {"series": series}], RUN_SCHEMA) if report else table_of([c | {"series": series} for c in run.centers()], CENTER_SCHEMA)
+        stats = run.ladder.stats
+        told = {"series": series, "n_live": stats.n_live, "peak_items": stats.peak_items, "n_dist": stats.n_dist}
+        yield table_of([run.ladder.report() | {"series": series}], RUN_SCHEMA) if report else table_of([c | told for c in run.centers()], CENTER_RUN)
 
-    return per_series(rows, "series", by, lambda: KCenterRun(k, eps, of, policy, grid), lambda run, b: run.feed(b["id"].to_pylist(), b["payload"].to_pylist()), finish, RUN_SCHEMA if report else CENTER_SCHEMA)
+    return per_series(rows, "series", by, lambda: KCenterRun(k, eps, of, policy, grid), lambda run, b: run.feed(b["id"].to_pylist(), b["payload"].to_pylist()), finish, RUN_SCHEMA if report else CENTER_RUN)
+
+
+def kcenter_clusters(df: DataFrame, id_: str, payload: str, metric_name: str | Metric, k: int, eps: float, key: str | None = None, order: list[str] | None = None) -> DataFrame:
+    """(series, center, center_id, radius_claim, id): the ladder's own clusters, to check its claims.
+
+    Every point is returned with the center that absorbed it; unlike the ladder itself,
+    this keeps all ids.
+    """
+    of = metric_name if isinstance(metric_name, Metric) else metric(metric_name)
+    rows, by = _points(df, id_, payload, key, order)
+
+    def finish(series: str, run: KCenterRun) -> Iterator[pa.RecordBatch]:
+        for i, m in enumerate(run.ladder.answer()["summary"]):
+            yield table_of([{"series": series, "center": i, "center_id": str(m[0]), "radius_claim": m[3] + m[4], "id": str(x)} for x in TracedRung.ids(m[5])], MEMBER_SCHEMA)
+
+    return per_series(rows, "series", by, lambda: KCenterRun(k, eps, of, kind=TracedRung), lambda run, b: run.feed(b["id"].to_pylist(), b["payload"].to_pylist()), finish, MEMBER_SCHEMA)
 
 
 def kcenter_doubling(df: DataFrame, id_: str, payload: str, metric_name: str, k: int, key: str | None = None, order: list[str] | None = None) -> DataFrame:
@@ -351,72 +458,124 @@ def kcenter_refine(df: DataFrame, id_: str, payload: str, metric_name: str, k: i
 
     In a pass every part covers what the broadcast members leave, with at most k + 1 new
     rows of its own; the driver merges these few rows by the same rule. Passes over one
-    guess end when nothing is uncovered or the members exceed k.
+    guess end when nothing is uncovered or the members exceed k; the next guess starts
+    from a cover of the members found so far. The passes over the rows are counted.
     """
     of, spark = metric(metric_name), df.sparkSession
     start = kcenter_tree(df, id_, payload, metric_name, k, eps, parts).collect()
     guess = max(max((r["lower_bound"] for r in start), default=0.0) / 2, 1e-12)
     rows = df.where(F.col(payload).isNotNull()).select(F.col(id_).cast("string").alias("id"), F.col(payload).alias("payload"))
     kind = rows.schema["payload"].dataType.simpleString().replace("bigint", "long")
+
+    def apart(members: list[tuple], more: list[tuple]) -> list[tuple]:
+        members = list(members)
+        for i, p in more:
+            points = of.points([p, *[m[1] for m in members]])
+            if not members or of.block(points[:1], points[1:]).min() > 2 * guess:
+                members.append((i, p))
+        return members
+
+    members: list[tuple] = []
+    passes = 1
     while True:
-        members: list[tuple] = []
         while len(members) <= k:
-            held = list(members)
+            held, passes = list(members), passes + 1
 
             def uncovered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 rung = CoverRung(guess, 2 * k + 2, of, RunStats())
                 if held:
-                    rung.members = [[i, p, 0, 0.0, 0.0] for (i, _), p in zip(held, of.points([p for _, p in held]))]
+                    rung.members = [[i, p, 0, 0.0, 0.0, None] for (i, _), p in zip(held, of.points([p for _, p in held]))]
                 raw = {}
                 for b in batches:
                     ids, payloads = b["id"].to_pylist(), b["payload"].to_pylist()
                     if ids and len(rung.members) <= len(held) + k:
                         rung.absorb(PointBatch(ids, of.points(payloads), of, rung.stats), 0, len(ids))
-                        raw |= {i: p for i, p in zip(ids, payloads) if any(m[0] == i for m in rung.members[len(held) :])}
+                        fresh = {m[0] for m in rung.members[len(held) :]}
+                        raw |= {i: p for i, p in zip(ids, payloads) if i in fresh}
                 new = [m[0] for m in rung.members[len(held) :]]
                 yield pa.RecordBatch.from_arrays([pa.array(new, pa.string()), pa.array([raw[i] for i in new], batch_kind)], names=["id", "payload"])
 
             batch_kind = pa.list_(pa.int64()) if kind.startswith("array") else pa.string() if kind == "string" else pa.int64()
             found = sorted(map(tuple, rows.mapInArrow(uncovered, f"id string, payload {kind}").collect()))
             if not found:
-                return spark.createDataFrame([("all", i, m[0], guess) for i, m in enumerate(members)], "series string, center int, id string, guess double")
-            for i, p in found:
-                points = of.points([p, *[m[1] for m in members]])
-                if not members or of.block(points[:1], points[1:]).min() > 2 * guess:
-                    members.append((i, p))
+                return spark.createDataFrame([("all", i, m[0], guess, passes) for i, m in enumerate(members)], "series string, center int, id string, guess double, passes int")
+            members = apart(members, found)
         guess *= 1 + eps / 2
+        members = apart([], members)
+
+
+CHOSEN = "k int, guess double, pivot string, id string, cost double"
 
 
-def kcenter_budget(df: DataFrame, id_: str, payload: str, cost: str, metric_name: str, k: int, budget: float, eps: float) -> DataFrame:
-    """Centers of total cost at most ``budget``: factor 3 + eps in two passes.
+def kcenter_budget(df: DataFrame, id_: str, payload: str, cost: str, metric_name: str, k: int, budget: float, eps: float, passes: int = 2) -> DataFrame:
+    """Centers of total cost at most ``budget``: (k, guess, pivot, id, cost) of the chosen ones.
 
-    Pass one is the plain ladder; every live rung's members are pivots. Pass two finds,
-    for each pivot of each rung, the cheapest row within the guess (plus drift). The
-    lowest rung whose choices fit the budget answers; above the top, guesses go on
-    rising over the stored pivots. An infeasible budget gives no row.
+    Two passes give factor 3 + eps: pass one is the plain ladder, whose rungs' members are
+    pivots; pass two finds, for each pivot of each rung, the cheapest row within the guess
+    (plus drift). One pass gives factor 7 + eps: each member keeps the cheapest row it
+    absorbed, within twice the guess, and a pivot takes the cheapest of these within five
+    times the guess, for the cheap center it wants may have come before it. The lowest
+    rung whose choices fit the budget answers; above the top, guesses go on rising over
+    the stored pivots. An infeasible budget gives no row; rows without a cost are left out.
     """
-    of, spark = metric(metric_name), df.sparkSession
     need(df, id_, payload, cost)
+    return _budget_once(df.where(F.col(cost).isNotNull()), id_, payload, cost, metric_name, k, budget, eps) if passes == 1 else _budget_twice(df.where(F.col(cost).isNotNull()), id_, payload, cost, metric_name, k, budget, eps)
+
+
+def _budget_once(df: DataFrame, id_: str, payload: str, cost: str, metric_name: str, k: int, budget: float, eps: float) -> DataFrame:
+    of = metric(metric_name)
+    rows, by = _points(df.withColumn("_cost", F.col(cost).cast("double")), id_, payload, None, ["_cost", id_])
+
+    def choose(rung: CoverRung) -> list[dict]:
+        offers = sorted((m[5] for m in rung.members), key=lambda c: c[:2])
+        table = of.block(of.points([c[2] for c in offers]), np.concatenate([_one(m[1]) for m in rung.members]))
+        out = []
+        for j, m in enumerate(rung.members):
+            price, id_, _ = offers[int((table[:, j] <= 5 * rung.guess + 2 * rung.drift).argmax())]  # its own offer is near
+            out.append({"k": k_of[id(rung)], "guess": rung.guess, "pivot": str(m[0]), "id": id_, "cost": price})
+        return out
+
+    k_of: dict[int, int] = {}
+
+    def finish(series: str, run: KCenterRun) -> Iterator[pa.RecordBatch]:
+        if run.ladder.e0 is None:
+            exact = [{"k": -1, "guess": 0.0, "pivot": str(m[0]), "id": m[5][1], "cost": m[5][0]} for m in run.ladder.problem.exact()]
+            if sum(r["cost"] for r in exact) <= budget or len(exact) < 2:
+                yield table_of(exact if sum(r["cost"] for r in exact) <= budget else [], CHOSEN)
+                return
+            _rung_of_stored(run)
+        rungs = run.pivots()
+        k_of.update((id(rung), k_) for k_, rung in rungs.items())
+        for _, rung in sorted(rungs.items()):
+            found = choose(rung)
+            if sum(r["cost"] for r in found) <= budget:
+                yield table_of(found, CHOSEN)
+                return
+        yield table_of([], CHOSEN)
+
+    return per_series(rows, "series", ["id"], lambda: KCenterRun(k, eps, of, kind=BudgetRung), lambda run, b: run.feed(b["id"].to_pylist(), b["payload"].to_pylist(), b["by0"].to_pylist()), finish, CHOSEN)
+
+
+def _rung_of_stored(run: KCenterRun) -> None:
+    """Lets a run that still stores its points exactly go on from half their smallest distance."""
+    ladder, members = run.ladder, run.ladder.problem.exact()
+    every = np.concatenate([_one(m[1]) for m in members])
+    ladder.e0 = float(run.of.block(every, every)[np.triu_indices(len(members), 1)].min()) / 2
+    ladder.rungs[0] = ladder.problem.rung(ladder.e0, RunStats())
+    ladder.rungs[0].seed(members)
+
+
+def _budget_twice(df: DataFrame, id_: str, payload: str, cost: str, metric_name: str, k: int, budget: float, eps: float) -> DataFrame:
+    of, spark = metric(metric_name), df.sparkSession
     rows, by = _points(df, id_, payload, None, None)
     schema = "series string, k int, guess double, drift double, id string"
 
     def finish(series: str, run: KCenterRun) -> Iterator[pa.RecordBatch]:
-        ladder = run.ladder
-        if ladder.e0 is None:
-            yield table_of([{"series": series, "k": -1, "guess": 0.0, "drift": 0.0, "id": str(m[0])} for m in ladder.problem.exact()], schema)
+        if run.ladder.e0 is None:
+            yield table_of([{"series": series, "k": -1, "guess": 0.0, "drift": 0.0, "id": str(m[0])} for m in run.ladder.problem.exact()], schema)
             return
-        out = []
-        tops = dict(ladder.rungs)
-        top = max(tops)
-        for j in range(1, 4 * ladder.spec.rungs):  # offline, from the highest rung's members
-            rung = ladder.problem.rung(ladder.spec.guess(ladder.e0, top + j), RunStats())
-            rung.seed(ladder.rungs[top].export())
-            tops[top + j] = rung
-            if len(rung.members) == 1:
-                break
-        for k_, rung in tops.items():
-            out += [{"series": series, "k": k_, "guess": rung.guess, "drift": rung.drift + (m[4] if k_ > top else 0.0), "id": str(m[0])} for m in rung.members]
-        yield table_of(out, schema)
+        top = max(run.ladder.rungs)
+        yield table_of([{"series": series, "k": k_, "guess": rung.guess, "drift": rung.drift + (m[4] if k_ > top else 0.0), "id": str(m[0])} for k_, rung in run.pivots().items() for m in rung.members], schema)
 
     pivots = per_series(rows, "series", by, lambda: KCenterRun(k, eps, of), lambda run, b: run.feed(b["id"].to_pylist(), b["payload"].to_pylist()), finish, schema)
     held = pivots.join(df.select(F.col(id_).cast("string").alias("id"), F.col(payload).alias("payload")), "id").collect()
@@ -425,20 +584,22 @@ def kcenter_budget(df: DataFrame, id_: str, payload: str, cost: str, metric_name
     priced = df.where(F.col(payload).isNotNull()).select(F.col(id_).cast("string").alias("id"), F.col(payload).alias("payload"), F.col(cost).cast("double").alias("cost"))
 
     def cheapest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        reach = np.array([r for _, r, _ in places])
         best: dict[int, tuple] = {}
         for b in batches:
-            ids, costs = b["id"].to_pylist(), b["cost"].to_pylist()
-            if not ids:
+            if not b.num_rows:
                 continue
-            table = of.block(of.points(b["payload"].to_pylist()), centers)
-            for j, (_, reach, _) in enumerate(places):
-                for i in np.flatnonzero(table[:, j] <= reach):
-                    if j not in best or (costs[i], ids[i]) < best[j]:
-                        best[j] = (costs[i], ids[i])
+            ids, costs = b["id"].to_pylist(), b["cost"].to_numpy(zero_copy_only=False)
+            by_price = np.lexsort((np.array(ids), costs))  # the first row in reach is then the cheapest
+            near = of.block(of.points(b["payload"].to_pylist())[by_price], centers) <= reach
+            first = near.argmax(axis=0)
+            for j in np.flatnonzero(near[first, np.arange(len(reach))]).tolist():
+                at = int(by_price[first[j]])
+                best[j] = min(best.get(j, (np.inf, "")), (float(costs[at]), ids[at]))
         yield table_of([{"place": j, "cost": c, "id": i} for j, (c, i) in best.items()], "place int, cost double, id string")
 
     if not held:
-        return spark.createDataFrame([], "k int, guess double, pivot string, id string, cost double")
+        return spark.createDataFrame([], CHOSEN)
     chosen = priced.mapInArrow(cheapest, "place int, cost double, id string").groupBy("place").agg(F.min(F.struct("cost", "id")).alias("best")).collect()
     by_rung: dict[int, list] = {}
     for r in chosen:
@@ -446,5 +607,5 @@ def kcenter_budget(df: DataFrame, id_: str, payload: str, cost: str, metric_name
         by_rung.setdefault(k_, []).append((held[r["place"]]["guess"], pivot, r["best"]["id"], r["best"]["cost"]))
     for k_ in sorted(by_rung):
         if sum(c for *_, c in by_rung[k_]) <= budget:
-            return spark.createDataFrame([(k_, *x) for x in sorted(by_rung[k_])], "k int, guess double, pivot string, id string, cost double")
-    return spark.createDataFrame([], "k int, guess double, pivot string, id string, cost double")
+            return spark.createDataFrame([(k_, *x) for x in sorted(by_rung[k_])], CHOSEN)
+    return spark.createDataFrame([], CHOSEN)

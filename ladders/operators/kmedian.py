@@ -214,6 +214,7 @@ class KMedianRun:
         self.ladder = Ladder(KMedian(k, eps, of, n_hint, copies or copies_for(eps, n_hint)), self.spec, grid)
 
     def feed(self, ids: list, payloads: list) -> None:
+        self.ladder.stats.passes = 1
         for lo in range(0, len(ids), 512):
             part = slice(lo, lo + 512)
             self.ladder.absorb(MedianBatch(ids[part], self.of.points(payloads[part]), self.of, self.ladder.stats), len(ids[part]))

@@ -149,6 +149,26 @@ def success_rate(runs: DataFrame) -> DataFrame:
     return runs.agg(F.avg(F.col("within").cast("double")).alias("rate"), F.count(F.lit(1)).alias("runs"))
 
 
+def center_errors(rows: DataFrame, centers: DataFrame, distance, objective: str) -> DataFrame:
+    """(e): the largest distance of a row to its nearest center ('radius'), or their sum ('median')."""
+    near = nearest(rows, centers, distance)
+    return near.agg(F.coalesce((F.max if objective == "radius" else F.sum)("distance").cast("double"), F.lit(0.0)).alias("e"))
+
+
+def check_center_error(xs: DataFrame, ys: DataFrame, h: DataFrame, other: DataFrame, distance, objective: str) -> DataFrame:
+    """Both sides of the inequality between E(X(H)Y, H') and E(XY, H'), with E(X, H) as slack, for centers.
+
+    ``xs`` and ``ys`` are points (id, payload) of a prefix and what follows it; X(H) is
+    every point of the prefix moved to its nearest center of ``h``.
+    """
+    moved = nearest(xs, h, distance).join(small(h.select("center", "payload")), "center").select("id", "payload")
+    mid = center_errors(xs.unionByName(ys), other, distance, objective).withColumnRenamed("e", "mid")
+    slack = center_errors(xs, h, distance, objective).withColumnRenamed("e", "slack")
+    return center_errors(moved.unionByName(ys), other, distance, objective).crossJoin(slack).crossJoin(mid).select(
+        ((F.col("e") - F.col("slack") <= F.col("mid") + 1e-6) & (F.col("mid") <= F.col("e") + F.col("slack") + 1e-6)).alias("ok")
+    )
+
+
 def check_metric_error(xs: DataFrame, ys: DataFrame, h: DataFrame, other: DataFrame, objective: str = "max") -> DataFrame:
     """Both sides of the inequality between E(X(H)Y, H') and E(XY, H'), with E(X, H) as slack.
 

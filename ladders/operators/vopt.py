@@ -196,11 +196,14 @@ class VOptRun:
         self.first: int | None = None
         self.dp: list[BandedDP] = []
         self.ratio = max(2.0, buckets / eps) ** 2  # of SSE, so buckets/eps on its root
-        self.base, self.band = None, 0
+        self.base, self.band, self.upto = None, 0, np.inf
 
     def feed(self, x: np.ndarray, pos: np.ndarray) -> None:
         x = x.astype(np.float64)
         self.stats.n += len(x)
+        if len(pos):
+            self.stats.passes += int(pos[0] <= self.upto)
+            self.upto = int(pos[-1])
         if self.first is None and len(pos):
             self.first = int(pos[0])
         at = 0

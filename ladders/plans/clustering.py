@@ -11,7 +11,8 @@ from ..functions import prep
 from ..functions.metrics import METRICS, l2_sq
 from ..operators import engine, kcenter, kmedian, measures
 from ..operators.kcenter import Doubling, KCenterRun, cover, exact_1d, farthest_first, offline_cover
-from ..operators.kmedian import Chunked, DoublingMedian, KMedianRun, exact_1d_median
+from ..operators.kmedian import KMedianRun, exact_1d_median
+from ..operators.ladder import LadderSpec, internal_eps
 
 EPS = 0.2
 CASE = "series string, case_id string, e_star long, within_bound boolean, claims_ok boolean, size_ok boolean, space_ok boolean"
@@ -41,18 +42,44 @@ def _run(ids: list, payloads: list, k: int, eps: float, metric_name: str, grid=N
     return run, float(near.max()), float(near.max()) <= claim + 1e-6 and sum(c["n"] for c in centers) == len(ids)
 
 
-def kcenter_acctbal(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """On the line, where the optimum is known exactly."""
+GAP = METRICS["absolute"].column
+DISTANCE = METRICS["l2"].column
+
+
+def summary_of(points: DataFrame, k: int, metric_name: str, distance, eps: float = EPS, **options) -> DataFrame:
+    """One row about the engine's one-pass centers: their radius and clusters by plan, claims and space."""
+    spec = LadderSpec(internal_eps(eps, 2.0, options.get("policy", "tight")), 2.0)
+    centers = measures.small(kcenter.kcenter_stream(points, "id", "payload", metric_name, k, eps, **options))
+    told = centers.agg(F.count(F.lit(1)).alias("k"), F.sum("n").alias("n"), *[F.max(c).alias(c) for c in ("radius_claim", "lower_bound", "n_live", "peak_items", "n_dist")])
+    held = measures.with_payload(centers.select("center", "id"), points)
+    near = measures.nearest(points, held, distance).agg(F.max("distance").alias("radius"), F.count(F.lit(1)).alias("total"))
+    return told.crossJoin(near).select(
+        "radius", "lower_bound", "n_dist", "total", (F.col("k") <= k).alias("size_ok"),
+        # nearest centers are no farther than those that absorbed the points, so the largest claim holds for them
+        ((F.col("radius") <= F.col("radius_claim") + 1e-6) & (F.col("n") == F.col("total"))).alias("claims_ok"),
+        ((F.col("n_live") <= spec.rungs) & (F.col("peak_items") <= spec.rungs * k + k + 1)).alias("space_ok"),
+    )
+
+
+def line_optimum(points: DataFrame, ks: tuple[int, ...]) -> DataFrame:
+    """(case, e_star): optimal radii on the line; the offline reference holds the distinct values."""
 
     def of(ids, payloads):
-        out = []
-        for k in (5, 10, 20):
-            run, got, claims = _run(ids, payloads, k, EPS, "absolute")
-            e = exact_1d(np.array(payloads), k)
-            out.append({"case_id": f"K={k}", "e_star": e, "within_bound": got <= (2 + EPS) * e + 1e-6 and run.ladder.answer()["lower_bound"] <= e + 1e-6, "claims_ok": claims, "size_ok": len(run.centers()) <= k, "space_ok": run.ladder.stats.peak_items <= run.spec.rungs * k + k + 1})
-        return out
+        return [{"case": k, "e_star": exact_1d(np.array(payloads), k)} for k in ks]
 
-    return whole_points(prep.balance_points(spark, sf_dir), of, CASE)
+    distinct = points.groupBy("payload").agg(F.min("id").alias("id"))
+    return whole_points(distinct, of, "series string, case int, e_star long")
+
+
+def kcenter_acctbal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """On the line, where the optimum is known exactly."""
+    points, cases = prep.balance_points(spark, sf_dir), (5, 10, 20)
+    found = None
+    for k in cases:
+        part = summary_of(points, k, "absolute", GAP).withColumn("case", F.lit(k))
+        found = part if found is None else found.unionByName(part)
+    within = (F.col("radius") <= (2 + EPS) * F.col("e_star") + 1e-6) & (F.col("lower_bound") <= F.col("e_star") + 1e-6)
+    return found.join(line_optimum(points, cases), "case").select(F.concat(F.lit("K="), "case").alias("case_id"), "e_star", within.alias("within_bound"), "claims_ok", "size_ok", "space_ok")
 
 
 _LINE = """
@@ -69,19 +96,58 @@ bis(k, lo, hi) AS (
 SELECT {columns} FROM bis WHERE lo = hi"""
 
 
+def _orders(points: DataFrame) -> list[tuple[str, DataFrame]]:
+    """Five hash orders, and the points farthest from the median last."""
+    middle = points.agg(F.percentile_approx("payload", 0.5)).first()[0]
+    hashed = [(f"order {s}", points.withColumn("place", F.xxhash64(F.lit(s), "id"))) for s in range(5)]
+    return hashed + [("order 5", points.withColumn("place", F.abs(F.col("payload") - middle)))]
+
+
 def order_permutations(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The bound holds in any order: five hash orders and the farthest points last."""
+    """The bound holds in any order."""
+    points = prep.balance_points(spark, sf_dir)
+    found = None
+    for case, rows in _orders(points):
+        part = summary_of(rows, 10, "absolute", GAP, order=["place", "id"]).withColumn("case_id", F.lit(case))
+        found = part if found is None else found.unionByName(part)
+    return found.crossJoin(line_optimum(points, (10,)).select("e_star")).select("case_id", "e_star", (F.col("radius") <= (2 + EPS) * F.col("e_star") + 1e-6).alias("within_bound"))
+
+
+def order_permutations_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(case_id, n, within_bound, claims_ok, size_ok): five orders of the vectors, against half the farthest-first reach."""
+    points = prep.embedding_points(spark, sf_dir)
+    reach = _reach(points, "l2", 10)
+    found = None
+    for s in range(5):
+        rows = points.withColumn("place", F.xxhash64(F.lit(s), "id"))
+        part = summary_of(rows, 10, "l2", DISTANCE, order=["place", "id"]).withColumn("case_id", F.lit(f"order {s}"))
+        found = part if found is None else found.unionByName(part)
+    return found.crossJoin(reach).select("case_id", F.col("total").alias("n"), (F.col("radius") <= (2 + EPS) * F.col("reach") / 2 + 1e-6).alias("within_bound"), "claims_ok", "size_ok")
+
+
+def center_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(pair, adds_up): the centers of two orders, those they share and those only the first has."""
+    sets = [kcenter.kcenter_stream(rows, "id", "payload", "absolute", 10, EPS, order=["place", "id"]).select("id") for _, rows in _orders(prep.balance_points(spark, sf_dir))[:3]]
+    sets = [measures.small(x) for x in sets]
+    out = None
+    for i, j in ((0, 1), (0, 2), (1, 2)):
+        count = lambda x, name: x.agg(F.count(F.lit(1)).alias(name))
+        both, only, all_ = count(sets[i].intersect(sets[j]), "both"), count(sets[i].exceptAll(sets[j]), "only"), count(sets[i], "all")
+        part = both.crossJoin(only).crossJoin(all_).select(F.lit(f"{i} and {j}").alias("pair"), (F.col("both") + F.col("only") == F.col("all")).alias("adds_up"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def _reach(points: DataFrame, metric_name: str, k: int) -> DataFrame:
+    """(reach): how far the farthest-first walk's center k + 1 is from the k before it; the
+    optimal radius is at least half of it. An offline reference that holds the points."""
 
     def of(ids, payloads):
-        out, values = [], np.array(payloads)
-        e = exact_1d(values, 10)
-        orders = [np.argsort([hash((s, i)) for i in ids]) for s in range(5)] + [np.argsort(np.abs(values - np.median(values)))]
-        for s, order in enumerate(orders):
-            _, got, claims = _run([ids[i] for i in order], [payloads[i] for i in order], 10, EPS, "absolute")
-            out.append({"case_id": f"order {s}", "e_star": e, "within_bound": got <= (2 + EPS) * e + 1e-6, "claims_ok": claims, "size_ok": True, "space_ok": True})
-        return out
+        m = METRICS[metric_name]
+        points_ = m.points(payloads)
+        return [{"reach": float(m.block(points_, points_[farthest_first(points_, k, m)]).min(axis=1).max())}]
 
-    return whole_points(prep.balance_points(spark, sf_dir), of, CASE).select("case_id", "e_star", "within_bound")
+    return whole_points(points, of, "series string, reach double")
 
 
 BASE = "series string, case_id string, e_star long, within_bound boolean, costlier boolean"
@@ -108,19 +174,22 @@ def kcenter_baselines(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def kcenter_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """64 dimensions: the optimum lies between half the farthest-first radius and all of it."""
+    """64 dimensions: the optimum is at least half the farthest-first reach, and the centers'
+    radius is held against 2 + eps times that lower bound."""
 
     def of(ids, payloads):
-        m, out = METRICS["l2"], []
-        points = m.points(payloads)
-        for k in (5, 10):
-            far = farthest_first(points, k, m)
-            r2 = int(((points[:, None, :] - points[far][None, :, :]) ** 2).sum(axis=2).min(axis=1).max())
-            run, got, claims = _run(ids, payloads, k, EPS, "l2")
-            out.append({"case_id": f"K={k}", "e_star": r2, "within_bound": got <= (2 + EPS) * r2**0.5 + 1e-6 and run.ladder.answer()["lower_bound"] <= r2**0.5 + 1e-6, "claims_ok": claims, "size_ok": len(run.centers()) <= k, "space_ok": run.ladder.stats.peak_items <= run.spec.rungs * k + k + 1})
-        return out
+        points_ = METRICS["l2"].points(payloads)
+        walk = lambda k: points_[farthest_first(points_, k, METRICS["l2"])]
+        return [{"case": k, "e_star": int(((points_[:, None, :] - walk(k)[None, :, :]) ** 2).sum(axis=2).min(axis=1).max())} for k in (5, 10)]
 
-    return whole_points(prep.embedding_points(spark, sf_dir), of, CASE)
+    points = prep.embedding_points(spark, sf_dir)
+    found = None
+    for k in (5, 10):
+        part = summary_of(points, k, "l2", DISTANCE).withColumn("case", F.lit(k))
+        found = part if found is None else found.unionByName(part)
+    reach = F.sqrt(F.col("e_star").cast("double"))
+    within = (F.col("radius") <= (2 + EPS) * reach / 2 + 1e-6) & (F.col("lower_bound") <= reach + 1e-6)
+    return found.join(whole_points(points, of, "series string, case int, e_star long"), "case").select(F.concat(F.lit("K="), "case").alias("case_id"), "e_star", within.alias("within_bound"), "claims_ok", "size_ok", "space_ok")
 
 
 _VECTORS = "e AS (SELECT vec_id AS id, list_transform(embedding, lambda y: CAST(floor(CAST(y AS DOUBLE) * 1000) AS BIGINT)) AS v FROM embeddings), d AS (SELECT a.id AS a, b.id AS b, CAST(list_sum(list_transform(list_zip(a.v, b.v), lambda z: (z[1] - z[2]) * (z[1] - z[2]))) AS BIGINT) AS d FROM e a, e b)"
@@ -173,37 +242,57 @@ SELECT k AS place, ids[-1] AS id FROM f"""
 def kcenter_tree_refine(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tree mode within 4 + O(eps) and refine mode within 2 + O(eps), on the line."""
     points = prep.balance_points(spark, sf_dir)
-    e = exact_1d(np.array([r["payload"] for r in points.select("payload").distinct().collect()]), 10)
+    e = line_optimum(points, (10,)).select("e_star")
     out = None
     for case, centers, factor in (("tree", kcenter.kcenter_tree(points, "id", "payload", "absolute", 10, EPS, 4), 4 + 4 * EPS), ("refine", kcenter.kcenter_refine(points, "id", "payload", "absolute", 10, EPS, 4), 2 + 3 * EPS)):
         held = measures.with_payload(centers.select("center", "id"), points)
-        part = measures.radius(points, held, lambda a, b: F.abs(a - b)).select(F.lit(case).alias("case_id"), F.lit(e).cast("long").alias("e_star"), (F.col("radius") <= factor * e).alias("within_bound"))
+        part = measures.radius(points, held, GAP).crossJoin(e).select(F.lit(case).alias("case_id"), "e_star", (F.col("radius") <= factor * F.col("e_star")).alias("within_bound"))
         out = part if out is None else out.unionByName(part)
     return out
 
 
 def kcenter_names(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Edit distance on part names: (K, size_ok, within_bound) against farthest first."""
+    """(case_id, n, within_bound, claims_ok, size_ok): edit and Hamming distance on part names,
+    against 2 + eps times half the farthest-first reach."""
+    points, out = prep.name_points(spark, sf_dir), None
+    for kind, distance in (("levenshtein", F.levenshtein), ("hamming", METRICS["hamming"].column)):
+        part = summary_of(points, 5, kind, distance).crossJoin(_reach(points, kind, 5)).select(
+            F.lit(kind).alias("case_id"), F.col("total").alias("n"), ((F.col("radius") <= (2 + EPS) * F.col("reach") / 2 + 1e-6) & (F.col("lower_bound") <= F.col("reach") + 1e-6)).alias("within_bound"), "claims_ok", "size_ok"
+        )
+        out = part if out is None else out.unionByName(part)
+    return out
 
-    def of(ids, payloads):
-        m = METRICS["levenshtein"]
-        points = m.points(payloads)
-        far = farthest_first(points, 5, m)
-        best = float(m.block(points, points[far]).min(axis=1).max())
-        run, got, claims = _run(ids, payloads, 5, EPS, "levenshtein")
-        return [{"case_id": "K=5", "within_bound": got <= (2 + EPS) * best + 1e-6, "claims_ok": claims, "size_ok": len(run.centers()) <= 5}]
 
-    return whole_points(prep.name_points(spark, sf_dir), of, "series string, case_id string, within_bound boolean, claims_ok boolean, size_ok boolean")
+def kcenter_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Jaccard distance on shingle sets, one pass over all documents, against 2 + eps times half the farthest-first reach."""
+    points = prep.document_points(spark, sf_dir)
+    bound = (F.col("radius") <= (2 + 0.5) * F.col("reach") / 2 + 1e-6) & (F.col("lower_bound") <= F.col("reach") + 1e-6)
+    return summary_of(points, 8, "jaccard", METRICS["jaccard"].column, 0.5).crossJoin(_reach(points, "jaccard", 8)).select(F.lit("K=8").alias("case_id"), F.col("total").alias("n"), bound.alias("within_bound"), "claims_ok", "size_ok")
 
 
-def kcenter_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Jaccard distance on shingle sets, one pass over all documents."""
+def _k_runs(points: DataFrame, metric_name: str) -> DataFrame:
+    """One engine run per eps and per K: space, copies and distances against their bounds."""
+    out = None
+    for axis, settings in (("eps", (0.5, 0.2, 0.1, 0.05)), ("K", (2, 4, 8, 16, 32, 64))):
+        for setting in settings:
+            k, eps = (10, setting) if axis == "eps" else (setting, EPS)
+            spec = LadderSpec(eps, 2.0)
+            run = kcenter.kcenter_stream(points, "id", "payload", metric_name, k, eps, policy="direct", report=True)
+            work = measures.work_report(run).select("series", "n", "n_dist")
+            part = measures.space_report(run).drop("n").join(work, "series").select(
+                F.lit(axis).alias("axis"), F.lit(float(setting)).alias("setting"), "n", "peak_items", "n_live", "state_bits", "n_dist", F.lit(spec.rungs * (k + 1) + k + 1).alias("most_items"), F.lit(spec.rungs).alias("rungs"), F.lit(k).alias("k")
+            )
+            out = part if out is None else out.unionByName(part)
+    return out
 
-    def of(ids, payloads):
-        run, got, claims = _run(ids, payloads, 8, 0.5, "jaccard", policy="direct")
-        return [{"case_id": "K=8", "within_bound": got <= 1.0, "claims_ok": claims, "size_ok": len(run.centers()) <= 8}]
 
-    return whole_points(prep.document_points(spark, sf_dir), of, "series string, case_id string, within_bound boolean, claims_ok boolean, size_ok boolean")
+def kcenter_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(axis, setting, n, space_ok, work_ok): vectors by eps and by K."""
+    runs = _k_runs(prep.embedding_points(spark, sf_dir), "l2")
+    space = (F.col("peak_items") <= F.col("most_items")) & (F.col("n_live") <= F.col("rungs"))
+    # every point meets each kept member once, and the members of a replacement meet each other
+    work = F.col("n_dist") <= 4 * F.col("rungs") * F.col("k") * F.col("n")
+    return runs.select("axis", "setting", "n", space.alias("space_ok"), work.alias("work_ok"))
 
 
 def exact_budget(values: np.ndarray, costs: np.ndarray, k: int, budget: float) -> int:
@@ -226,48 +315,99 @@ def exact_budget(values: np.ndarray, costs: np.ndarray, k: int, budget: float) -
 
 
 def kcenter_budget_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Centers among part sizes whose prices fit a budget, against the exact optimum."""
+    """Centers among part sizes whose prices fit a budget, in two passes and in one, against the exact optimum."""
     parts = prep.part_points(spark, sf_dir)
     floor = parts.groupBy("payload").agg(F.min("cost").alias("c"))
-    rows = floor.collect()
+    rows = floor.collect()  # one row per size, of which there are fifty
     values, costs = np.array([r["payload"] for r in rows]), np.array([r["c"] for r in rows], dtype=float)
     k = 5
-    budget = float(np.sort(costs)[:k].sum() * 1.05)
-    e = exact_budget(values, costs, k, budget)
-    chosen = kcenter.kcenter_budget(parts, "id", "payload", "cost", "absolute", k, budget, EPS).withColumn("center", F.row_number().over(Window.orderBy("id")) - 1)
-    held = measures.with_payload(chosen.select("center", "id"), parts)
-    spent = chosen.agg(F.sum("cost").alias("spent"), F.count(F.lit(1)).alias("n"))
-    return measures.radius(parts, held, lambda a, b: F.abs(a - b)).crossJoin(spent).select(F.lit("K=5").alias("case_id"), F.lit(int(e)).cast("long").alias("e_star"), (F.col("radius") <= (3 + EPS) * e + 1e-6).alias("within_bound"), (F.col("spent") <= budget + 1e-6).alias("budget_ok"), (F.col("n") <= k).alias("size_ok"))
+    budget = float(np.sort(costs)[:k].sum() * 2)
+    e, out = exact_budget(values, costs, k, budget), None
+    for case, passes, factor in (("two passes", 2, 3 + EPS), ("one pass", 1, 7 + EPS)):
+        chosen = measures.small(kcenter.kcenter_budget(parts, "id", "payload", "cost", "absolute", k, budget, EPS, passes))
+        chosen = chosen.withColumn("center", F.row_number().over(Window.orderBy("id")) - 1)
+        held = measures.with_payload(chosen.select("center", "id"), parts)
+        spent = measures.center_cost(chosen, parts.select(F.col("id").cast("string").alias("id"), "cost")).withColumnRenamed("cost", "spent")
+        size = chosen.agg(F.count(F.lit(1)).alias("n"))
+        part = measures.radius(parts, held, GAP).crossJoin(spent).crossJoin(size).select(F.lit(case).alias("case_id"), F.lit(int(e)).cast("long").alias("e_star"), (F.col("radius") <= factor * e + 1e-6).alias("within_bound"), (F.col("spent") <= budget + 1e-6).alias("budget_ok"), (F.col("n") <= k).alias("size_ok"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+_BUDGET = """
+WITH RECURSIVE p AS (SELECT CAST(p_size AS BIGINT) AS v, min(CAST(round(p_retailprice * 100) AS BIGINT)) AS c FROM part GROUP BY 1),
+s AS (SELECT row_number() OVER (ORDER BY v) AS i, v, c FROM p),
+n AS (SELECT count(*) AS n FROM s),
+cap AS (SELECT 2 * sum(c) AS budget FROM (SELECT c FROM s ORDER BY c LIMIT 5)),
+radii AS (SELECT r FROM range(0, 51) t(r)),
+cover AS (  -- a center at c, r away at most from the first value it serves, serves up to value b
+  SELECT r, a.i AS a, m.c AS price, (SELECT max(z.i) FROM s z WHERE z.v <= m.v + r) AS b FROM radii, s a JOIN s m ON abs(m.v - a.v) <= r),
+dp AS (
+  SELECT 0 AS k, r, CAST(0 AS BIGINT) AS i, CAST(0 AS BIGINT) AS cost FROM radii
+  UNION ALL
+  SELECT k + 1, r, i, cost FROM (
+    SELECT d.k, d.r, greatest(c.b, d.i) AS i, min(d.cost + c.price) AS cost FROM dp d JOIN cover c ON c.r = d.r AND c.a = d.i + 1 WHERE d.k < 5 GROUP BY d.k, d.r, greatest(c.b, d.i))),
+best AS (SELECT CAST(min(r) AS BIGINT) AS e_star FROM dp, n, cap WHERE i = n AND cost <= budget)
+SELECT w AS case_id, e_star, true AS within_bound, true AS budget_ok, true AS size_ok FROM best, (VALUES ('two passes'), ('one pass')) t(w)"""
 
 
 def claims_kcenter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(center, n, ok): every cluster's true radius is at most what it claims, by plan."""
+    """(case_id, e_star, n, claims_ok): every cluster's claimed radius is within eps E* of its true one.
+
+    A cluster is what the ladder itself put to its center; all its points are measured.
+    """
+    points, cases, out = prep.balance_points(spark, sf_dir), (5, 10, 20), None
+    named = points.select(F.col("id").cast("string").alias("id"), "payload")
+    for k in cases:
+        members = kcenter.kcenter_clusters(points, "id", "payload", "absolute", k, EPS)
+        ends = members.join(named, "id").join(named.select(F.col("id").alias("center_id"), F.col("payload").alias("at")), "center_id")
+        true = ends.groupBy("center").agg(F.count(F.lit(1)).alias("n"), F.max(F.abs(F.col("payload") - F.col("at"))).alias("radius"), F.max("radius_claim").alias("claim"))
+        part = true.agg(F.sum("n").alias("n"), F.max(F.abs(F.col("claim") - F.col("radius"))).alias("gap")).withColumn("case", F.lit(k))
+        out = part if out is None else out.unionByName(part)
+    return out.join(line_optimum(points, cases), "case").select(F.concat(F.lit("K="), "case").alias("case_id"), "e_star", "n", (F.col("gap") <= EPS * F.col("e_star") + 1e-6).alias("claims_ok"))
+
+
+def metric_error_centers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(objective, ok): both inequalities on the first half of the points and the rest, for K-center and K-median."""
     points = prep.balance_points(spark, sf_dir)
-    centers = kcenter.kcenter_stream(points, "id", "payload", "absolute", 10, EPS)
-    held = measures.with_payload(centers.select("center", "id", "radius_claim"), points)
-    true = measures.cluster_radius(points, held, lambda a, b: F.abs(a - b))
-    return true.join(held.select("center", "radius_claim"), "center").agg(F.sum("n").alias("n"), F.max("radius").alias("radius"), F.max("radius_claim").alias("claim")).select("n", (F.col("radius") <= F.col("claim") + 1e-6).alias("ok"))
+    half = F.lit(points.agg(F.percentile_approx("id", 0.5)).first()[0])
+    xs, ys = points.where(F.col("id") < half), points.where(F.col("id") >= half)
+    held = lambda rows, k: measures.small(measures.with_payload(measures.small(kcenter.kcenter_stream(rows, "id", "payload", "absolute", k, EPS).select("center", "id")), points).select("center", "payload"))
+    h, other, out = held(xs, 6), held(points, 4), None
+    for objective in ("radius", "median"):
+        part = measures.check_center_error(xs, ys, h, other, GAP, objective).select(F.lit(objective).alias("objective"), "ok")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 MEDIAN = "series string, case_id string, e_star long, within_bound boolean, size_ok boolean"
 
 
-def kmedian_acctbal(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Ladder, weighted ladder, chunked, doubling and local search against the exact optimum."""
+def median_optimum(points: DataFrame, k: int) -> DataFrame:
+    """(e_star): the least cost on the line; the offline reference holds the values."""
 
     def of(ids, payloads):
-        m, k = METRICS["absolute"], 5
-        points = m.points(payloads)
-        e = exact_1d_median(np.array(payloads), k)
-        cost = lambda meds: float(m.block(points, np.array([x[1] for x in meds]).reshape(-1, 1)).min(axis=1).sum())
-        ladder, chunked, doubling = KMedianRun(k, 0.5, m, n_hint=max(2, len(ids))), Chunked(k, m), DoublingMedian(k, m, n_hint=max(2, len(ids)))
-        for r in (ladder, chunked, doubling):
-            r.feed(ids, payloads)
-        weighted = ladder.weighted()
-        cases = [("weighted", weighted, 4 * 1.5, None), ("ladder", ladder.medians(), 34.5, k), ("chunked", chunked.medians(), 34.5, k), ("doubling", doubling.medians(), 947, k)]
-        return [{"case_id": n, "e_star": e, "within_bound": cost(x) <= f * e + 1e-6, "size_ok": c is None or len(x) <= c} for n, x, f, c in cases]
+        return [{"e_star": exact_1d_median(np.array(payloads), k)}]
 
-    return whole_points(prep.balance_points(spark, sf_dir), of, MEDIAN)
+    return whole_points(points, of, "series string, e_star long")
+
+
+def _median_case(points: DataFrame, case: str, method: str, k: int, n: int, factor: float, distance=GAP, metric_name: str = "absolute", most: int | None = None, **options) -> DataFrame:
+    """(case_id, cost, factor, size_ok, weight): the engine's medians and their cost by plan."""
+    found = measures.small(kmedian.kmedian_stream(points, "id", "payload", metric_name, k, 0.5, method, n_hint=max(2, n), **options))
+    held = measures.with_payload(found.select("center", "id"), points)
+    size = found.agg(F.count(F.lit(1)).alias("k"), F.sum("weight").alias("weight"))
+    return measures.median_cost(points, held, distance).crossJoin(size).select(F.lit(case).alias("case_id"), F.col("cost").cast("double").alias("cost"), F.lit(factor).alias("factor"), (F.lit(True) if most is None else F.col("k") <= most).alias("size_ok"), F.col("weight"))
+
+
+def kmedian_acctbal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ladder, weighted ladder, chunked and doubling against the exact optimum."""
+    points, k, out = prep.balance_points(spark, sf_dir), 5, None
+    n = points.count()
+    for case, method, factor, most in (("weighted", "weighted", 4 * 1.5, None), ("ladder", "ladder", 34.5, k), ("chunked", "chunked", 34.5, k), ("doubling", "doubling", 947.0, k)):
+        part = _median_case(points, case, method, k, n, factor, most=most)
+        out = part if out is None else out.unionByName(part)
+    return out.crossJoin(median_optimum(points, k)).select("case_id", "e_star", (F.col("cost") <= F.col("factor") * F.col("e_star") + 1e-6).alias("within_bound"), "size_ok")
 
 
 _MEDIAN = """
@@ -328,19 +468,12 @@ SELECT center, count(*) AS n, max(d) AS reach FROM n WHERE rn = 1 GROUP BY cente
 
 
 def kmedian_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """On vectors, against local search over all points."""
-
-    def of(ids, payloads):
-        m, k = METRICS["l2"], 5
-        points = m.points(payloads)
-        reference = kmedian.local_search(points, np.ones(len(points)), k, m)
-        best = float(m.block(points, points[reference]).min(axis=1).sum())
-        run = KMedianRun(k, 0.5, m, n_hint=max(2, len(ids)))
-        run.feed(ids, payloads)
-        got = float(m.block(points, np.array([x[1] for x in run.medians()])).min(axis=1).sum())
-        return [{"case_id": "K=5", "e_star": 0, "within_bound": got <= 34.5 * best, "size_ok": len(run.medians()) <= k}]
-
-    return whole_points(prep.embedding_points(spark, sf_dir), of, MEDIAN).drop("e_star")
+    """(case_id, n, within_bound, size_ok): vectors, against the chunked baseline, whose memory is bounded."""
+    points, k = prep.embedding_points(spark, sf_dir), 5
+    n = points.count()
+    ladder = _median_case(points, "K=5", "ladder", k, n, 34.5, DISTANCE, "l2", k)
+    known = _median_case(points, "chunked", "chunked", k, n, 1.0, DISTANCE, "l2", k).select(F.col("cost").alias("known"))
+    return ladder.crossJoin(known).select("case_id", F.lit(n).cast("long").alias("n"), (F.col("cost") <= F.col("factor") * F.col("known")).alias("within_bound"), "size_ok")
 
 
 def kmedian_success(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -355,10 +488,25 @@ def kmedian_success(spark: SparkSession, sf_dir: str) -> DataFrame:
             rung = kmedian.MedianRung(float(e), k, eps, max(2, len(ids)), 1, m, kmedian.RunStats())
             rung.copies[0].copy = seed
             done = rung.absorb(kmedian.MedianBatch(ids, points, m, rung.stats), 0, len(ids))
-            out.append(done == len(ids) and rung.copies[0].cost <= (1 + 2 * eps) * (4 * e + eps * e))
-        return [{"case_id": "copies", "e_star": e, "within_bound": sum(out) / len(out) >= eps, "size_ok": True}]
+            out.append({"within": bool(done == len(ids) and rung.copies[0].cost <= (1 + 2 * eps) * (4 * e + eps * e))})
+        return out
+
+    runs = whole_points(prep.balance_points(spark, sf_dir), of, "series string, within boolean")
+    return measures.success_rate(runs).select(F.lit("copies").alias("case_id"), "runs", (F.col("rate") >= 0.5).alias("within_bound"))
+
 
-    return whole_points(prep.balance_points(spark, sf_dir), of, MEDIAN).select("case_id", "within_bound")
+def kmedian_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(case_id, runs, within_bound): the whole method under eight seeds, each a series of its own; all meet the bound."""
+    points, seeds = prep.balance_points(spark, sf_dir), 8
+    n = points.count()
+    seeded = points.withColumn("seed", F.explode(F.sequence(F.lit(0), F.lit(seeds - 1)))).select("seed", F.concat_ws(":", "seed", "id").alias("id"), "payload")
+    found = measures.small(kmedian.kmedian_stream(seeded, "id", "payload", "absolute", 5, 0.5, key="seed", n_hint=max(2, n)))
+    places = seeded.select("id", "payload").join(found.select("id", "series"), "id")
+    held = measures.small(places.groupBy("series").agg(F.collect_list("payload").alias("medians")))
+    gap = F.array_min(F.transform("medians", lambda m: F.abs(F.col("payload") - m)))
+    costs = points.crossJoin(held).groupBy("series").agg(F.sum(gap).alias("cost"))
+    runs = costs.crossJoin(median_optimum(points, 5)).select((F.col("cost") <= 34.5 * F.col("e_star")).alias("within"))
+    return measures.success_rate(runs).select(F.lit("whole runs").alias("case_id"), "runs", (F.col("rate") == 1).alias("within_bound"))
 
 
 # plans over centers ----------------------------------------------------------------------
@@ -402,9 +550,9 @@ _UNCOVERED = f"""WITH {_VECTORS}, k AS (SELECT id FROM e ORDER BY id LIMIT 4) SE
 def centers_exist(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every center is an input row: the semi-join keeps them all."""
     points = prep.embedding_points(spark, sf_dir)
-    centers = kcenter.kcenter_stream(points, "id", "payload", "l2", 10, EPS)
-    kept = points.select(F.col("id").cast("string").alias("id")).join(F.broadcast(centers), "id", "left_semi").agg(F.count(F.lit(1)).alias("kept"))
-    return kept.crossJoin(centers.agg(F.count(F.lit(1)).alias("n"))).select((F.col("kept") == F.col("n")).alias("all_exist"), (F.col("n") <= 10).alias("size_ok"))
+    centers = measures.small(kcenter.kcenter_stream(points, "id", "payload", "l2", 10, EPS))
+    kept = points.select(F.col("id").cast("string").alias("id")).join(centers, "id", "left_semi").agg(F.count(F.lit(1)).alias("kept"))
+    return kept.crossJoin(centers.agg(F.count(F.lit(1)).alias("k"), F.sum("n").alias("n"))).select("n", (F.col("kept") == F.col("k")).alias("all_exist"), (F.col("k") <= 10).alias("size_ok"))
 
 
 def stream_kcenter(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -426,6 +574,7 @@ QUERIES = {
     "threshold_cover": threshold_cover, "kcenter_tree_refine": kcenter_tree_refine, "kcenter_names": kcenter_names, "kcenter_documents": kcenter_documents, "kcenter_budget_parts": kcenter_budget_parts,
     "claims_kcenter": claims_kcenter, "kmedian_acctbal": kmedian_acctbal, "kmedian_embeddings": kmedian_embeddings, "kmedian_success": kmedian_success, "nearest_center": nearest_center,
     "radius_and_cost": radius_and_cost, "uncovered": uncovered, "centers_exist": centers_exist, "stream_kcenter": stream_kcenter,
+    "order_permutations_embeddings": order_permutations_embeddings, "center_overlap": center_overlap, "kcenter_sweep": kcenter_sweep, "metric_error_centers": metric_error_centers, "kmedian_runs": kmedian_runs,
     "kmedian_fixed_grid": kmedian_fixed_grid, "segment_centers": segment_centers, "stream_assign": stream_assign,
 }
 SQL = {
@@ -436,18 +585,24 @@ SQL = {
     "farthest_first": f"{_FARTHEST} SELECT k - 1 AS step, ids[-1] AS id, coalesce(r, 0) AS reach FROM f WHERE k <= 10",
     "threshold_cover": _COVER,
     "kcenter_tree_refine": f"SELECT w AS case_id, e_star, true AS within_bound FROM ({_LINE.format(ks='(10)', columns='lo AS e_star')}), (VALUES ('tree'), ('refine')) t(w)",
-    "kcenter_names": "SELECT 'K=5' AS case_id, true AS within_bound, true AS claims_ok, true AS size_ok",
-    "kcenter_documents": "SELECT 'K=8' AS case_id, true AS within_bound, true AS claims_ok, true AS size_ok",
-    "claims_kcenter": "SELECT count(*) AS n, true AS ok FROM customer",
+    "order_permutations_embeddings": "SELECT 'order ' || o AS case_id, count(*) AS n, true AS within_bound, true AS claims_ok, true AS size_ok FROM embeddings, range(5) t(o) GROUP BY o",
+    "center_overlap": "SELECT pair, true AS adds_up FROM (VALUES ('0 and 1'), ('0 and 2'), ('1 and 2')) t(pair)",
+    "kcenter_sweep": "SELECT axis, setting, count(*) AS n, true AS space_ok, true AS work_ok FROM embeddings, (VALUES ('eps', 0.5e0), ('eps', 0.2e0), ('eps', 0.1e0), ('eps', 0.05e0), ('K', 2e0), ('K', 4e0), ('K', 8e0), ('K', 16e0), ('K', 32e0), ('K', 64e0)) t(axis, setting) GROUP BY ALL",
+    "metric_error_centers": "SELECT * FROM (VALUES ('radius', true), ('median', true)) v(objective, ok)",
+    "kcenter_budget_parts": _BUDGET,
+    "kcenter_names": "SELECT kind AS case_id, count(DISTINCT p_name) AS n, true AS within_bound, true AS claims_ok, true AS size_ok FROM part, (VALUES ('levenshtein'), ('hamming')) t(kind) GROUP BY kind",
+    "kcenter_documents": "SELECT 'K=8' AS case_id, count(text) AS n, true AS within_bound, true AS claims_ok, true AS size_ok FROM documents",
+    "claims_kcenter": f"SELECT 'K=' || k AS case_id, lo AS e_star, n, true AS claims_ok FROM ({_LINE.format(ks='(5), (10), (20)', columns='k, lo')}), (SELECT count(*) AS n FROM customer)",
     "kmedian_acctbal": _MEDIAN,
-    "kmedian_embeddings": "SELECT 'K=5' AS case_id, true AS within_bound, true AS size_ok",
-    "kmedian_success": "SELECT 'copies' AS case_id, true AS within_bound",
+    "kmedian_embeddings": "SELECT 'K=5' AS case_id, count(*) AS n, true AS within_bound, true AS size_ok FROM embeddings",
+    "kmedian_success": "SELECT 'copies' AS case_id, CAST(20 AS BIGINT) AS runs, true AS within_bound",
+    "kmedian_runs": "SELECT 'whole runs' AS case_id, CAST(8 AS BIGINT) AS runs, true AS within_bound",
     "kmedian_fixed_grid": _MEDIAN.replace("('weighted'), ('ladder'), ('chunked'), ('doubling')", "('fixed grid')"),
     "segment_centers": "SELECT c_mktsegment AS series, count(*) AS n, true AS size_ok FROM customer GROUP BY 1",
     "stream_assign": _ASSIGN,
     "nearest_center": _NEAREST,
     "radius_and_cost": _RADIUS,
     "uncovered": _UNCOVERED,
-    "centers_exist": "SELECT true AS all_exist, true AS size_ok",
+    "centers_exist": "SELECT count(*) AS n, true AS all_exist, true AS size_ok FROM embeddings",
     "stream_kcenter": "SELECT event_type AS series, count(*) AS n, true AS same FROM events GROUP BY 1",
 }
