@@ -41,63 +41,73 @@ def multiples(spark: SparkSession, t: int, r: int) -> DataFrame:
     return p.select("p", F.explode(F.sequence(F.col("p"), F.lit(2 * r * t - 1), F.col("p"))).alias("u"))
 
 
-def hard_hist_many(bits: DataFrame, place: int, t: int, r: int, listed: list[tuple[int, int]] | None = None) -> DataFrame:
-    """(pos, x4) in quarters: multiples of primes, spread by 1/2 or 1/4 after their bit.
+def many_values(bits: set[int], place: int, r: int, listed: list[tuple[int, int]]) -> list[int]:
+    """Values in quarters, rising: multiples of primes, spread by 1/2 or 1/4 after their bit.
 
     Element number ``place`` (from 1, by value) is the one asked for; the suffix goes on
     with the multiples of its prime and closes at 2r times it.
     """
-    spark = bits.sparkSession
-    listed = listed or sorted((row["u"], row["p"]) for row in multiples(spark, t, r).collect())
-    set_bits = {row["i"] for row in bits.where("bit").collect()}
     out = [1]
     for i, (u, _) in enumerate(listed, 1):
-        wide = 1 if i in set_bits else 2
+        wide = 1 if i in bits else 2
         out += [4 * u - wide, 4 * u + wide]
-    m = listed[place - 1][1]
-    top = listed[-1][0]
+    m, top = listed[place - 1][1], listed[-1][0]
     out += [v for u in range(m, 2 * r * m, m) if u > top for v in (4 * u - 1, 4 * u + 1)]
-    out.append(4 * 2 * r * m - 1)
-    return spark.createDataFrame(list(enumerate(sorted(out))), "pos long, x4 long")
+    return sorted([*out, 4 * 2 * r * m - 1])
+
+
+def hard_hist_many(bits: DataFrame, place: int, t: int, r: int, listed: list[tuple[int, int]] | None = None) -> DataFrame:
+    """(pos, x4): the values of ``many_values`` as a series; its size follows t and r alone."""
+    listed = listed or sorted((row["u"], row["p"]) for row in multiples(bits.sparkSession, t, r).collect())
+    set_bits = {row["i"] for row in bits.where("bit").collect()}
+    return bits.sparkSession.createDataFrame(list(enumerate(many_values(set_bits, place, r, listed))), "pos long, x4 long")
+
+
+def grid_points(r: int, j: int, sparse: set[int] | None = None) -> tuple[list[str], list[str], list[str]]:
+    """Names of the first half of the K-center grid, of the second half in the ``sparse``
+    columns (all of them by default), and of the special points for row ``j``; t = 8r."""
+    t, columns = 8 * r, range(1, r + 1)
+    first = [f"p{u}_{v}" for u in range(1, t // 2 + 1) for v in columns]
+    second = [f"p{u}_{v}" for u in range(t // 2 + 1, t + 1) for v in columns if sparse is None or v in sparse]
+    special = [f"a{i}" for i in columns] + [f"b{g}" for g in range(j + 1, t + 1)] + [f"f{f}" for f in range(1, j + 1)]
+    return first, second, special
 
 
-def grid_edges(r: int, j: int, remembered: set[str] | None = None) -> tuple[list[str], dict[tuple[str, str], float]]:
+def grid_edges(r: int, j: int, remembered: set[str] | None = None, sparse: set[int] | None = None) -> tuple[list[str], dict[tuple[str, str], float]]:
     """Points and distances of the K-center grid: rows u = 1..t, columns v = 1..r, t = 8r.
 
     Points of one row are 3/2 apart, of one column 3/2 + u/(2t), all others 9/4; a_v is
-    near column v up to row j, b_g near row g > j, and j points are far from all.
-    ``remembered`` restricts the first half to what an algorithm kept.
+    near column v up to row j, b_g near row g > j, and j points are far from all. With
+    ``remembered``, distances between the second half and the points of the first half
+    that an algorithm forgot are left to the shortest paths.
     """
     t = 8 * r
-    grid = [(u, v) for u in range(1, t + 1) for v in range(1, r + 1)]
-    name = {(u, v): f"p{u}_{v}" for u, v in grid}
-    if remembered is not None:
-        grid = [g for g in grid if g[0] > t // 2 or name[g] in remembered]
+    first, second, special = grid_points(r, j, sparse)
+    place = {p: tuple(map(int, p[1:].split("_"))) for p in first + second}
     edges: dict[tuple[str, str], float] = {}
-    for x, (u, v) in enumerate(grid):
-        for g, h in grid[:x]:
-            edges[name[u, v], name[g, h]] = 1.5 if u == g else 1.5 + max(u, g) / (2 * t) if v == h else 2.25
-    for i in range(1, r + 1):
-        for u, v in grid:
-            edges[f"a{i}", name[u, v]] = 2.25 if i != v else 0.75 + j / (4 * t) if u <= j else 1.5 + u / (2 * t)
-    for g in range(j + 1, t + 1):
-        for u, v in grid:
-            edges[f"b{g}", name[u, v]] = 0.75 if u == g else 2.25
-    points = [name[g] for g in grid] + [f"a{i}" for i in range(1, r + 1)] + [f"b{g}" for g in range(j + 1, t + 1)]
-    for f in range(1, j + 1):
-        for p in points:
-            edges[f"f{f}", p] = 10.0
-        for h in range(1, f):
-            edges[f"f{f}", f"f{h}"] = 10.0
-    return points + [f"f{f}" for f in range(1, j + 1)], edges
-
-
-def one_center(bits: DataFrame, j: int) -> DataFrame:
-    """(a, b, d): unit distances among the set bits' points; the last point is at 2 from
-    all but point j. The best single center has radius 1 iff bit j is set."""
+    for x, p in enumerate(place):
+        for q in list(place)[:x]:
+            (u, v), (g, h) = place[p], place[q]
+            if remembered is None or u <= t // 2 or g > t // 2 or q in remembered:
+                edges[p, q] = 1.5 if u == g else 1.5 + max(u, g) / (2 * t) if v == h else 2.25
+    for p, (u, v) in place.items():
+        for i in range(1, r + 1):
+            edges[f"a{i}", p] = 2.25 if i != v else 0.75 + j / (4 * t) if u <= j else 1.5 + u / (2 * t)
+        for g in range(j + 1, t + 1):
+            edges[f"b{g}", p] = 0.75 if u == g else 2.25
+    far = [p for p in special if p[0] == "f"]
+    for x, f in enumerate(far):
+        for p in [*place, *(s for s in special if s[0] != "f"), *far[:x]]:
+            edges[f, p] = 10.0
+    return [*first, *second, *special], edges
+
+
+def one_center(bits: DataFrame, asked: DataFrame) -> DataFrame:
+    """(j, a, b, d) for every asked j: unit distances among the set bits' points; the last point
+    is at 2 from all but point j. The best single center has radius 1 iff bit j is set."""
     p = bits.where("bit").select(F.col("i").alias("a"))
-    unit = p.join(p.select(F.col("a").alias("b")), F.col("a") < F.col("b")).select("a", "b", F.lit(1).alias("d"))
-    last = p.select(F.lit(0).cast("long").alias("a"), F.col("a").alias("b"), F.when(F.col("a") == j, 1).otherwise(2).alias("d"))
+    unit = p.join(p.select(F.col("a").alias("b")), F.col("a") < F.col("b")).crossJoin(asked).select("j", "a", "b", F.lit(1).alias("d"))
+    last = p.crossJoin(asked).select("j", F.lit(0).cast("long").alias("a"), F.col("a").alias("b"), F.when(F.col("a") == F.col("j"), 1).otherwise(2).alias("d"))
     return unit.unionByName(last)
 
 
@@ -112,14 +122,19 @@ def index_game(prefix: list, suffix: list, start: Callable[[], object], feed: Ca
 
 
 class HardInstance(DataSource):
-    """``spark.read.format('hard_instance')``: option kind 'two' with n, j and a bit mask."""
+    """``spark.read.format('hard_instance')`` with option kind.
+
+    'two': (pos, x) of n bits, of which ``mask`` has the set ones, and j. 'many': (pos, x)
+    in quarters for t, r, the asked place and a mask. 'grid': (a, b, d), the distances of
+    the K-center grid for r and row j. 'one': (a, b, d), unit distances of n points for j.
+    """
 
     @classmethod
     def name(cls) -> str:
         return "hard_instance"
 
     def schema(self) -> str:
-        return "pos long, x long"
+        return "a string, b string, d double" if self.options.get("kind", "two") in ("grid", "one") else "pos long, x long"
 
     def reader(self, schema) -> DataSourceReader:
         return _HardReader(self.options)
@@ -127,20 +142,39 @@ class HardInstance(DataSource):
 
 class _HardReader(DataSourceReader):
     def __init__(self, options):
-        if options.get("kind", "two") != "two":
-            raise ValueError("kind must be 'two'")
-        self.n, self.j, self.mask, self.parts = int(options["n"]), int(options["j"]), int(options.get("mask", "-1")), int(options.get("partitions", "4"))
+        self.kind = options.get("kind", "two")
+        if self.kind not in ("two", "many", "grid", "one"):
+            raise ValueError("kind is 'two', 'many', 'grid' or 'one'")
+        self.number = {k: int(options.get(k, d)) for k, d in (("n", 0), ("j", 1), ("mask", -1), ("t", 11), ("r", 2), ("place", 1), ("partitions", 4))}
 
     def partitions(self):
-        step = -(-self.n // self.parts)
-        return [InputPartition((lo, min(self.n, lo + step - 1))) for lo in range(1, self.n + 1, step)]
+        n = self.number["n"]
+        if self.kind != "two":
+            return [InputPartition((1, n))]
+        step = max(1, -(-n // self.number["partitions"]))
+        return [InputPartition((lo, min(n, lo + step - 1))) for lo in range(1, n + 1, step)]
+
+    def _set(self, i: int) -> bool:
+        return bool(self.number["mask"] >> ((i - 1) % 64) & 1)
 
     def read(self, partition):
         lo, hi = partition.value
-        if lo == 1:
-            yield 0, 0
-        for i in range(lo, hi + 1):
-            if self.mask >> ((i - 1) % 64) & 1:
-                yield i, self.n + i
-        if hi == self.n:
-            yield self.n + 1, 2 * (self.n + self.j)
+        n, j, t, r = (self.number[k] for k in ("n", "j", "t", "r"))
+        if self.kind == "grid":
+            yield from ((a, b, d) for (a, b), d in grid_edges(r, j)[1].items())
+        elif self.kind == "one":
+            points = [i for i in range(1, n + 1) if self._set(i)]
+            yield from ((str(a), str(b), 1.0) for a in points for b in points if a < b)
+            yield from (("0", str(a), 1.0 if a == j else 2.0) for a in points)
+        elif self.kind == "many":
+            primes = [p for p in range(t, 2 * t) if all(p % f for f in range(2, int(p**0.5) + 1))]
+            listed = sorted((u, p) for p in primes for u in range(p, 2 * r * t, p))
+            yield from enumerate(many_values({i for i in range(1, len(listed) + 1) if self._set(i)}, self.number["place"], r, listed))
+        else:
+            if lo == 1:
+                yield 0, 0
+            for i in range(lo, hi + 1):
+                if self._set(i):
+                    yield i, n + i
+            if hi == n:
+                yield n + 1, 2 * (n + j)
