@@ -185,6 +185,22 @@ def greedy_hist(df: DataFrame, pos: str, x: str, room: float, key: str | None =
     return per_series(rows, "series", ["pos"], lambda: GreedyRung(room / 2, None, RunStats()), feed, finish, HIST_SCHEMA)
 
 
+def window_hist(df: DataFrame, ts: str, pos: str, x: str, buckets: int, eps: float, length: str, slide: str | None = None, session: bool = False, key: str | None = None) -> DataFrame:
+    """A ladder per time window: tumbling, sliding or, with ``session``, per gap of ``length`` and key.
+
+    Windows are series of their own, named by key and start, so they run side by side; a
+    row of a sliding window is read once for each window it lies in.
+    """
+    if session:
+        starts = df.groupBy(*([key] if key else []), F.session_window(ts, length).alias("_span")).agg(F.collect_list(F.struct(F.col(pos).alias("_pos"), F.col(x).alias("_x"))).alias("_rows"))
+        rows = starts.select(*([key] if key else []), "_span", F.explode("_rows").alias("_row")).select(*([key] if key else []), "_span", F.col("_row._pos").alias(pos), F.col("_row._x").alias(x))
+    else:
+        rows = df.withColumn("_span", F.window(ts, length, slide))
+    begin = F.date_format(F.col("_span.start"), "yyyy-MM-dd HH:mm:ss")
+    named = rows.withColumn("_window", F.concat_ws(" ", F.col(key).cast("string"), begin) if key else begin)
+    return maxerr_hist(named.select("_window", pos, x), pos, x, buckets, eps, "_window")
+
+
 def greedy_sizes(df: DataFrame, pos: str, x: str, rooms: tuple[int, ...], key: str | None = None) -> DataFrame:
     """(series, room, buckets): fewest pieces for several ranges, in one streaming pass."""
     from .ladder import RunStats

@@ -526,36 +526,31 @@ def _budget_once(df: DataFrame, id_: str, payload: str, cost: str, metric_name:
     of = metric(metric_name)
     rows, by = _points(df.withColumn("_cost", F.col(cost).cast("double")), id_, payload, None, ["_cost", id_])
 
-    def choose(rung: CoverRung) -> list[dict]:
-        offers = sorted((m[5] for m in rung.members), key=lambda c: c[:2])
-        table = of.block(of.points([c[2] for c in offers]), np.concatenate([_one(m[1]) for m in rung.members]))
-        out = []
-        for j, m in enumerate(rung.members):
-            price, id_, _ = offers[int((table[:, j] <= 5 * rung.guess + 2 * rung.drift).argmax())]  # its own offer is near
-            out.append({"k": k_of[id(rung)], "guess": rung.guess, "pivot": str(m[0]), "id": id_, "cost": price})
-        return out
-
-    k_of: dict[int, int] = {}
-
     def finish(series: str, run: KCenterRun) -> Iterator[pa.RecordBatch]:
-        if run.ladder.e0 is None:
-            exact = [{"k": -1, "guess": 0.0, "pivot": str(m[0]), "id": m[5][1], "cost": m[5][0]} for m in run.ladder.problem.exact()]
-            if sum(r["cost"] for r in exact) <= budget or len(exact) < 2:
-                yield table_of(exact if sum(r["cost"] for r in exact) <= budget else [], CHOSEN)
-                return
-            _rung_of_stored(run)
-        rungs = run.pivots()
-        k_of.update((id(rung), k_) for k_, rung in rungs.items())
-        for _, rung in sorted(rungs.items()):
-            found = choose(rung)
-            if sum(r["cost"] for r in found) <= budget:
-                yield table_of(found, CHOSEN)
-                return
-        yield table_of([], CHOSEN)
+        yield table_of(budget_choice(run, budget), CHOSEN)
 
     return per_series(rows, "series", ["id"], lambda: KCenterRun(k, eps, of, kind=BudgetRung), lambda run, b: run.feed(b["id"].to_pylist(), b["payload"].to_pylist(), b["by0"].to_pylist()), finish, CHOSEN)
 
 
+def budget_choice(run: KCenterRun, budget: float) -> list[dict]:
+    """The choice of the lowest rung of a budgeted run that fits; [] if none does."""
+    if run.ladder.e0 is None:
+        exact = [{"k": -1, "guess": 0.0, "pivot": str(m[0]), "id": m[5][1], "cost": m[5][0]} for m in run.ladder.problem.exact()]
+        if sum(r["cost"] for r in exact) <= budget:
+            return exact
+        if len(exact) < 2:
+            return []
+        _rung_of_stored(run)
+    for k, rung in sorted(run.pivots().items()):
+        offers = sorted((m[5] for m in rung.members), key=lambda c: c[:2])
+        table = run.of.block(run.of.points([c[2] for c in offers]), np.concatenate([_one(m[1]) for m in rung.members]))
+        # the cheapest offer in reach of each pivot; its own is
+        best = (table <= 5 * rung.guess + 2 * rung.drift).argmax(axis=0)
+        if sum(offers[i][0] for i in best) <= budget:
+            return [{"k": k, "guess": rung.guess, "pivot": str(m[0]), "id": offers[i][1], "cost": offers[i][0]} for m, i in zip(rung.members, best)]
+    return []
+
+
 def _rung_of_stored(run: KCenterRun) -> None:
     """Lets a run that still stores its points exactly go on from half their smallest distance."""
     ladder, members = run.ladder, run.ladder.problem.exact()

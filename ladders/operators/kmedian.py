@@ -225,12 +225,7 @@ class KMedianRun:
 
     def medians(self) -> list[list]:
         """k of them, by local search."""
-        found = self.weighted()
-        if len(found) <= self.k:
-            return found
-        points = np.array([m[1] for m in found]) if self.of.vector else objects(found)
-        chosen = local_search(points, np.array([m[2] for m in found]), self.k, self.of)
-        return [found[i] for i in chosen]
+        return reduced(self.weighted(), self.k, self.of)
 
 
 def local_search(points: np.ndarray, weights: np.ndarray, k: int, of: Metric, gain: float = 1e-4) -> list[int]:
@@ -257,6 +252,17 @@ def local_search(points: np.ndarray, weights: np.ndarray, k: int, of: Metric, ga
         cost, chosen[best[1]] = best[0], best[2]
 
 
+def reduced(found: list[list], k: int, of: Metric) -> list[list]:
+    """k of the weighted medians, by local search; each takes the weights of those nearest to it."""
+    if len(found) <= k:
+        return found
+    points = np.array([m[1] for m in found]) if of.vector else objects(found)
+    weights = np.array([m[2] for m in found], dtype=float)
+    chosen = local_search(points, weights, k, of)
+    which = of.block(points, points[chosen]).argmin(axis=1)
+    return [[*found[c][:2], float(weights[which == i].sum())] for i, c in enumerate(chosen)]
+
+
 def exact_1d_median(values: np.ndarray, k: int) -> int:
     """Optimal cost on the line: dynamic program over sorted distinct values."""
     v, w = np.unique(np.asarray(values, dtype=np.int64), return_counts=True)
@@ -299,11 +305,7 @@ class Chunked:
                 self._reduce()
 
     def _reduce(self) -> None:
-        points = np.array([m[1] for m in self.held]) if self.of.vector else objects(self.held)
-        weights = np.array([m[2] for m in self.held])
-        chosen = local_search(points, weights, self.k, self.of)
-        which = self.of.block(points, points[chosen]).argmin(axis=1)
-        self.held = [[*self.held[c][:2], float(weights[which == i].sum())] for i, c in enumerate(chosen)]
+        self.held = reduced(self.held, self.k, self.of)
 
     def medians(self) -> list[list]:
         if len(self.held) > self.k:
@@ -347,10 +349,7 @@ class DoublingMedian:
 
     def medians(self) -> list[list]:
         found = self.pending if self.copy is None else self.copy.summary()
-        if len(found) <= self.k:
-            return found
-        points = np.array([m[1] for m in found]) if self.of.vector else objects(found)
-        return [found[i] for i in local_search(points, np.array([m[2] for m in found]), self.k, self.of)]
+        return reduced(found, self.k, self.of)
 
 
 def kmedian_stream(df: DataFrame, id_: str, payload: str, metric_name: str, k: int, eps: float, method: str = "ladder", key: str | None = None, order: list[str] | None = None, n_hint: float = 2**40, copies: int | None = None, grid: tuple[float, int] | None = None, report: bool = False) -> DataFrame:

@@ -537,6 +537,12 @@ _RADIUS = """WITH p AS (SELECT c_custkey AS id, CAST(round(c_acctbal * 100) AS B
 n AS (SELECT p.id, min(abs(p.v - k.v)) AS d FROM p, k GROUP BY p.id) SELECT max(d) AS radius, CAST(sum(d) AS BIGINT) AS cost FROM n"""
 
 
+def within_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(id, covered): whether one of the first four points is within a squared distance of 2,000,000."""
+    points = prep.embedding_points(spark, sf_dir)
+    return measures.nearest(points, _first_centers(points, 4), l2_sq).select("id", (F.col("distance") <= 2_000_000).alias("covered"))
+
+
 def uncovered(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Points that no member of the threshold cover's first four reaches."""
     points = prep.embedding_points(spark, sf_dir)
@@ -573,7 +579,7 @@ QUERIES = {
     "kcenter_acctbal": kcenter_acctbal, "order_permutations": order_permutations, "kcenter_baselines": kcenter_baselines, "kcenter_embeddings": kcenter_embeddings, "farthest_first": farthest_first_embeddings,
     "threshold_cover": threshold_cover, "kcenter_tree_refine": kcenter_tree_refine, "kcenter_names": kcenter_names, "kcenter_documents": kcenter_documents, "kcenter_budget_parts": kcenter_budget_parts,
     "claims_kcenter": claims_kcenter, "kmedian_acctbal": kmedian_acctbal, "kmedian_embeddings": kmedian_embeddings, "kmedian_success": kmedian_success, "nearest_center": nearest_center,
-    "radius_and_cost": radius_and_cost, "uncovered": uncovered, "centers_exist": centers_exist, "stream_kcenter": stream_kcenter,
+    "radius_and_cost": radius_and_cost, "uncovered": uncovered, "within_threshold": within_threshold, "centers_exist": centers_exist, "stream_kcenter": stream_kcenter,
     "order_permutations_embeddings": order_permutations_embeddings, "center_overlap": center_overlap, "kcenter_sweep": kcenter_sweep, "metric_error_centers": metric_error_centers, "kmedian_runs": kmedian_runs,
     "kmedian_fixed_grid": kmedian_fixed_grid, "segment_centers": segment_centers, "stream_assign": stream_assign,
 }
@@ -603,6 +609,7 @@ SQL = {
     "nearest_center": _NEAREST,
     "radius_and_cost": _RADIUS,
     "uncovered": _UNCOVERED,
+    "within_threshold": f"WITH {_VECTORS}, k AS (SELECT id FROM e ORDER BY id LIMIT 4) SELECT a AS id, min(d) <= 2000000 AS covered FROM d WHERE b IN (SELECT id FROM k) GROUP BY a",
     "centers_exist": "SELECT count(*) AS n, true AS all_exist, true AS size_ok FROM embeddings",
     "stream_kcenter": "SELECT event_type AS series, count(*) AS n, true AS same FROM events GROUP BY 1",
 }

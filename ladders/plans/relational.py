@@ -14,7 +14,7 @@ from ..operators import engine, measures
 from ..sources.folders import shared_folder
 from ..sources.summaries import load_summary, save_summary
 from . import sqlsurface
-from .histograms import SERIES_SQL
+from .histograms import SERIES_SQL, exact_sql
 
 EV = SERIES_SQL["events"]
 Q, S = {}, {}
@@ -53,9 +53,11 @@ def clean_series(spark, sf):
     return rows.agg(F.count_if(~bad).alias("kept"), F.count_if(bad).alias("skipped"))
 
 
-@query(f"SELECT pos, x FROM ({EV}) WHERE pos < 500")
+@query(f"SELECT pos, x FROM ({EV}) WHERE pos < (SELECT (max(event_id) + 1) // 2 FROM events)")
 def prefix_of_stream(spark, sf):
-    return events(spark, sf).where("pos < 500").select("pos", "x")
+    """The first half of the stream; its end is a constant of the plan, which the scan prunes by."""
+    rows = events(spark, sf)
+    return rows.where(F.col("pos") < length_of(rows) // 2).select("pos", "x")
 
 
 @query(f"SELECT pos // 1000 AS block, max(x) - min(x) <= 50000 AS fits FROM ({EV}) GROUP BY 1")
@@ -65,12 +67,17 @@ def fits_error(spark, sf):
 
 # joins -------------------------------------------------------------------------------------
 
-_PIECES = "SELECT CAST(i AS INT) AS piece, CAST(i * 125 AS BIGINT) AS lo, CAST(i * 125 + 124 AS BIGINT) AS hi FROM range(8) t(i)"
+_PIECES = "SELECT CAST(i AS INT) AS piece, n * i // 8 AS lo, n * (i + 1) // 8 - 1 AS hi, n FROM range(8) t(i), (SELECT max(event_id) + 1 AS n FROM events)"
+
+
+def length_of(rows: DataFrame) -> int:
+    return (rows.agg(F.max("pos")).first()[0] or 0) + 1
 
 
-def pieces(spark) -> DataFrame:
-    """Eight constant pieces, which the SQL of the queries fixes; no row from position 1000 on lies in one."""
-    return spark.range(8).select(F.lit("events").alias("series"), F.col("id").cast("int").alias("piece"), (F.col("id") * 125).alias("lo"), (F.col("id") * 125 + 124).alias("hi"), F.lit(5000.0).alias("rep"), F.lit(0.0).alias("err_claim"))
+def pieces(spark, sf) -> DataFrame:
+    """Eight equal pieces of the whole series, which the SQL of the queries has too."""
+    n = length_of(events(spark, sf))
+    return spark.createDataFrame([("events", i, n * i // 8, n * (i + 1) // 8 - 1, 5000.0, 0.0, n) for i in range(8)], "series string, piece int, lo long, hi long, rep double, err_claim double, n long")
 
 
 def histogram(spark, sf, eps: float = 0.1) -> DataFrame:
@@ -84,7 +91,7 @@ def piece_totals(rows: DataFrame, held: DataFrame) -> DataFrame:
 
 @query(f"SELECT piece, count(*) AS n, CAST(sum(x) AS BIGINT) AS total FROM ({EV}) JOIN ({_PIECES}) ON pos BETWEEN lo AND hi GROUP BY piece")
 def rows_to_pieces(spark, sf):
-    return piece_totals(events(spark, sf), pieces(spark))
+    return piece_totals(events(spark, sf), pieces(spark, sf))
 
 
 @query()
@@ -92,17 +99,25 @@ def rows_to_pieces_whole(spark, sf):
     return piece_totals(events(spark, sf), histogram(spark, sf))
 
 
-def latest_start(rows: DataFrame, held: DataFrame) -> DataFrame:
-    """The latest piece start at or before each row, by union and a running last."""
-    rows = rows.select("series", "pos", F.lit(None).cast("long").alias("lo"), F.lit(1).alias("is_row"))
-    starts = held.select("series", F.col("lo").alias("pos"), "lo", F.lit(0).alias("is_row"))
-    order = Window.partitionBy("series").orderBy("pos", "is_row").rowsBetween(Window.unboundedPreceding, 0)
-    return rows.unionByName(starts).withColumn("lo", F.last("lo", ignorenulls=True).over(order)).where("is_row = 1").select("pos", "lo")
+def latest_start(rows: DataFrame, held: DataFrame, width: int = 4096) -> DataFrame:
+    """The latest piece start at or before each row, by union and a running last in blocks.
 
+    Every block also gets the start in force where it begins, so blocks are independent
+    and no task orders a whole series.
+    """
+    block = F.floor(F.col("pos") / width).alias("block")
+    held = measures.small(held.select("series", F.col("lo").alias("start")))
+    rows = rows.select("series", "pos", F.lit(None).cast("long").alias("lo"), F.lit(1).alias("is_row"), block)
+    begun = rows.select("series", "block").distinct().join(held, "series").where(F.col("start") <= F.col("block") * width)
+    begun = begun.groupBy("series", "block").agg(F.max("start").alias("lo")).select("series", (F.col("block") * width).alias("pos"), "lo", F.lit(0).alias("is_row"), "block")
+    starts = held.select("series", F.col("start").alias("pos"), F.col("start").alias("lo"), F.lit(0).alias("is_row"), F.floor(F.col("start") / width).alias("block"))
+    order = Window.partitionBy("series", "block").orderBy("pos", "is_row").rowsBetween(Window.unboundedPreceding, 0)
+    return rows.unionByName(begun).unionByName(starts).withColumn("lo", F.last("lo", ignorenulls=True).over(order)).where("is_row = 1").select("pos", "lo")
 
-@query(f"SELECT pos, lo FROM (SELECT pos FROM ({EV}) WHERE pos < 1000) JOIN ({_PIECES}) ON pos BETWEEN lo AND hi")
+
+@query(f"SELECT pos, lo FROM ({EV}) JOIN ({_PIECES}) ON pos BETWEEN lo AND hi")
 def asof_piece(spark, sf):
-    return latest_start(events(spark, sf).where("pos < 1000"), pieces(spark))
+    return latest_start(events(spark, sf), pieces(spark, sf))
 
 
 @query()
@@ -112,13 +127,14 @@ def asof_piece_whole(spark, sf):
 
 def overlay(h: DataFrame, g: DataFrame) -> DataFrame:
     """Pieces of two histograms that share positions, and how many they share."""
-    h, g = h.alias("h"), g.alias("g")
-    return h.join(F.broadcast(g), (F.col("h.lo") <= F.col("g.hi")) & (F.col("g.lo") <= F.col("h.hi"))).select(F.col("h.piece").alias("a"), F.col("g.piece").alias("b"), (F.least("h.hi", "g.hi") - F.greatest("h.lo", "g.lo") + 1).alias("shared"))
+    h = h.alias("h")
+    return h.join(measures.small(g).alias("g"), (F.col("h.lo") <= F.col("g.hi")) & (F.col("g.lo") <= F.col("h.hi"))).select(F.col("h.piece").alias("a"), F.col("g.piece").alias("b"), (F.least("h.hi", "g.hi") - F.greatest("h.lo", "g.lo") + 1).alias("shared"))
 
 
-@query(f"WITH h AS ({_PIECES}), g AS (SELECT piece, lo + 60 AS lo, hi + 60 AS hi FROM h) SELECT h.piece AS a, g.piece AS b, least(h.hi, g.hi) - greatest(h.lo, g.lo) + 1 AS shared FROM h JOIN g ON h.lo <= g.hi AND g.lo <= h.hi")
+@query(f"WITH h AS ({_PIECES}), g AS (SELECT piece, lo + n // 16 AS lo, hi + n // 16 AS hi FROM h) SELECT h.piece AS a, g.piece AS b, least(h.hi, g.hi) - greatest(h.lo, g.lo) + 1 AS shared FROM h JOIN g ON h.lo <= g.hi AND g.lo <= h.hi")
 def hist_overlay(spark, sf):
-    return overlay(pieces(spark), pieces(spark).select("piece", (F.col("lo") + 60).alias("lo"), (F.col("hi") + 60).alias("hi")))
+    shift = F.floor(F.col("n") / 16)
+    return overlay(pieces(spark, sf), pieces(spark, sf).select("piece", (F.col("lo") + shift).alias("lo"), (F.col("hi") + shift).alias("hi")))
 
 
 @query()
@@ -153,11 +169,24 @@ def error_cube(spark, sf):
     return accounts(spark, sf).cube("r_name", "c_mktsegment").agg((F.max("v") - F.min("v")).alias("span"))
 
 
-@query("WITH d AS (SELECT a.item_id AS a, b.item_id AS b, levenshtein(left(regexp_replace(a.text, '[^ -~]', '', 'g'), 40), left(regexp_replace(b.text, '[^ -~]', '', 'g'), 40)) AS d FROM benchmark a JOIN benchmark b ON a.item_id < b.item_id) SELECT count(*) AS pairs, min(d) AS nearest, max(d) AS farthest FROM d")
+#: DuckDB measures bytes and Spark characters, so one character stands for each that is not ASCII.
+_PLAIN = "regexp_replace({}, '[^ -~]', '?', 'g')"
+
+
+@query(f"WITH t AS (SELECT item_id, {_PLAIN.format('text')} AS t FROM benchmark), d AS (SELECT levenshtein(a.t, b.t) AS d FROM t a JOIN t b ON a.item_id < b.item_id) SELECT count(*) AS pairs, min(d) AS nearest, max(d) AS farthest FROM d")
 def pair_distances(spark, sf):
-    """Prefixes of 40 ASCII characters, as the SQL fixes; whole texts are below."""
+    """Edit distances of all pairs of whole texts, characters beyond ASCII as one sign."""
     b = prep.load(spark, sf, "benchmark", ["item_id", "text"])
-    return distance_range(b.select("item_id", F.substring(F.regexp_replace("text", "[^ -~]", ""), 1, 40).alias("t")))
+    return distance_range(b.select("item_id", F.regexp_replace("text", "[^ -~]", "?").alias("t")))
+
+
+@query("WITH e AS (SELECT vec_id, list_transform(embedding, lambda y: CAST(floor(CAST(y AS DOUBLE) * 1000) AS BIGINT)) AS v FROM embeddings) SELECT count(*) AS pairs, CAST(min(d) AS BIGINT) AS nearest, CAST(max(d) AS BIGINT) AS farthest FROM (SELECT list_sum(list_transform(list_zip(a.v, b.v), lambda z: (z[1] - z[2]) * (z[1] - z[2]))) AS d FROM e a JOIN e b ON a.vec_id < b.vec_id)")
+def pair_distances_embeddings(spark, sf):
+    """Squared distances of all pairs of vectors."""
+    e = prep.embedding_points(spark, sf)
+    a = e.select(F.col("id").alias("i"), F.col("payload").alias("u"))
+    d = a.join(measures.small(e), F.col("i") < F.col("id")).select(l2_sq(F.col("u"), F.col("payload")).alias("d"))
+    return d.agg(F.count(F.lit(1)).alias("pairs"), F.min("d").alias("nearest"), F.max("d").alias("farthest"))
 
 
 @query()
@@ -168,7 +197,7 @@ def pair_distances_whole(spark, sf):
 
 def distance_range(b: DataFrame) -> DataFrame:
     a = b.select(F.col("item_id").alias("i"), F.col("t").alias("u"))
-    d = a.join(F.broadcast(b), F.col("i") < F.col("item_id")).select(F.levenshtein("u", "t").cast("long").alias("d"))
+    d = a.join(measures.small(b), F.col("i") < F.col("item_id")).select(F.levenshtein("u", "t").cast("long").alias("d"))
     return d.agg(F.count(F.lit(1)).alias("pairs"), F.min("d").alias("nearest"), F.max("d").alias("farthest"))
 
 
@@ -252,7 +281,7 @@ def positions(spark, sf):
 
 @query(f"WITH h AS ({_PIECES}) SELECT piece, lo, lead(lo) OVER (ORDER BY piece) - 1 AS before_next, first_value(lo) OVER (ORDER BY piece) AS start FROM h")
 def piece_edges(spark, sf):
-    return edges(pieces(spark))
+    return edges(pieces(spark, sf))
 
 
 @query()
@@ -351,7 +380,7 @@ def summary_map(spark, sf):
 
 @query(f"WITH h AS ({_PIECES}) SELECT event_id AS pos, piece FROM events JOIN h ON event_id BETWEEN lo AND hi")
 def hist_lookup(spark, sf):
-    return lookup(events(spark, sf), pieces(spark))
+    return lookup(events(spark, sf), pieces(spark, sf))
 
 
 @query()
@@ -362,7 +391,7 @@ def hist_lookup_whole(spark, sf):
 def lookup(rows: DataFrame, held: DataFrame) -> DataFrame:
     """Pieces by position through the summary held as one array per series."""
     held = held.groupBy("series").agg(F.sort_array(F.collect_list(F.struct("lo", "hi", "piece"))).alias("h"))
-    rows = rows.join(F.broadcast(held), "series")
+    rows = rows.join(measures.small(held), "series")
     found = F.filter("h", lambda p: F.col("pos").between(p.lo, p.hi))
     return rows.select("pos", F.get(found, F.lit(0)).piece.alias("piece")).where("piece is not null")
 
@@ -397,11 +426,59 @@ def window_summaries(spark, sf):
     return rows.groupBy(F.window("ts", "6 hours").start.alias("start")).agg(F.count(F.lit(1)).alias("n"), (F.max(x) - F.min(x)).alias("span")).select(F.col("start").cast("timestamp_ntz").alias("start"), "n", "span")
 
 
-@query()
+_SESSIONS = """WITH e AS (SELECT user_id, ts, value, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 2 HOURS THEN 0 ELSE 1 END AS fresh FROM events),
+s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS number FROM e)
+SELECT user_id, min(ts) AS start, count(*) AS n, max(CAST(round(value * 100) AS BIGINT)) - min(CAST(round(value * 100) AS BIGINT)) AS span FROM s GROUP BY user_id, number"""
+
+
+@query(_SESSIONS)
 def session_summaries(spark, sf):
     rows = prep.load(spark, sf, "events", ["user_id", "ts", "value"])
     x = prep.cents("value")
-    return rows.groupBy("user_id", F.session_window("ts", "2 hours").start.alias("start")).agg(F.count(F.lit(1)).alias("n"), (F.max(x) - F.min(x)).alias("span"))
+    spans = rows.groupBy("user_id", F.session_window("ts", "2 hours").alias("session")).agg(F.count(F.lit(1)).alias("n"), (F.max(x) - F.min(x)).alias("span"))
+    return spans.select("user_id", F.col("session.start").cast("timestamp_ntz").alias("start"), "n", "span")
+
+
+def _ladders(pieces: DataFrame) -> DataFrame:
+    return pieces.groupBy("series").agg(F.sum("n").alias("n"), (F.count(F.lit(1)) <= 3).alias("size_ok"), F.max(F.abs(F.col("err_true") - F.col("err_claim"))).alias("gap"), F.max("err_true").alias("err"))
+
+
+def _timed(spark, sf):
+    return prep.load(spark, sf, "events", ["event_id", "user_id", "ts", "value"]).select("event_id", "user_id", "ts", prep.cents("value").alias("x"))
+
+
+_WINDOWED = "strftime(time_bucket(INTERVAL {0}, ts{1}){2}, '%Y-%m-%d %H:%M:%S')"
+
+
+@query(exact_sql(f"SELECT {_WINDOWED.format('24 HOURS', '', '')} AS series, event_id AS pos, CAST(round(value * 100) AS BIGINT) AS x FROM events", (3,), "series, lo AS e_star, true AS size_ok, true AS within_bound"))
+def window_ladders(spark, sf):
+    """A ladder per day of events, each against its own optimum."""
+    rows = _timed(spark, sf)
+    found = _ladders(engine.window_hist(rows, "ts", "event_id", "x", 3, 0.1, "24 hours"))
+    days = rows.select(F.date_format(F.window("ts", "24 hours").start, "yyyy-MM-dd HH:mm:ss").alias("day"), "event_id", "x")
+    exact = engine.exact_maxerr(days, "event_id", "x", 3, "day")
+    return found.join(exact, "series").select("series", "e_star", "size_ok", (F.col("err") <= 1.1 * F.col("e_star") / 2 + 1e-6).alias("within_bound"))
+
+
+@query(f"SELECT series, count(*) AS n, true AS size_ok FROM (SELECT {_WINDOWED.format('24 HOURS', '', '')} AS series FROM events UNION ALL SELECT {_WINDOWED.format('24 HOURS', ' - INTERVAL 12 HOURS', ' + INTERVAL 12 HOURS')} FROM events) GROUP BY series")
+def sliding_ladders(spark, sf):
+    """A ladder per day that begins at midnight or at noon."""
+    return _ladders(engine.window_hist(_timed(spark, sf), "ts", "event_id", "x", 3, 0.1, "24 hours", "12 hours")).select("series", "n", "size_ok")
+
+
+@query(f"SELECT user_id || ' ' || strftime(start, '%Y-%m-%d %H:%M:%S') AS series, n, true AS size_ok FROM ({_SESSIONS})")
+def session_ladders(spark, sf):
+    """A ladder per session of a user: gaps of two hours part them."""
+    return _ladders(engine.window_hist(_timed(spark, sf), "ts", "event_id", "x", 3, 0.1, "2 hours", session=True, key="user_id")).select("series", "n", "size_ok")
+
+
+@query("SELECT CAST(user_id AS VARCHAR) AS series, count(*) AS n FROM events GROUP BY 1")
+def summary_json(spark, sf):
+    """Histograms per user as one JSON text each, and back; their counts add up to the rows."""
+    held = engine.maxerr_hist(prep.user_series(spark, sf), "pos", "x", 4, 0.1, "series")
+    text = held.groupBy("series").agg(F.to_json(F.sort_array(F.collect_list(F.struct("piece", "lo", "hi", "n", "rep", "err_claim")))).alias("summary"))
+    back = text.select("series", F.explode(F.from_json("summary", "array<struct<piece:int,lo:bigint,hi:bigint,n:bigint,rep:double,err_claim:double>>")).alias("p"))
+    return back.groupBy("series").agg(F.sum("p.n").alias("n"))
 
 
 @query("SELECT CAST(user_id AS VARCHAR) AS series, count(*) AS n, true AS size_ok FROM events GROUP BY 1")
@@ -423,29 +500,68 @@ def sql_vopt_hist(spark, sf):
 def sql_kcenter(spark, sf):
     sqlsurface.register(spark)
     prep.balance_points(spark, sf).select(F.lit("all").alias("series"), "id", "payload").createOrReplaceTempView("ladder_points")
-    return spark.sql("SELECT CAST(sum(n) AS BIGINT) AS n, count(*) <= 10 AS size_ok FROM kcenter(TABLE(SELECT series, id, payload FROM ladder_points) PARTITION BY series ORDER BY (id), 10, 0.2D)")
+    return spark.sql("SELECT CAST(sum(n) AS BIGINT) AS n, count(*) <= 10 AS size_ok FROM kcenter(TABLE(SELECT series, id, payload FROM ladder_points) PARTITION BY series ORDER BY (id), 10, 0.2D, 'absolute')")
+
+
+@query("SELECT count(*) AS n, true AS size_ok FROM embeddings")
+def sql_kcenter_vectors(spark, sf):
+    """The table function over vectors."""
+    sqlsurface.register(spark)
+    prep.embedding_points(spark, sf).select(F.lit("all").alias("series"), "id", "payload").createOrReplaceTempView("ladder_vectors")
+    return spark.sql("SELECT CAST(sum(n) AS BIGINT) AS n, count(*) <= 10 AS size_ok FROM kcenter(TABLE(SELECT series, id, payload FROM ladder_vectors) PARTITION BY series ORDER BY (id), 10, 0.2D, 'l2')")
+
+
+@query("SELECT true AS size_ok, true AS budget_ok")
+def sql_kcenter_budget(spark, sf):
+    sqlsurface.register(spark)
+    prep.part_points(spark, sf).select(F.lit("all").alias("series"), "id", "payload", "cost").createOrReplaceTempView("ladder_costs")
+    return spark.sql("SELECT count(*) BETWEEN 1 AND 5 AS size_ok, sum(cost) <= 1000000 AS budget_ok FROM kcenter_budget(TABLE(SELECT series, id, payload, cost FROM ladder_costs) PARTITION BY series ORDER BY (id), 5, 0.2D, 'absolute', 1000000D)")
 
 
-@query("SELECT true AS size_ok")
+@query("SELECT count(*) AS n, true AS size_ok FROM customer")
 def sql_kmedian(spark, sf):
     sqlsurface.register(spark)
     prep.balance_points(spark, sf).select(F.lit("all").alias("series"), "id", "payload").createOrReplaceTempView("ladder_points")
-    return spark.sql("SELECT count(*) <= 5 AS size_ok FROM kmedian(TABLE(SELECT series, id, payload FROM ladder_points) PARTITION BY series ORDER BY (id), 5, 0.5D)")
+    return spark.sql("SELECT CAST(sum(n) AS BIGINT) AS n, count(*) <= 5 AS size_ok FROM kmedian(TABLE(SELECT series, id, payload FROM ladder_points) PARTITION BY series ORDER BY (id), 5, 0.5D, 'absolute', 65536)")
+
+
+@query("WITH e AS (SELECT event_id, CAST(round(value * 100) AS BIGINT) AS v FROM events), c AS (SELECT i AS center, i * 10000 AS p FROM range(4) t(i)) SELECT event_id, CAST(center AS INT) AS center FROM (SELECT event_id, center, row_number() OVER (PARTITION BY event_id ORDER BY abs(v - p), center) AS rn FROM e, c) WHERE rn = 1")
+def sql_nearest_center(spark, sf):
+    sqlsurface.register(spark)
+    prep.load(spark, sf, "events", ["event_id", "value"]).select("event_id", prep.cents("value").alias("x")).createOrReplaceTempView("ladder_events")
+    return spark.sql("SELECT event_id, nearest_center(x, array(0D, 10000D, 20000D, 30000D)) AS center FROM ladder_events")
+
+
+@query("WITH e AS (SELECT vec_id, list_transform(embedding, lambda y: CAST(floor(CAST(y AS DOUBLE) * 1000) AS BIGINT)) AS v FROM embeddings), f AS (SELECT v AS w FROM e ORDER BY vec_id LIMIT 1) SELECT vec_id, CAST(list_sum(list_transform(list_zip(v, w), lambda z: abs(z[1] - z[2]))) AS BIGINT) AS l1, CAST(list_max(list_transform(list_zip(v, w), lambda z: abs(z[1] - z[2]))) AS BIGINT) AS linf FROM e, f")
+def sql_metric_distance(spark, sf):
+    """L1 and L-infinity to the first vector."""
+    sqlsurface.register(spark)
+    points = prep.embedding_points(spark, sf).select(F.col("id").alias("vec_id"), F.col("payload").cast("array<double>").alias("v"))
+    points.createOrReplaceTempView("ladder_doubles")
+    return spark.sql("WITH f AS (SELECT v AS w FROM ladder_doubles ORDER BY vec_id LIMIT 1) SELECT vec_id, CAST(metric_distance('l1', v, w) AS BIGINT) AS l1, CAST(metric_distance('linf', v, w) AS BIGINT) AS linf FROM ladder_doubles CROSS JOIN f")
+
+
+@query("SELECT user_id, count(*) AS n, true AS same FROM events GROUP BY 1")
+def sql_sse(spark, sf):
+    """The SSE of each user's values from combined aggregates, against the one from the rows."""
+    sqlsurface.register(spark)
+    prep.load(spark, sf, "events", ["user_id", "value"]).select("user_id", prep.cents("value").cast("double").alias("x")).createOrReplaceTempView("ladder_values")
+    return spark.sql("SELECT user_id, count(*) AS n, abs(sse(count(x), sum(x), sum(x * x)) - var_pop(x) * count(x)) <= 1e-9 * sum(x * x) AS same FROM ladder_values GROUP BY user_id")
 
 
 @query("SELECT user_id, CAST(max(CAST(round(value * 100) AS BIGINT)) - min(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS span FROM events GROUP BY 1")
 def sql_hist_error(spark, sf):
-    """The aggregate: half the range, doubled to an integer."""
+    """Half the range, doubled to an integer, from aggregates that combine before the shuffle."""
     sqlsurface.register(spark)
     prep.load(spark, sf, "events", ["user_id", "value"]).select("user_id", prep.cents("value").alias("x")).createOrReplaceTempView("ladder_values")
-    return spark.sql("SELECT user_id, CAST(2 * hist_error(x) AS BIGINT) AS span FROM ladder_values GROUP BY user_id")
+    return spark.sql("SELECT user_id, CAST(2 * half_range(min(x), max(x)) AS BIGINT) AS span FROM ladder_values GROUP BY user_id")
 
 
-@query("SELECT item_id, levenshtein(left(regexp_replace(text, '[^ -~]', '', 'g'), 20), 'reference text') AS d FROM benchmark")
+@query(f"SELECT item_id, levenshtein({_PLAIN.format('text')}, 'reference text') AS d FROM benchmark")
 def sql_edit_distance(spark, sf):
     sqlsurface.register(spark)
     prep.load(spark, sf, "benchmark", ["item_id", "text"]).createOrReplaceTempView("ladder_items")
-    return spark.sql("SELECT item_id, edit_distance(substring(regexp_replace(text, '[^ -~]', ''), 1, 20), 'reference text') AS d FROM ladder_items")
+    return spark.sql("SELECT item_id, CAST(edit_distance(regexp_replace(text, '[^ -~]', '?'), 'reference text') AS BIGINT) AS d FROM ladder_items")
 
 
 @query()
@@ -453,7 +569,7 @@ def sql_edit_distance_whole(spark, sf):
     """As above, on whole texts."""
     sqlsurface.register(spark)
     prep.load(spark, sf, "benchmark", ["item_id", "text"]).createOrReplaceTempView("ladder_items")
-    return spark.sql("SELECT item_id, edit_distance(text, 'reference text') AS d FROM ladder_items")
+    return spark.sql("SELECT item_id, CAST(edit_distance(text, 'reference text') AS BIGINT) AS d FROM ladder_items")
 
 
 QUERIES, SQL = Q, S

@@ -1,119 +1,120 @@
-"""The methods as SQL functions: table functions over ordered input, and aggregates."""
+"""The methods as SQL functions: table functions over ordered input, and scalar functions."""
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.metrics import METRICS, edit_distance
-from ..operators.kcenter import KCenterRun
+from ..functions.metrics import metric
+from ..operators.engine import names_of, table_of
+from ..operators.kcenter import BudgetRung, KCenterRun, budget_choice
 from ..operators.kmedian import KMedianRun
 from ..operators.maxerr import MaxErrorRun
 from ..operators.vopt import VOptRun
 
+_HIST = "series string, piece int, lo long, hi long, n long, rep double, err_claim double"
+_CENTER = "series string, center int, id string, n long, radius_claim double"
+_CHOSEN = "series string, guess double, pivot string, id string, cost double"
+
 
-class _Pieces:
-    """Rows (series, pos, x) of one partition, in the query's order."""
+def _rows(found: list[dict], schema: str) -> pa.RecordBatch:
+    names = names_of(schema)
+    return table_of([{n: r.get(n) for n in names} for r in found], schema)
+
+
+class _Table:
+    """One partition of the input, batch by batch in the query's order; rows without a value are left out."""
 
     def __init__(self):
-        self.run, self.held, self.series = None, [], None
+        self.run, self.series = None, None
 
-    def _take(self, row, make) -> None:
+    def _take(self, batch: pa.RecordBatch, value: str, make) -> pa.RecordBatch:
         if self.run is None:
-            self.run, self.series = make(), str(row["series"])
-        if row["x"] is not None:
-            self.held.append((row["pos"], row["x"]))
-        if len(self.held) >= 4096:
-            self._flush()
-
-    def _flush(self) -> None:
-        if self.held:
-            pos, x = zip(*self.held)
-            self.run.feed(np.array(x, dtype=float), np.array(pos))
-            self.held = []
+            self.run, self.series = make(), str(batch.column("series")[0].as_py())
+        return batch.filter(batch.column(value).is_valid())
 
-    def terminate(self):
-        if self.run is not None:
-            self._flush()
-            for p in self.run.pieces():
-                yield self.series, p["piece"], p["lo"], p["hi"], p["n"], float(p["rep"]), float(p["err_claim"])
+    def _histogram(self, batch: pa.RecordBatch, make) -> None:
+        kept = self._take(batch, "x", make)
+        if kept.num_rows:
+            self.run.feed(np.asarray(kept.column("x").to_numpy(zero_copy_only=False), dtype=float), kept.column("pos").to_numpy(zero_copy_only=False))
+
+    def _points(self, batch: pa.RecordBatch, make, *more: str) -> None:
+        kept = self._take(batch, "payload", make)
+        if kept.num_rows:
+            self.run.feed(list(map(str, kept.column("id").to_pylist())), kept.column("payload").to_pylist(), *[kept.column(c).to_pylist() for c in more])
 
+    def _out(self, found: list[dict], schema: str):
+        yield _rows([r | {"series": self.series} for r in found], schema)
 
-class MaxErrHist(_Pieces):
-    def eval(self, row, buckets: int, eps: float):
-        self._take(row, lambda: MaxErrorRun(buckets, eps))
 
+class MaxErrHist(_Table):
+    def eval(self, batch: pa.RecordBatch, buckets: pa.Array, eps: pa.Array):
+        self._histogram(batch, lambda: MaxErrorRun(buckets[0].as_py(), eps[0].as_py()))
+        return iter(())
 
-class VOptHist(_Pieces):
-    def eval(self, row, buckets: int, eps: float):
-        self._take(row, lambda: VOptRun(buckets, eps))
+    def terminate(self):
+        yield from self._out(self.run.pieces() if self.run else [], _HIST)
 
 
-class _Centers:
-    """Rows (series, id, payload) of one partition; numeric payloads, distance on the line."""
+class VOptHist(_Table):
+    def eval(self, batch: pa.RecordBatch, buckets: pa.Array, eps: pa.Array):
+        self._histogram(batch, lambda: VOptRun(buckets[0].as_py(), eps[0].as_py()))
+        return iter(())
 
-    def __init__(self):
-        self.run, self.series, self.ids, self.payloads = None, None, [], []
+    def terminate(self):
+        yield from self._out(self.run.pieces() if self.run else [], _HIST)
 
-    def _take(self, row, make) -> None:
-        if self.run is None:
-            self.run, self.series = make(), str(row["series"])
-        if row["payload"] is not None:
-            self.ids.append(str(row["id"]))
-            self.payloads.append(row["payload"])
-        if len(self.ids) >= 1024:
-            self._flush()
 
-    def _flush(self) -> None:
-        if self.ids:
-            self.run.feed(self.ids, self.payloads)
-            self.ids, self.payloads = [], []
+class KCenterTable(_Table):
+    def eval(self, batch: pa.RecordBatch, k: pa.Array, eps: pa.Array, distance: pa.Array):
+        self._points(batch, lambda: KCenterRun(k[0].as_py(), eps[0].as_py(), metric(distance[0].as_py())))
+        return iter(())
+
+    def terminate(self):
+        yield from self._out(self.run.centers() if self.run else [], _CENTER)
 
 
-class KCenterTable(_Centers):
-    def eval(self, row, k: int, eps: float):
-        self._take(row, lambda: KCenterRun(k, eps, METRICS["absolute"]))
+class KCenterBudgetTable(_Table):
+    def eval(self, batch: pa.RecordBatch, k: pa.Array, eps: pa.Array, distance: pa.Array, budget: pa.Array):
+        self.budget = float(budget[0].as_py())
+        self._points(batch, lambda: KCenterRun(k[0].as_py(), eps[0].as_py(), metric(distance[0].as_py()), kind=BudgetRung), "cost")
+        return iter(())
 
     def terminate(self):
-        if self.run is not None:
-            self._flush()
-            for c in self.run.centers():
-                yield self.series, c["center"], c["id"], c["n"], float(c["radius_claim"])
+        yield from self._out(budget_choice(self.run, self.budget) if self.run else [], _CHOSEN)
 
 
-class KMedianTable(_Centers):
-    def eval(self, row, k: int, eps: float):
-        self._take(row, lambda: KMedianRun(k, eps, METRICS["absolute"], n_hint=1 << 20, copies=4))
+class KMedianTable(_Table):
+    def eval(self, batch: pa.RecordBatch, k: pa.Array, eps: pa.Array, distance: pa.Array, n_hint: pa.Array):
+        self._points(batch, lambda: KMedianRun(k[0].as_py(), eps[0].as_py(), metric(distance[0].as_py()), n_hint=max(2, n_hint[0].as_py())))
+        return iter(())
 
     def terminate(self):
-        if self.run is not None:
-            self._flush()
-            for i, m in enumerate(self.run.medians()):
-                yield self.series, i, str(m[0]), int(m[2]), 0.0
+        found = self.run.medians() if self.run else []
+        yield from self._out([{"center": i, "id": str(m[0]), "n": int(m[2]), "radius_claim": 0.0} for i, m in enumerate(found)], _CENTER)
 
 
-_HIST = "series string, piece int, lo long, hi long, n long, rep double, err_claim double"
-_CENTER = "series string, center int, id string, n long, radius_claim double"
+_TABLES = {"maxerr_hist": (MaxErrHist, _HIST), "vopt_hist": (VOptHist, _HIST), "kcenter": (KCenterTable, _CENTER), "kcenter_budget": (KCenterBudgetTable, _CHOSEN), "kmedian": (KMedianTable, _CENTER)}
+#: Scalar functions stay expressions: they are expanded into the plan. half_range and sse
+#: take the aggregates that Spark combines before the shuffle.
+_SCALARS = {
+    "half_range(low DOUBLE, high DOUBLE) RETURNS DOUBLE": "(high - low) / 2",
+    "sse(n BIGINT, total DOUBLE, squares DOUBLE) RETURNS DOUBLE": "CASE WHEN n > 0 THEN greatest(0D, squares - total * total / n) ELSE 0D END",
+    "edit_distance(a STRING, b STRING) RETURNS INT": "levenshtein(a, b)",
+    "metric_distance(kind STRING, a ARRAY<DOUBLE>, b ARRAY<DOUBLE>) RETURNS DOUBLE": """CASE kind
+        WHEN 'l1' THEN aggregate(zip_with(a, b, (x, y) -> abs(x - y)), 0D, (s, v) -> s + v)
+        WHEN 'l2' THEN sqrt(aggregate(zip_with(a, b, (x, y) -> (x - y) * (x - y)), 0D, (s, v) -> s + v))
+        WHEN 'linf' THEN array_max(zip_with(a, b, (x, y) -> abs(x - y))) END""",
+    "nearest_center(payload DOUBLE, centers ARRAY<DOUBLE>) RETURNS INT": "CAST(array_position(transform(centers, c -> abs(c - payload)), array_min(transform(centers, c -> abs(c - payload)))) - 1 AS INT)",
+}
 
 
 def register(spark: SparkSession) -> None:
-    """Makes maxerr_hist, vopt_hist, kcenter, kmedian (tables), hist_error (aggregate) and
-    edit_distance (scalar) known to SQL."""
-    for name, of, schema in (("maxerr_hist", MaxErrHist, _HIST), ("vopt_hist", VOptHist, _HIST), ("kcenter", KCenterTable, _CENTER), ("kmedian", KMedianTable, _CENTER)):
-        spark.udtf.register(name, F.udtf(of, returnType=schema))
-
-    @F.pandas_udf("double")
-    def hist_error(x: pd.Series) -> float:
-        return float(x.max() - x.min()) / 2 if len(x) else 0.0
-
-    @F.pandas_udf("long")
-    def edits(pairs: Iterator[tuple[pd.Series, pd.Series]]) -> Iterator[pd.Series]:
-        for a, b in pairs:
-            yield pd.Series([int(edit_distance(x, y)) for x, y in zip(a, b)])
-
-    spark.udf.register("hist_error", hist_error)
-    spark.udf.register("edit_distance", edits)
+    """Makes the table functions maxerr_hist, vopt_hist, kcenter, kcenter_budget and kmedian and the
+    scalar functions half_range, sse, edit_distance, metric_distance and nearest_center known to SQL."""
+    for name, (of, schema) in _TABLES.items():
+        spark.udtf.register(name, F.arrow_udtf(of, returnType=schema))
+    for head, body in _SCALARS.items():
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURN {body}")
