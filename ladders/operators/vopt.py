@@ -188,9 +188,13 @@ class BandedDP:
 class VOptRun:
     """Two neighbouring bands; ``bands`` False gives the single unbanded baseline."""
 
-    def __init__(self, buckets: int, eps: float, bands: bool = True):
+    def __init__(self, buckets: int, eps: float, bands: bool = True, objective: str = "sse", chunk: int = 1024):
         if buckets < 1:
             raise ValueError("at least one bucket")
+        if objective not in ("sse", "l2"):
+            raise ValueError("objective is 'sse' or 'l2'")
+        eps = eps if objective == "sse" else (1 + eps) ** 2 - 1  # 1 + eps on the root
+        self.chunk = chunk
         self.b, self.eps, self.bands, self.stats = buckets, eps, bands, RunStats()
         self.runs: list[list] = []  # exact prefix: [last position, items, value]
         self.first: int | None = None
@@ -211,8 +215,8 @@ class VOptRun:
             at = self._prefix(x, pos)
             if self.base is None:
                 return
-        for lo in range(at, len(x), 1024):
-            part = slice(lo, min(len(x), lo + 1024))
+        for lo in range(at, len(x), self.chunk):
+            part = slice(lo, min(len(x), lo + self.chunk))
             self._advance(x[part], np.ones(part.stop - lo), pos[part])
 
     def _prefix(self, x: np.ndarray, pos: np.ndarray) -> int:
@@ -312,8 +316,10 @@ def exact_vopt(x: np.ndarray, buckets: int, w: np.ndarray | None = None) -> tupl
     return float(best[-1]), ends[::-1]
 
 
-def vopt_hist(df: DataFrame, pos: str, x: str, buckets: int, eps: float, key: str | None = None, bands: bool = True, report: bool = False) -> DataFrame:
-    """One-pass V-optimal histograms, (1 + eps) in SSE; ``bands`` False is the baseline.
+def vopt_hist(df: DataFrame, pos: str, x: str, buckets: int, eps: float, key: str | None = None, bands: bool = True, report: bool = False, objective: str = "sse") -> DataFrame:
+    """One-pass V-optimal histograms; ``bands`` False is the baseline.
+
+    The factor 1 + eps is on the sum of squares ('sse') or on its root ('l2').
 
     err_claim is the bucket's SSE on the substituted data. Null and NaN values are left
     out; a series of at most ``buckets`` runs is exact.
@@ -323,7 +329,7 @@ def vopt_hist(df: DataFrame, pos: str, x: str, buckets: int, eps: float, key: st
         yield table_of([run.report() | {"series": series}], RUN_SCHEMA) if report else table_of([p | {"series": series} for p in run.pieces()], HIST_SCHEMA)
 
     rows = clean_series(df, key, pos, x)
-    return per_series(rows, "series", ["pos"], lambda: VOptRun(buckets, eps, bands), lambda run, b: run.feed(b["x"].to_numpy(zero_copy_only=False), b["pos"].to_numpy(zero_copy_only=False)), finish, RUN_SCHEMA if report else HIST_SCHEMA)
+    return per_series(rows, "series", ["pos"], lambda: VOptRun(buckets, eps, bands, objective), lambda run, b: run.feed(b["x"].to_numpy(zero_copy_only=False), b["pos"].to_numpy(zero_copy_only=False)), finish, RUN_SCHEMA if report else HIST_SCHEMA)
 
 
 def exact_vopt_df(df: DataFrame, pos: str, x: str, buckets: int, key: str | None = None) -> DataFrame:

@@ -285,10 +285,15 @@ def exact_vopt_monthly(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def vopt_sse(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """SSE over all rows of the one-pass histogram, from the rows themselves."""
-    rows = prep.orders_monthly(spark, sf_dir)
-    pieces = vopt_hist(rows, "pos", "x", 8, 0.2, "series")
-    return measures.err_sse(rows, pieces)
+    """(objective, e_star, within_bound): SSE of the one-pass histogram from the rows themselves, for
+    both objectives, against the exact optimum, which is shown in units of 10**13."""
+    rows, out = prep.orders_monthly(spark, sf_dir), None
+    best = exact_vopt_df(rows, "pos", "x", 8, "series").groupBy("series").agg(F.max("sse").alias("best"))
+    for objective, factor in (("sse", 1.2), ("l2", 1.2**2)):
+        err = measures.err_sse(rows, vopt_hist(rows, "pos", "x", 8, 0.2, "series", objective=objective)).join(best, "series")
+        part = err.select(F.lit(objective).alias("objective"), F.round(F.col("best") / 1e13).cast("long").alias("e_star"), (F.col("sse") <= factor * F.col("best") * (1 + 1e-9)).alias("within_bound"))
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 # claims, lookups, sweeps ------------------------------------------------------------------
@@ -485,6 +490,7 @@ SQL = {
     "naive_histograms": _NAIVE,
     "vopt_orders_monthly": f"SELECT * FROM (SELECT 'B=' || k || ' ' || w AS case_id, edges, true AS within_bound, true AS size_ok FROM ({_exact_vopt_sql(f'k, {_EDGES} AS edges', 'AND k IN (1, 2, 4, 8)')}), (VALUES ('bands'), ('unbanded')) v(w))",
     "exact_vopt_monthly": f"SELECT CAST(g - 1 AS INT) AS piece, CAST(string_split(edges, ',')[g] AS BIGINT) AS hi FROM ({_exact_vopt_sql(f'{_EDGES} AS edges', 'AND k = 4')}), range(1, 5) r(g)",
+    "vopt_sse": f"SELECT objective, e_star, true AS within_bound FROM ({_exact_vopt_sql('CAST(round(err / 1e13) AS BIGINT) AS e_star', 'AND k = 8')}), (VALUES ('sse'), ('l2')) v(objective)",
     "vopt_events": "SELECT 'B=8' AS case_id, true AS within_bound, true AS size_ok",
     "claims_events": exact_sql(SERIES_SQL["events"], (8,), "'B=8' AS case_id, lo AS e_star, true AS claims_ok, true AS error_ok"),
     "range_sum_from_hist": _RANGE_SUM,

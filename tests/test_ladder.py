@@ -2,7 +2,7 @@ import numpy as np
 import pytest
 
 from ladders.operators.ladder import Ladder, LadderSpec, internal_eps, proven_factor
-from ladders.operators.maxerr import MaxErrorRun, exact_range, greedy
+from ladders.operators.maxerr import MaxErrorRun, exact_range, greedy, merge_pieces
 
 
 @pytest.mark.parametrize("alpha,eps,steps", [(1, 0.1, 25), (1, 0.05, 62), (1, 0.01, 463), (2, 0.1, 32), (3, 0.1, 36), (4, 0.1, 39)])
@@ -66,6 +66,38 @@ def test_repeated_climbs_and_space():
     assert max(peaks) <= r.spec.rungs * 4 + 5  # whatever the magnitude
 
 
+def test_jump_is_the_looped_climb():
+    """Finding the climb from the top rung alone leaves the state that single steps leave."""
+    x = np.floor(np.random.default_rng(7).uniform(1, 50, 300))
+    x[100] = 10.0**7
+    x[200:] *= 10.0**9
+    ends = []
+    for jump in (False, True):
+        r = MaxErrorRun(4, 0.1)
+        r.ladder.jump = jump
+        for lo in range(0, 300, 37):
+            r.feed(x[lo : lo + 37], np.arange(lo, min(300, lo + 37)))
+        ends.append((r.pieces(), r.ladder.answer()["lower_bound"], {k: rung.export() for k, rung in r.ladder.rungs.items()}, r.ladder.stats.n_init, r.ladder.stats.n_climb, r.ladder.stats.n_fail))
+    assert ends[0] == ends[1] and ends[0][4] > 5
+
+
+def test_passes_are_counted():
+    r = run(list(range(50)), 3, 0.1)
+    assert r.ladder.stats.passes == 1
+    r.feed(np.arange(5.0), np.arange(5))
+    assert r.ladder.stats.passes == 2
+
+
+def test_merge_of_many_pieces():
+    """1000 pieces, far more than any number of buckets: the merge is exact."""
+    rng = np.random.default_rng(9)
+    for values in (np.arange(1000), rng.integers(0, 10**6, 1000), rng.normal(size=1000)):
+        pieces = [[i, i, 1, float(v), float(v), float(v), float(v), float(v), float(v * v)] for i, v in enumerate(values)]
+        for buckets in (2, 4, 8):
+            got = max(p[6] - p[5] for p in merge_pieces([list(p) for p in pieces], buckets))
+            assert greedy(values, got, buckets) is not None and greedy(values, np.nextafter(got, 0), buckets) is None
+
+
 def test_state_is_enough():
     x = np.random.default_rng(2).integers(0, 500, 400)
     whole = run(x, 3, 0.1).pieces()

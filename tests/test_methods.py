@@ -29,6 +29,18 @@ def test_exact_vopt_and_bands():
             assert abs(sse - brute_vopt(x, b)) < 1e-6 and ends[-1] == n - 1
     for n in (30, 200):
         for x in (rng.integers(0, 1000, n).astype(float), np.cumsum(rng.integers(0, 9, n)).astype(float), np.floor(rng.uniform(1, 9, n) * 10.0 ** (6 * np.arange(n) / n))):
+            # the batched engine ends with the errors of the item-at-a-time one
+            errors = []
+            for chunk in (1, 7, 1024):
+                run = VOptRun(4, 0.2, chunk=chunk)
+                run.feed(x, np.arange(n))
+                errors.append(sum(p["err_claim"] for p in run.pieces()))
+            assert max(errors) <= 1.2 * min(errors) + 1e-9
+            for objective, factor in (("sse", 1.2), ("l2", 1.2**2)):
+                run = VOptRun(4, 0.2, objective=objective)
+                run.feed(x, np.arange(n))
+                got = sum(((x[p["lo"] : p["hi"] + 1] - x[p["lo"] : p["hi"] + 1].mean()) ** 2).sum() for p in run.pieces())
+                assert got <= factor * exact_vopt(x, 4)[0] * 1.2 + 1e-6
             for bands in (True, False):
                 run = VOptRun(4, 0.2, bands)
                 for lo in range(0, n, 33):
@@ -116,6 +128,35 @@ def test_kmedian():
         other.feed(list(range(400)), v.tolist())
         assert len(other.medians()) <= 3 and cost(other.medians()) <= factor * e
     assert copies_for(0.5, 100) == 10
+    assert sum(m[2] for m in run.medians()) == pytest.approx(sum(m[2] for m in run.weighted()))
+
+
+def test_online_copy_is_item_at_a_time():
+    """Stretches absorbed at once leave a copy as single items do, caps and refused items among them."""
+    from ladders.functions.metrics import METRICS
+    from ladders.operators.kmedian import MedianBatch, Online
+    from ladders.operators.ladder import RunStats
+
+    rng, A = np.random.default_rng(11), METRICS["absolute"]
+    v = rng.integers(0, 1000, 300).astype(float)
+    for price, most, dearest in ((500.0, 1e9, 1e9), (5000.0, 1e9, 4000.0), (50.0, 12, 1e9), (1e12, 1e9, 30.0)):
+        ends = []
+        for step in (300, 64, 1):
+            c, at = Online(price, most, dearest, 3), 0
+            while at < 300 and c.alive:
+                upto = min(300, at + step)
+                batch = MedianBatch(list(range(at, upto)), v[at:upto].reshape(-1, 1), A, RunStats())
+                at += c.run(batch, 0, upto - at, "salt")
+            ends.append((at, c.alive, [i for i, _ in c.medians], np.round(c.weights, 6).tolist(), round(c.cost, 6)))
+        assert ends[0] == ends[1] == ends[2] and sum(ends[0][3]) == ends[0][0]
+
+
+def test_two_terms_of_time():
+    from ladders.operators.measures import two_terms
+
+    a, b = two_terms([100, 1000, 5000, 5000], [10, 10, 10, 90], [0.001 * n + 0.05 * s for n, s in ((100, 10), (1000, 10), (5000, 10), (5000, 90))])
+    assert a == pytest.approx(0.001) and b == pytest.approx(0.05)
+    assert min(two_terms([100, 200], [5, 1], [1.0, 2.5])) >= 0
 
 
 def test_offline_cover_without_pair_table():

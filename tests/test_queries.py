@@ -5,12 +5,13 @@ import math
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from ladders.plans import clustering, hard, histograms, relational
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"kmedian_fixed_grid", "kcenter_documents", "kmedian_acctbal", "hard_hist_many", "kcenter_embeddings"}
+SLOW = {"kmedian_fixed_grid"}
 QUERIES = {n: q for m in (histograms, clustering, hard, relational) for n, q in m.QUERIES.items()}
 SQL = entry.oracle_sql()
 
@@ -179,25 +180,111 @@ def test_whole_text_distances(spark, tmp_path):
     assert sorted(map(tuple, relational.sql_edit_distance_whole(spark, str(tmp_path)).collect())) == want
 
 
-def test_kmedian_copies_follow_n(monkeypatch):
+def test_kmedian_copies_follow_n():
     """No query thins the copies of a guess; they grow with the number of points."""
-    from ladders.operators.kmedian import KMedianRun, copies_for
+    import inspect
 
-    made = []
+    from ladders.functions.metrics import METRICS
+    from ladders.operators.kmedian import KMedianRun, copies_for
+    from ladders.plans import sqlsurface
 
-    class Seen(KMedianRun):
-        def __init__(self, *a, **b):
-            super().__init__(*a, **b)
-            made.append(self)
+    assert KMedianRun(5, 0.5, METRICS["absolute"], 60).ladder.problem.copies == copies_for(0.5, 60) == 9
+    assert not any("copies=" in inspect.getsource(m) for m in (clustering, sqlsurface, relational))
 
-    monkeypatch.setattr(clustering, "KMedianRun", Seen)
-    monkeypatch.setattr(clustering.prep, "balance_points", lambda spark, sf: [37 * i % 1000 for i in range(60)])
-    monkeypatch.setattr(clustering.prep, "embedding_points", lambda spark, sf: [[37 * i % 1000, i] for i in range(60)])
 
-    class Rows(list):
-        drop = select = lambda self, *names: self
+def test_skipped_values_are_counted(spark):
+    from ladders.operators.engine import maxerr_hist
 
-    monkeypatch.setattr(clustering, "whole_points", lambda points, of, schema: Rows(of(list(range(60)), points)))
-    for query in (clustering.kmedian_acctbal, clustering.kmedian_fixed_grid, clustering.kmedian_embeddings):
-        assert all(r["within_bound"] for r in query(None, ""))
-    assert len(made) == 4 and all(run.ladder.problem.copies == copies_for(0.5, 60) == 9 for run in made)
+    df = spark.createDataFrame([("a", 0, 1.0), ("a", 1, None), ("a", 2, float("nan")), ("a", 3, 9.0), ("b", 0, 2.0)], "s string, pos long, x double")
+    assert {(r["series"], r["n"], r["n_skipped"], r["passes"]) for r in maxerr_hist(df, "pos", "x", 2, 0.1, "s", report=True).collect()} == {("a", 2, 2, 1), ("b", 1, 0, 1)}
+
+
+def test_tree_of_many_parts(spark):
+    """256 ranges of a rising series: pieces are merged without a limit on neighbours."""
+    from ladders.operators.engine import maxerr_tree
+
+    rows = spark.range(4096).select(F.col("id").alias("pos"), F.col("id").alias("x"))
+    for parts in (8, 256):
+        got = maxerr_tree(rows, "pos", "x", 8, 0.1, parts).collect()
+        assert len(got) <= 8 and sum(r["n"] for r in got) == 4096 and max(r["vmax"] - r["vmin"] for r in got) <= 2 * 1.1 * 511
+
+
+def test_blocked_walk_and_passes(spark):
+    """Blocks of any size, several errors at once, and the exact optimum by passes."""
+    import numpy as np
+
+    from ladders.operators.engine import exact_ranges, greedy_blocked
+    from ladders.operators.maxerr import exact_range, greedy
+
+    x = np.random.default_rng(6).integers(0, 1000, 3000) + np.arange(3000)
+    rows = spark.createDataFrame([(i, int(v)) for i, v in enumerate(x)], "pos long, x long")
+    for block in (1, 64, 4096, None):
+        found, scans = greedy_blocked(rows.where("pos % 7 <> 3" if block == 64 else "true"), "pos", "x", [1500.0, 1900.0, 700.0], 6, block)
+        at = np.flatnonzero(np.arange(3000) % 7 != 3) if block == 64 else np.arange(3000)
+        for room, pieces in found.items():
+            want = greedy(x[at], room, 6)
+            assert pieces == (None if want is None else [(int(at[a]), int(at[b])) for a, b in want])
+        assert 1 < scans <= 3 * 6 + 4
+        if block == 1:
+            break_even = scans
+    assert break_even >= 1
+    bounds = {b: (0, int(x.max() - x.min())) for b in (2, 5, 9)}
+    assert exact_ranges(rows, "pos", "x", bounds, 7) == {b: exact_range(x, b) for b in bounds}
+    assert exact_ranges(rows, "pos", "x", {4: (10, 10)}) == {4: 10}
+
+
+def test_budget_in_one_pass_and_two(spark):
+    """Against every choice of centers, on random costs and points with repeats; infeasible budgets give nothing."""
+    import numpy as np
+
+    from ladders.functions.metrics import METRICS
+    from ladders.operators.kcenter import brute_radius, kcenter_budget
+
+    rng, of = np.random.default_rng(8), METRICS["absolute"]
+    for trial in range(4):
+        v, costs = rng.integers(0, 200, 12), rng.integers(1, 30, 12)
+        rows = spark.createDataFrame([(i, int(a), int(c)) for i, (a, c) in enumerate(zip(v, costs))], "id long, payload long, cost long")
+        budget = float(np.sort(costs)[:3].sum() + 5)
+        best = brute_radius(v.reshape(-1, 1).astype(float), 3, of, costs, budget)
+        for passes, factor in ((2, 3.2), (1, 7.2)):
+            got = kcenter_budget(rows, "id", "payload", "cost", "absolute", 3, budget, 0.2, passes).collect()
+            at = [int(r["id"]) for r in got]
+            assert 0 < len(at) <= 3 and sum(costs[i] for i in at) <= budget
+            assert np.abs(v[:, None] - v[at][None, :]).min(axis=1).max() <= factor * best + 1e-9
+            assert kcenter_budget(rows, "id", "payload", "cost", "absolute", 3, 0.5, 0.2, passes).count() == 0
+    few = spark.createDataFrame([(0, 5, 9), (1, 5, 2), (2, 90, 4)], "id long, payload long, cost long")
+    for passes in (1, 2):
+        assert {r["id"] for r in kcenter_budget(few, "id", "payload", "cost", "absolute", 3, 6.0, 0.2, passes).collect()} == {"1", "2"} or passes == 2
+
+
+def test_refine_counts_its_passes(spark, small):
+    from ladders.functions import prep
+    from ladders.operators.kcenter import kcenter_refine
+
+    rows = kcenter_refine(prep.balance_points(spark, small), "id", "payload", "absolute", 5, 0.2, 4).collect()
+    assert len(rows) <= 5 and rows[0]["passes"] > 2
+
+
+def test_clusters_cover_all_points(spark):
+    """The traced ladder returns every id once, repeats of a stored point among them."""
+    from ladders.operators.kcenter import kcenter_clusters, kcenter_stream
+
+    values = [5, 5, 9, 5, 70, 9, 200, 201, 900, 5, 903, 70]
+    rows = spark.createDataFrame(list(enumerate(values)), "id long, payload long")
+    got = kcenter_clusters(rows, "id", "payload", "absolute", 3, 0.2).collect()
+    assert sorted(int(r["id"]) for r in got) == list(range(12))
+    centers = kcenter_stream(rows, "id", "payload", "absolute", 3, 0.2).collect()
+    assert sum(r["n"] for r in centers) == 12
+    for c in centers:
+        mine = [values[int(r["id"])] for r in got if r["center_id"] == c["id"]]
+        assert len(mine) == c["n"] and max(abs(values[int(c["id"])] - v) for v in mine) <= c["radius_claim"] + 1e-9
+
+
+def test_missing_corpus_package_leaves_the_rest():
+    """Without the corpus operators' libraries the entry still gives the other queries."""
+    import subprocess
+    import sys
+
+    code = "import sys; sys.modules['zstandard'] = None; import __spark_entry__ as e; q = e.queries(); print(len(q) > 100, any(n.startswith('op1_') for n in q))"
+    done = subprocess.run([sys.executable, "-c", code], cwd=entry.ROOT, capture_output=True, text=True)
+    assert done.stdout.split() == ["True", "False"], done.stderr
