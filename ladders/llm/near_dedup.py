@@ -174,7 +174,7 @@ def _confirm_rest(buckets: DataFrame, labels: DataFrame, texts: DataFrame, sizes
 
     In such a bucket every open pair has a straggler, a member outside the component
     that most members are in. Stragglers are gathered into blocks of about BLOCK, or of
-    about BLOCK_SHINGLES shingles if these are fewer, by the largest bucket they straggle in. A bucket mate is sent once to each block it shares a
+    about BLOCK_SHINGLES shingles if these are fewer, by the main component of the largest bucket they straggle in. A bucket mate is sent once to each block it shares a
     bucket with, and counted there against the shingles of the whole block at once, so
     pairs are never rows. Blocks with many mates are split and their stragglers copied.
     """
@@ -184,13 +184,17 @@ def _confirm_rest(buckets: DataFrame, labels: DataFrame, texts: DataFrame, sizes
     live = durable(named.join(mains.select("bucket", "n", F.col("main.component").alias("main")), "bucket"))
     if not live.limit(1).count():
         return None
-    homes = live.where("component <> main").groupBy("rep").agg(F.max(F.struct("n", "bucket")).alias("home"))
-    homes = homes.select("rep", F.col("home.bucket").alias("bucket")).join(sizes, "rep")
-    crowd = homes.groupBy("bucket").agg(F.greatest(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK)), F.ceil(F.sum("n_shingles") / F.lit(BLOCK_SHINGLES))).cast("long").alias("parts"))
-    homes = _salted(homes).join(_each_salt(crowd), ["bucket", "cell"])
-    homes = durable(homes.select("rep", F.xxhash64("bucket", F.pmod(F.xxhash64("rep"), F.col("parts"))).alias("block")))
+    homes = live.where("component <> main").groupBy("rep").agg(F.max(F.struct("n", "main")).alias("home"))
+    homes = homes.select("rep", F.col("home.main").alias("home")).join(sizes, "rep")
+    crowd = homes.groupBy("home").agg(F.greatest(F.ceil(F.count(F.lit(1)) / F.lit(BLOCK)), F.ceil(F.sum("n_shingles") / F.lit(BLOCK_SHINGLES))).cast("long").alias("parts"))
+    homes = _salted(homes).join(_each_salt(crowd), ["home", "cell"])
+    homes = durable(homes.select("rep", F.xxhash64("home", F.pmod(F.xxhash64("rep"), F.col("parts"))).alias("block")))
+    # buckets of near copies lead to the same blocks: a mate meets each set of blocks once
     where = live.where("component <> main").join(homes, "rep").select("bucket", "block").distinct()
-    mates = durable(_salted(live.select("bucket", "rep")).join(_each_salt(where), ["bucket", "cell"]).select("block", "rep").distinct())
+    sets = durable(where.groupBy("bucket").agg(F.sort_array(F.collect_list("block")).alias("blocks")).withColumn("family", F.xxhash64("blocks")))
+    met = _salted(live.select("bucket", "rep")).join(_each_salt(sets.select("bucket", "family")), ["bucket", "cell"]).select("family", "rep").distinct()
+    blocks = sets.groupBy("family").agg(F.first("blocks").alias("blocks")).select("family", F.explode("blocks").alias("block"))
+    mates = durable(_salted(met).join(_each_salt(blocks), ["family", "cell"]).select("block", "rep").distinct())
     loads = mates.groupBy("block").agg(F.ceil(F.count(F.lit(1)) / F.lit(4 * BLOCK)).cast("int").alias("salts"))
     members = _salted(mates).join(_each_salt(loads), ["block", "cell"]).select("block", F.pmod(F.xxhash64(F.lit(2), "rep"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("role"), "rep")
     heads = homes.join(loads, "block").select("block", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("role"), "rep")
