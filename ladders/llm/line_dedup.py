@@ -104,8 +104,9 @@ def later_runs(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     return runs.groupBy("doc_id", "tie", "run").agg(F.min("first").alias("first"), F.max("last").alias("last")).drop("run")
 
 
-def drop_repeated_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """``docs`` with later repeated runs cut from text, plus n_lines and n_removed_lines.
+def drop_repeated_lines(docs: DataFrame, min_words: int = MIN_WORDS, counts: tuple[str, str] = ("n_lines", "n_removed_lines")) -> DataFrame:
+    """``docs`` with later repeated runs cut from text, plus n_lines and n_removed_lines, or
+    whatever ``counts`` calls them; input columns of these two names give way.
 
     Null texts stay null and lose nothing; empty texts have one line and lose nothing; a
     very long text is read whole, its lines as rows; equal windows are ordered by (doc_id,
@@ -124,4 +125,4 @@ def drop_repeated_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFram
     left = F.filter(lines, lambda line, at: ~F.exists(cut, lambda c: at.between(c.first, c.last)))
     kept = F.when(F.col(cut).isNull(), F.col("text")).otherwise(F.array_join(left, "\n"))
     lost = F.coalesce(F.aggregate(cut, F.lit(0), lambda n, c: n + c["last"] - c["first"] + 1), F.lit(0))
-    return joined.select(*[kept.alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns if c not in ("n_lines", "n_removed_lines")], F.coalesce(F.size(lines), F.lit(0)).alias("n_lines"), lost.cast("int").alias("n_removed_lines"))
+    return joined.select(*[kept.alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns if c not in counts], F.coalesce(F.size(lines), F.lit(0)).alias(counts[0]), lost.cast("int").alias(counts[1]))

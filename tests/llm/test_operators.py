@@ -228,6 +228,33 @@ def test_quality_counts_and_bands(spark, docs, odd, nothing):
     assert bands.limits(10) == bands.whole[0][1:] and bands.limits(10**8) == bands.whole[-1][1:] and bands.limits(1024) == bands.whole[2][1:]
 
 
+def brute_verdict(text, bands):
+    """Kept or not, from the rules as they are stated."""
+    import zstandard
+
+    raw = (text or "").encode()
+    words = regex.findall(rb"[^\x20\x09-\x0D]+", raw)
+    w3 = Counter(tuple(words[i : i + 3]) for i in range(len(words) - 2))
+    again = {j for i in range(len(words) - 2) if w3[tuple(words[i : i + 3])] > 1 for j in (i, i + 1, i + 2)}
+    if len(words) < 50 or 100 * len(again) > 50 * len(words):
+        return False
+    ratio = lambda part: len(part) / len(zstandard.ZstdCompressor(level=bands.level).compress(part))
+    sizes, least, most = zip(*bands.whole)
+    place = np.interp(np.log(len(raw)), np.log(sizes), range(len(sizes)))
+    low, high = np.interp(place, range(len(sizes)), least), np.interp(place, range(len(sizes)), most)
+    ends = list(range(bands.chunk_bytes, len(raw) + 1, bands.chunk_bytes))
+    if ends and ends[-1] < len(raw):
+        ends.append(len(raw))
+    outside = [not bands.chunk_least <= ratio(raw[e - bands.chunk_bytes : e]) <= bands.chunk_most for e in ends]
+    return bool(low <= ratio(raw) <= high and sum(outside) <= bands.chunk_share * len(outside))
+
+
+def test_verdicts_against_brute_force(spark, small):
+    docs = [(r["doc_id"], r["text"]) for r in spark.read.parquet(small.replace("0.001", "0.01") + "/documents.parquet").select("doc_id", "text").collect()]
+    got = {r["doc_id"]: r["kept"] for r in quality.quality(frame(spark, docs)).collect()}
+    assert got == {i: brute_verdict(t, quality.Bands()) for i, t in docs} and 0 < sum(got.values()) < len(got)
+
+
 def test_every_byte_lies_in_a_chunk(docs):
     judge = quality.Judge(quality.Bands())
     good = next(raw for _, t in docs if len(raw := t.encode()[:4096]) == 4096 and judge.passes(raw)[2] == 0)
@@ -264,6 +291,39 @@ def test_language(spark, small, odd, nothing):
     assert all(a[r["doc_id"] - 10**6] == r["lang_pred"] for r in langid.predict(shuffled, model).collect())
 
 
+def brute_language(model, text):
+    """Word after word: its row if it is known, else the mean over places of the longest known n-gram."""
+    total, words = np.zeros(len(model.languages)), 0
+    for raw in (text or "").split():
+        word = raw.strip(langid._EDGES).lower()
+        if not any(c.isalpha() for c in word):
+            continue
+        words += 1
+        if word in model.words:
+            total += model.word_rows[model.words[word]]
+            continue
+        padded, row = f"^{word}$", np.zeros(len(model.languages))
+        for at in range(len(padded) - 1):
+            found = next((padded[at : at + n] for n in range(langid.LONGEST, 0, -1) if at + n <= len(padded) and padded[at : at + n] in model.grams), None)
+            if found:
+                row += np.array(model.grams[found]) * len(found) / langid.LONGEST
+        total += row / (len(padded) - 1)
+    if not words:
+        return "und", 0.0
+    mean = total / words * min(words, langid.MOST_WORDS)
+    chances = np.exp(mean - mean.max()) / np.exp(mean - mean.max()).sum()
+    return model.languages[int(chances.argmax())], float(chances.max())
+
+
+def test_language_against_brute_force(spark, docs, small):
+    model = langid.fit(spark.read.parquet(f"{small}/documents.parquet"))
+    texts = [t for _, t in docs] + ["zzyzx qwrtp", "über 12 !!", "Der the le el", None, "..."]
+    rows = {r["doc_id"]: r for r in langid.predict(frame(spark, list(enumerate(texts))), model).collect()}
+    for i, text in enumerate(texts):
+        lang, score = brute_language(model, text)
+        assert rows[i]["lang_pred"] == lang and abs(rows[i]["score"] - score) < 1e-9
+
+
 def test_backoff_prefers_longer_grams():
     model = langid.Model(["a", "b"], {}, None, {"^": (1.0, -1.0), "^xy": (-5.0, 5.0)})
     assert np.argmax(model.gram_scores("xyz")) == 1 and np.argmax(model.gram_scores("q")) == 0
