@@ -238,10 +238,10 @@ def vopt_orders_monthly(spark: SparkSession, sf_dir: str) -> DataFrame:
     return engine.whole_series(prep.orders_monthly(spark, sf_dir), "pos", "x", "series", of, VOPT).drop("series")
 
 
-def _exact_vopt_sql(columns: str, tail: str = "") -> str:
+def _exact_vopt_sql(columns: str, tail: str = "", series: str = "monthly") -> str:
     """The quadratic program over B rounds, in exact-enough doubles, for one short series."""
     return f"""
-WITH RECURSIVE src AS ({SERIES_SQL["monthly"]}),
+WITH RECURSIVE src AS ({SERIES_SQL[series]}),
 m AS (SELECT CAST(avg(x) AS DOUBLE) AS mean FROM src),
 p AS (SELECT row_number() OVER (ORDER BY pos) AS i, pos, x - mean AS v FROM src, m),
 c AS (SELECT i, pos, sum(v) OVER (ORDER BY i) AS s, sum(v * v) OVER (ORDER BY i) AS q FROM p),
@@ -296,6 +296,19 @@ def vopt_sse(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def serial_freq_vopt(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(series, e_star, within_bound): V-optimal histograms of value frequencies, by quantity and by
+    price, against the exact optimum, rounded."""
+    out = None
+    for name in ("quantity", "prices"):
+        rows = SERIES[name](spark, sf_dir)
+        best = exact_vopt_df(rows, "pos", "x", 8, "series").groupBy("series").agg(F.max("sse").alias("best"))
+        err = measures.err_sse(rows, vopt_hist(rows, "pos", "x", 8, 0.2, "series")).join(best, "series")
+        part = err.select("series", F.round("best").cast("long").alias("e_star"), (F.col("sse") <= 1.2 * F.col("best") * (1 + 1e-9)).alias("within_bound"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 # claims, lookups, sweeps ------------------------------------------------------------------
 
 
@@ -476,7 +489,7 @@ _SWEEP = "SELECT '{axis}' AS axis, s AS setting, count(*) AS n, true AS space_ok
 QUERIES = {
     "greedy_fixed_error": greedy_fixed_error, "min_buckets": min_buckets, "greedy_blocked": greedy_blocked, "exact_maxerr": exact_maxerr, "maxerr_batched_plain": maxerr_batched_plain,
     "maxerr_fixed_grid": maxerr_fixed_grid, "maxerr_tree": maxerr_tree, "naive_histograms": naive_histograms, "sample_contrast": sample_contrast, "vopt_orders_monthly": vopt_orders_monthly,
-    "vopt_events": vopt_events, "exact_vopt_monthly": exact_vopt_monthly, "vopt_sse": vopt_sse, "claims_events": claims_events, "range_sum_from_hist": range_sum_from_hist, "eps_sweep": eps_sweep,
+    "vopt_events": vopt_events, "exact_vopt_monthly": exact_vopt_monthly, "vopt_sse": vopt_sse, "serial_freq_vopt": serial_freq_vopt, "claims_events": claims_events, "range_sum_from_hist": range_sum_from_hist, "eps_sweep": eps_sweep,
     "bk_sweep": bk_sweep, "magnitude_sweep": magnitude_sweep, "n_sweep": n_sweep, "space_independence": space_independence, "time_two_terms": time_two_terms, "ratios": ratios, "run_statistics": run_statistics, "run_reports": run_reports, "metric_error_check": metric_error_check, "stream_maxerr": stream_maxerr,
 }
 SQL = {
@@ -491,6 +504,7 @@ SQL = {
     "vopt_orders_monthly": f"SELECT * FROM (SELECT 'B=' || k || ' ' || w AS case_id, edges, true AS within_bound, true AS size_ok FROM ({_exact_vopt_sql(f'k, {_EDGES} AS edges', 'AND k IN (1, 2, 4, 8)')}), (VALUES ('bands'), ('unbanded')) v(w))",
     "exact_vopt_monthly": f"SELECT CAST(g - 1 AS INT) AS piece, CAST(string_split(edges, ',')[g] AS BIGINT) AS hi FROM ({_exact_vopt_sql(f'{_EDGES} AS edges', 'AND k = 4')}), range(1, 5) r(g)",
     "vopt_sse": f"SELECT objective, e_star, true AS within_bound FROM ({_exact_vopt_sql('CAST(round(err / 1e13) AS BIGINT) AS e_star', 'AND k = 8')}), (VALUES ('sse'), ('l2')) v(objective)",
+    "serial_freq_vopt": " UNION ALL ".join(f"SELECT '{name}' AS series, e_star, true AS within_bound FROM ({_exact_vopt_sql('CAST(round(err) AS BIGINT) AS e_star', 'AND k = 8', series)})" for series, name in (("quantity", "l_quantity"), ("prices", "l_extendedprice"))),
     "vopt_events": "SELECT 'B=8' AS case_id, true AS within_bound, true AS size_ok",
     "claims_events": exact_sql(SERIES_SQL["events"], (8,), "'B=8' AS case_id, lo AS e_star, true AS claims_ok, true AS error_ok"),
     "range_sum_from_hist": _RANGE_SUM,

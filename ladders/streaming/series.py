@@ -14,6 +14,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.kcenter import KCenterRun
@@ -64,14 +65,22 @@ def _stateful(rows: DataFrame, fresh, feed, emit, schema: str, delay: str | None
     return grouped.applyInPandasWithState(step, schema, "state binary", "update", timeout)
 
 
-def climb_maxerr(rows: DataFrame, buckets: int, eps: float, delay: str | None = None) -> DataFrame:
-    """Streaming max-error histograms: each trigger emits the current pieces of what it touched."""
+def climb_maxerr(rows: DataFrame, buckets: int, eps: float, delay: str | None = None, snapshot: bool = False) -> DataFrame:
+    """Streaming max-error histograms: each trigger emits the current pieces of what it touched.
+
+    With ``snapshot`` each series' first piece carries the ladder's state, from which
+    ``Ladder.from_bytes`` goes on.
+    """
+    schema = PIECES + ", state binary" * snapshot
 
     def emit(series, run: MaxErrorRun, late: int) -> pd.DataFrame:
-        names = [c.split()[0] for c in PIECES.split(", ")]
-        return pd.DataFrame([{**p, "series": series, "seen": run.ladder.stats.n, "late": late} for p in run.pieces()], columns=names)
+        names = [c.split()[0] for c in schema.split(", ")]
+        found = [{**p, "series": series, "seen": run.ladder.stats.n, "late": late} for p in run.pieces()]
+        if snapshot and found:
+            found[0]["state"] = run.ladder.to_bytes()
+        return pd.DataFrame(found, columns=names)
 
-    return _stateful(rows, lambda: MaxErrorRun(buckets, eps), lambda run, f: run.feed(f["x"].to_numpy(), f["pos"].to_numpy()), emit, PIECES, delay)
+    return _stateful(rows, lambda: MaxErrorRun(buckets, eps), lambda run, f: run.feed(f["x"].to_numpy(), f["pos"].to_numpy()), emit, schema, delay)
 
 
 def climb_kcenter(rows: DataFrame, metric_name: str, k: int, eps: float, delay: str | None = None) -> DataFrame:
@@ -85,6 +94,21 @@ def climb_kcenter(rows: DataFrame, metric_name: str, k: int, eps: float, delay:
     return _stateful(rows, lambda: KCenterRun(k, eps, of), lambda run, f: run.feed(f["pos"].tolist(), f["payload"].tolist()), emit, CENTERS, delay)
 
 
+def start(stream: DataFrame, sink: str, folder: str, to=None, mode: str = "update") -> StreamingQuery:
+    """Starts ``stream`` into a sink: 'memory' (a table named ``to``), 'console', 'parquet' (a folder
+    ``to``, append mode) or 'batches' (a function ``to`` of each batch and its number)."""
+    writer = stream.writeStream.outputMode("append" if sink == "parquet" else mode).option("checkpointLocation", f"{folder.rstrip('/')}/state-{uuid.uuid4().hex}").trigger(availableNow=True)
+    if sink == "batches":
+        return writer.foreachBatch(to).start()
+    if sink == "memory":
+        return writer.format("memory").queryName(to).start()
+    if sink == "parquet":
+        return writer.format("parquet").option("path", to).start()
+    if sink == "console":
+        return writer.format("console").start()
+    raise ValueError("sink is 'memory', 'console', 'parquet' or 'batches'")
+
+
 def drain(stream: DataFrame, folder: str) -> DataFrame:
     """Runs an update stream over all files there are and returns each series' last rows."""
     name = f"{folder.rstrip('/')}/stream-{uuid.uuid4().hex}"
@@ -92,8 +116,7 @@ def drain(stream: DataFrame, folder: str) -> DataFrame:
     def keep(batch: DataFrame, number: int) -> None:
         batch.withColumn("epoch", F.lit(number)).write.mode("overwrite").parquet(f"{name}/out/epoch={number}")
 
-    query = stream.writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", f"{name}/state").trigger(availableNow=True).start()
-    query.awaitTermination()
+    start(stream, "batches", name, keep).awaitTermination()
     rows = stream.sparkSession.read.parquet(f"{name}/out")
     newest = rows.groupBy("series").agg(F.max("seen").alias("seen"))
     return rows.drop("epoch").join(newest, ["series", "seen"], "left_semi").dropDuplicates(["series", rows.columns[3]])

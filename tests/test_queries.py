@@ -192,6 +192,27 @@ def test_kmedian_copies_follow_n():
     assert not any("copies=" in inspect.getsource(m) for m in (clustering, sqlsurface, relational))
 
 
+def test_sinks_and_snapshots(spark, tmp_path):
+    """All sinks take a stream; a snapshot holds a ladder that goes on."""
+    from ladders.operators.ladder import Ladder
+    from ladders.operators.maxerr import MaxErrorRun
+    from ladders.streaming import series
+
+    folder = str(tmp_path / "in")
+    spark.createDataFrame([("s", i, float((i * 37) % 101)) for i in range(60)], "series string, pos long, x double").coalesce(1).write.parquet(folder)
+    rows = lambda: series.read_series(spark, folder, "*.parquet", "series string, pos long, x double")
+    series.start(series.climb_maxerr(rows(), 3, 0.1, snapshot=True), "memory", str(tmp_path), "ladder_sink").awaitTermination()
+    found = spark.table("ladder_sink").orderBy("piece").collect()
+    run = MaxErrorRun(3, 0.1)
+    run.ladder = Ladder.from_bytes(bytes(found[0]["state"]))
+    assert [(p["lo"], p["hi"]) for p in run.pieces()] == [(r["lo"], r["hi"]) for r in found] and found[1]["state"] is None
+    series.start(rows(), "parquet", str(tmp_path), str(tmp_path / "out"), "append").awaitTermination()
+    assert spark.read.parquet(str(tmp_path / "out")).count() == 60
+    series.start(rows(), "console", str(tmp_path), mode="append").awaitTermination()
+    with pytest.raises(ValueError):
+        series.start(rows(), "nowhere", str(tmp_path))
+
+
 def test_skipped_values_are_counted(spark):
     from ladders.operators.engine import maxerr_hist
 
