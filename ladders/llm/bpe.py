@@ -159,7 +159,7 @@ class PieceEncoder:
     refused. The words a batch of texts brings that are not known yet are encoded in one
     run and cut apart by their byte lengths; words with white space at an edge (Python's
     notion, which is wider than the pattern's) make no sure cut, and such texts are
-    encoded whole. ``decimals`` keeps each word's ids as text as well. ``added`` are
+    encoded whole, or by overlapping chunks if they are long. ``decimals`` keeps each word's ids as text as well. ``added`` are
     strings with an id of their own, which cut a text before anything else does.
     """
 
@@ -172,7 +172,7 @@ class PieceEncoder:
         self.sizes = np.zeros(encoding.n_vocab, dtype=np.int64)
         for token, rank in encoding._mergeable_ranks.items():
             self.sizes[rank] = len(token)
-        self.words = _Words(self._word)
+        self.words, self.bare = _Words(self._word), _Words(self._piece)
 
     @staticmethod
     def _sure(word: str) -> bool:
@@ -215,8 +215,14 @@ class PieceEncoder:
 
     def of_pieces(self, pieces: list[str]):
         """The ids of pre-tokens, in order."""
-        known, single, sure = self.words, self.single, self._sure
-        return self._joined([known[p[1:]] if p[0] == " " and sure(p[1:]) else self._kept(single(p.encode())) for p in pieces])
+        known, bare = self.words.get, self.bare
+        return self._joined([(known(p[1:]) if p[0] == " " else None) or bare[p] for p in pieces])
+
+    def _piece(self, piece: str):
+        """A pre-token that no remembered word stands for."""
+        if len(self.bare) > REMEMBERED:
+            self.bare.clear()
+        return self._kept(self.single(piece.encode()))
 
     def _joined(self, found: list):
         return (",".join([f[0] for f in found]), b"".join([f[1] for f in found])) if self.decimals else b"".join(found)
@@ -233,8 +239,6 @@ class PieceEncoder:
         return self._joined([f for f in found if f and f[0] != ""] if self.decimals else found)
 
     def _plain(self, text: str, chunk: int, overlap: int):
-        if len(text) > chunk + overlap:
-            return self.of_pieces(stitched(self.pattern, text, chunk, overlap))
         words = text.split(" ")
         try:
             if len(words) > 1 and words[0][-1:].isspace():
@@ -242,6 +246,8 @@ class PieceEncoder:
             known = self.words
             found = [known[w] for w in words[1:]]
         except _NotSure:
+            if len(text) > chunk + overlap:
+                return self.of_pieces(stitched(self.pattern, text, chunk, overlap))
             return self._kept(self.run(text))
         if words[0]:
             found.insert(0, self._kept(self.run(words[0])))
