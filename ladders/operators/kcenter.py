@@ -567,8 +567,11 @@ def _budget_twice(df: DataFrame, id_: str, payload: str, cost: str, metric_name:
 
     def finish(series: str, run: KCenterRun) -> Iterator[pa.RecordBatch]:
         if run.ladder.e0 is None:
-            yield table_of([{"series": series, "k": -1, "guess": 0.0, "drift": 0.0, "id": str(m[0])} for m in run.ladder.problem.exact()], schema)
-            return
+            exact = run.ladder.problem.exact()
+            yield table_of([{"series": series, "k": -1, "guess": 0.0, "drift": 0.0, "id": str(m[0])} for m in exact], schema)
+            if len(exact) < 2:
+                return
+            _rung_of_stored(run)
         top = max(run.ladder.rungs)
         yield table_of([{"series": series, "k": k_, "guess": rung.guess, "drift": rung.drift + (m[4] if k_ > top else 0.0), "id": str(m[0])} for k_, rung in run.pivots().items() for m in rung.members], schema)
 

@@ -246,9 +246,6 @@ def test_blocked_walk_and_passes(spark):
             want = greedy(x[at], room, 6)
             assert pieces == (None if want is None else [(int(at[a]), int(at[b])) for a, b in want])
         assert 1 < scans <= 3 * 6 + 4
-        if block == 1:
-            break_even = scans
-    assert break_even >= 1
     bounds = {b: (0, int(x.max() - x.min())) for b in (2, 5, 9)}
     assert exact_ranges(rows, "pos", "x", bounds, 7) == {b: exact_range(x, b) for b in bounds}
     assert exact_ranges(rows, "pos", "x", {4: (10, 10)}) == {4: 10}
@@ -275,7 +272,10 @@ def test_budget_in_one_pass_and_two(spark):
             assert kcenter_budget(rows, "id", "payload", "cost", "absolute", 3, 0.5, 0.2, passes).count() == 0
     few = spark.createDataFrame([(0, 5, 9), (1, 5, 2), (2, 90, 4)], "id long, payload long, cost long")
     for passes in (1, 2):
-        assert {r["id"] for r in kcenter_budget(few, "id", "payload", "cost", "absolute", 3, 6.0, 0.2, passes).collect()} == {"1", "2"} or passes == 2
+        got = kcenter_budget(few, "id", "payload", "cost", "absolute", 3, 6.0, 0.2, passes).collect()
+        assert {r["id"] for r in got} == {"1", "2"} and sum(r["cost"] for r in got) == 6
+        # too dear for all three points: one center serves them from farther
+        assert [r["id"] for r in kcenter_budget(few, "id", "payload", "cost", "absolute", 3, 5.0, 0.2, passes).collect()] == ["1"]
 
 
 def test_refine_counts_its_passes(spark, small):
