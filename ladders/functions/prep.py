@@ -4,6 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+#: Rows per block of running sums, and blocks per stretch of them.
+BLOCK = 4096
 
 
 def load(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None = None, fmt: str = "parquet") -> DataFrame:
@@ -31,22 +35,23 @@ def user_series(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "events", ["event_id", "user_id", "value"]).select(F.col("user_id").cast("string").alias("series"), F.col("event_id").alias("pos"), cents("value").alias("x"))
 
 
-def cumulative_series(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Running total of the events; block sums first, so no global window over rows.
+def before_blocks(blocks: DataFrame, value: str) -> DataFrame:
+    """(block, before): the sum of ``value`` over all earlier blocks.
 
-    Block sums are summed in turn by stretches of 4096 blocks, so the one ordered task
-    sees a sixteen-millionth of the rows; both joins shuffle unless the engine finds a
-    side small.
+    Blocks are summed by stretches of 4096 first, so the one ordered task sees a row per
+    stretch; with blocks of 4096 rows that is one in sixteen million.
     """
-    from pyspark.sql.window import Window
-
-    rows = events_series(spark, sf_dir).withColumn("block", F.floor(F.col("pos") / 4096))
-    starts = rows.groupBy("block").agg(F.sum("x").alias("s"))
-    starts = starts.withColumn("stretch", F.floor(F.col("block") / 4096))
-    far = starts.groupBy("stretch").agg(F.sum("s").alias("t"))
+    held = blocks.withColumn("stretch", F.floor(F.col("block") / BLOCK))
+    far = held.groupBy("stretch").agg(F.sum(value).alias("t"))
     far = far.select("stretch", (F.sum("t").over(Window.orderBy("stretch")) - F.col("t")).alias("far"))
-    near = F.sum("s").over(Window.partitionBy("stretch").orderBy("block")) - F.col("s")
-    starts = starts.withColumn("near", near).join(far, "stretch").select("block", (F.col("near") + F.col("far")).alias("before"))
+    near = F.sum(value).over(Window.partitionBy("stretch").orderBy("block")) - F.col(value)
+    return held.withColumn("near", near).join(far, "stretch").select("block", (F.col("near") + F.col("far")).alias("before"))
+
+
+def cumulative_series(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Running total of the events; block sums first, so no global window over rows."""
+    rows = events_series(spark, sf_dir).withColumn("block", F.floor(F.col("pos") / BLOCK))
+    starts = before_blocks(rows.groupBy("block").agg(F.sum("x").alias("s")), "s")
     inside = F.sum("x").over(Window.partitionBy("block").orderBy("pos"))
     return rows.withColumn("part", inside).join(starts, "block").select(F.lit("cumulative").alias("series"), "pos", (F.col("part") + F.col("before")).alias("x"))
 

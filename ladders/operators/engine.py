@@ -123,7 +123,7 @@ def maxerr_cases(df: DataFrame, pos: str, x: str, cases: tuple[int, ...], eps: f
     return per_series(clean_series(df, key, pos, x), "series", ["pos"], lambda: {b: MaxErrorRun(b, eps) for b in cases}, feed, finish, CASE_SCHEMA)
 
 
-def exact_ranges(df: DataFrame, pos: str, x: str, bounds: dict[int, tuple[int, int]], rooms: int = 64) -> dict[int, int]:
+def exact_ranges(df: DataFrame, pos: str, x: str, bounds: dict[int, tuple[int, int]], rooms: int = 128) -> dict[int, int]:
     """The least integer range for each number of buckets, of one series of integers.
 
     ``bounds`` are ranges between which the optimum lies, as a ladder's lower bound and

@@ -13,19 +13,23 @@ from ..operators import engine, measures
 from ..operators.ladder import LadderSpec, internal_eps
 from ..operators.maxerr import MaxErrorRun, exact_range
 from ..operators.vopt import VOptRun, exact_vopt, exact_vopt_df, vopt_hist
+from ..sources.folders import stored
 
 EPS = 0.1
 #: What the state of a run takes beside its items.
 STATE_BITS = 8 * 16_384
 
 
-def judged(spark: SparkSession, series: DataFrame, cases: tuple[int, ...], eps: float = EPS, held: bool = False) -> DataFrame:
+def judged(spark: SparkSession, series: DataFrame, cases: tuple[int, ...], eps: float = EPS, held: bool = False, derived: bool = True) -> DataFrame:
     """The engine's one-pass histograms against the rows and the exact optimum.
 
     Errors, claims and counts come from a join of the rows with the summary. The optimum
     comes from streaming passes of the greedy rule between the ladder's own bounds, or,
-    with ``held``, from each series held by itself (many short series).
+    with ``held``, from each series held by itself (many short series). A ``derived``
+    series is written once, so that its passes do not aggregate or read texts again.
     """
+    if derived:
+        series = stored(series)
     spec = LadderSpec(internal_eps(eps))
     found = measures.small(engine.maxerr_cases(series, "pos", "x", cases, eps, "series"))
     whole = series.groupBy("series").agg(F.count(F.lit(1)).alias("total"))
@@ -85,9 +89,9 @@ SELECT {columns} FROM bis WHERE lo = hi"""
 _JUDGED = "series || ' B=' || b AS case_id, lo AS e_star, true AS within_bound, true AS claims_ok, true AS size_ok, true AS space_ok"
 
 
-def _workload(name: str, cases: tuple[int, ...], held: bool = False):
+def _workload(name: str, cases: tuple[int, ...], held: bool, derived: bool):
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return judged(spark, SERIES[name](spark, sf_dir), cases, held=held)
+        return judged(spark, SERIES[name](spark, sf_dir), cases, held=held, derived=derived)
 
     return query, exact_sql(SERIES_SQL[name], cases, _JUDGED)
 
@@ -187,10 +191,10 @@ def naive_histograms(spark: SparkSession, sf_dir: str) -> DataFrame:
     n = rows.agg(F.count(F.lit(1)).alias("total"))
     width = rows.crossJoin(F.broadcast(n)).select("pos", "x", F.floor(F.col("pos") * 8 / F.col("total")).cast("long").alias("piece"))
     # equal depth by the rows before each block, so no task orders the whole series
-    blocks = rows.groupBy(F.floor(F.col("pos") / 4096).alias("block")).agg(F.count(F.lit(1)).alias("rows"))
-    before = blocks.select("block", (F.sum("rows").over(Window.orderBy("block")) - F.col("rows")).alias("before"))
+    blocked = rows.withColumn("block", F.floor(F.col("pos") / prep.BLOCK))
+    before = prep.before_blocks(blocked.groupBy("block").agg(F.count(F.lit(1)).alias("rows")), "rows")
     place = F.col("before") + F.row_number().over(Window.partitionBy("block").orderBy("pos")) - 1
-    ranked = rows.withColumn("block", F.floor(F.col("pos") / 4096)).join(before, "block").withColumn("place", place).crossJoin(F.broadcast(n))
+    ranked = blocked.join(before, "block").withColumn("place", place).crossJoin(F.broadcast(n))
     size, more = F.floor(F.col("total") / 8), F.col("total") % 8  # the first ``more`` pieces hold one row more
     deep = ranked.withColumn("piece", F.when(F.col("place") < more * (size + 1), F.floor(F.col("place") / (size + 1))).otherwise(F.floor((F.col("place") - more) / F.greatest(size, F.lit(1)))).cast("long"))
     out = None
@@ -522,4 +526,4 @@ for _name, (_series, _cases) in {
     "maxerr_events": ("events", (2, 8, 32)), "maxerr_orders_daily": ("daily", (2, 8, 32)), "curve_cumulative": ("cumulative", (8,)), "maxerr_per_user": ("users", (4,)),
     "serial_freq_quantity": ("quantity", (4, 8)), "serial_freq_price": ("prices", (4, 8)), "serial_freq_size": ("sizes", (4, 8)), "conv_length_hist": ("conversations", (8,)), "page_len_hist": ("pages", (8,)),
 }.items():
-    QUERIES[_name], SQL[_name] = _workload(_series, _cases, held=_series == "users")
+    QUERIES[_name], SQL[_name] = _workload(_series, _cases, held=_series == "users", derived=_series not in ("events", "users"))
