@@ -165,8 +165,9 @@ def _salted(rows: DataFrame) -> DataFrame:
 
 
 def _each_salt(rows: DataFrame) -> DataFrame:
-    """A row per cell: what the cells of a key are joined with."""
-    return rows.withColumn("cell", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    """A row per cell: what the cells of a key are joined with, never by broadcast, since its
+    size is only known before the copies are made."""
+    return rows.withColumn("cell", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))).hint("merge")
 
 
 def _confirm_rest(buckets: DataFrame, labels: DataFrame, texts: DataFrame, sizes: DataFrame, width: int, percent: int) -> DataFrame | None:
