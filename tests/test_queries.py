@@ -251,6 +251,20 @@ def test_blocked_walk_and_passes(spark):
     assert exact_ranges(rows, "pos", "x", {4: (10, 10)}) == {4: 10}
 
 
+def test_blocked_walk_of_many_buckets(spark):
+    """600 buckets in 150 blocks: scans follow the logarithm of the blocks, also where stretches overlap."""
+    import numpy as np
+
+    from ladders.operators.engine import greedy_blocked
+    from ladders.operators.maxerr import greedy
+
+    x = np.arange(3000) % 50 + np.random.default_rng(3).integers(0, 5, 3000)
+    rows = spark.createDataFrame([(i, int(v)) for i, v in enumerate(x)], "pos long, x long")
+    found, scans = greedy_blocked(rows, "pos", "x", [10.0, 20.0, 45.0], 10**9, 20)
+    assert all(pieces == [tuple(map(int, p)) for p in greedy(x, room, 10**9)] for room, pieces in found.items())
+    assert len(found[10.0]) > 200 and scans <= 1 + 8
+
+
 def test_budget_in_one_pass_and_two(spark):
     """Against every choice of centers, on random costs and points with repeats; infeasible budgets give nothing."""
     import numpy as np
