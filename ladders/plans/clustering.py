@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -404,8 +406,10 @@ def kmedian_acctbal(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ladder, weighted ladder, chunked and doubling against the exact optimum."""
     points, k, out = prep.balance_points(spark, sf_dir), 5, None
     n = points.count()
-    for case, method, factor, most in (("weighted", "weighted", 4 * 1.5, None), ("ladder", "ladder", 34.5, k), ("chunked", "chunked", 34.5, k), ("doubling", "doubling", 947.0, k)):
-        part = _median_case(points, case, method, k, n, factor, most=most)
+    cases = (("weighted", "weighted", 4 * 1.5, None), ("ladder", "ladder", 34.5, k), ("chunked", "chunked", 34.5, k), ("doubling", "doubling", 947.0, k))
+    with ThreadPoolExecutor(len(cases)) as pool:  # each is one task, so they run side by side
+        parts = list(pool.map(lambda c: _median_case(points, c[0], c[1], k, n, c[2], most=c[3]), cases))
+    for part in parts:
         out = part if out is None else out.unionByName(part)
     return out.crossJoin(median_optimum(points, k)).select("case_id", "e_star", (F.col("cost") <= F.col("factor") * F.col("e_star") + 1e-6).alias("within_bound"), "size_ok")
 
@@ -483,12 +487,13 @@ def kmedian_success(spark: SparkSession, sf_dir: str) -> DataFrame:
         m, k, eps = METRICS["absolute"], 5, 0.5
         points = m.points(payloads)
         e = exact_1d_median(np.array(payloads), k)
-        out = []
+        step, stats, out = kmedian.batch_size(m), kmedian.RunStats(), []
+        parts = [kmedian.MedianBatch(ids[lo : lo + step], points[lo : lo + step], m, stats) for lo in range(0, len(ids), step)]
         for seed in range(20):
-            rung = kmedian.MedianRung(float(e), k, eps, max(2, len(ids)), 1, m, kmedian.RunStats())
+            rung = kmedian.MedianRung(float(e), k, eps, max(2, len(ids)), 1, m, stats)
             rung.copies[0].copy = seed
-            done = rung.absorb(kmedian.MedianBatch(ids, points, m, rung.stats), 0, len(ids))
-            out.append({"within": bool(done == len(ids) and rung.copies[0].cost <= (1 + 2 * eps) * (4 * e + eps * e))})
+            done = all(rung.absorb(part, 0, len(part.ids)) == len(part.ids) for part in parts)
+            out.append({"within": bool(done and rung.copies[0].cost <= (1 + 2 * eps) * (4 * e + eps * e))})
         return out
 
     runs = whole_points(prep.balance_points(spark, sf_dir), of, "series string, within boolean")

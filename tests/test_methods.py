@@ -171,3 +171,44 @@ def test_offline_cover_without_pair_table():
     counted = type(L2)("counted", lambda a, b: asked.append(len(a) * len(b)) or np.abs(a[:, :1] - b[:, 0][None, :]), None)
     many = rng.integers(0, 10**6, (15_000, 1)).astype(float)
     assert len(offline_cover(many, 10, counted)[1]) <= 10 and max(asked) <= len(many)
+
+
+def test_line_search_and_costs_are_those_of_tables():
+    """Nearest medians, the costs of one median more and the exact program on the line, against full tables."""
+    from ladders.functions.metrics import LineSearch
+    from ladders.operators.kmedian import _line_costs, _table_costs
+
+    rng = np.random.default_rng(1)
+    for _ in range(60):
+        n = int(rng.integers(1, 40))
+        points, weights = rng.integers(-20, 60, n).reshape(-1, 1).astype(float), rng.integers(1, 9, n).astype(float)
+        line, table = _line_costs(points, weights, METRICS["absolute"]), _table_costs(points, weights, METRICS["absolute"])
+        for k in range(4):
+            chosen = rng.integers(0, n, k).tolist()
+            assert (line(chosen) == table(chosen)).all()
+        found, asked = LineSearch(), rng.integers(-40, 90, 30).reshape(-1, 1).astype(float)
+        for lo in range(0, n, 7):
+            found.add(points[lo : lo + 7])
+        which, near = found.find(asked)
+        distances = METRICS["absolute"].block(asked, points)
+        assert (which == distances.argmin(axis=1)).all() and (near == distances.min(axis=1)).all()
+
+
+def test_kmedian_on_the_line_keeps_no_table():
+    """30,000 distinct values: the program, the doubling baseline and the local search over all of
+    them end in seconds and without a table of all pairs (7 GB)."""
+    import time
+    import tracemalloc
+
+    v = np.random.default_rng(2).permutation(30_000)
+    tracemalloc.start()
+    began = time.time()
+    assert exact_1d_median(v, 3) == 3 * 5_000 * 5_000
+    run = DoublingMedian(3, METRICS["absolute"], 30_000)
+    run.feed(list(range(len(v))), v.tolist())
+    found = run.medians()
+    assert len(found) == 3 and sum(m[2] for m in found) == 30_000
+    chosen = local_search(v.reshape(-1, 1).astype(float), np.ones(len(v)), 3, METRICS["absolute"])
+    assert np.abs(v[:, None] - v[chosen][None, :]).min(axis=1).sum() <= 5 * 3 * 5_000 * 5_000
+    assert tracemalloc.get_traced_memory()[1] < 1 << 28 and time.time() - began < 60
+    tracemalloc.stop()
