@@ -212,3 +212,23 @@ def test_kmedian_on_the_line_keeps_no_table():
     assert np.abs(v[:, None] - v[chosen][None, :]).min(axis=1).sum() <= 5 * 3 * 5_000 * 5_000
     assert tracemalloc.get_traced_memory()[1] < 1 << 28 and time.time() - began < 60
     tracemalloc.stop()
+
+
+def test_traced_items_are_kept_as_arrays():
+    """Every item is named once, and what a rung keeps of a batch is an array for each member, not an object for each item."""
+    from ladders.operators.kcenter import TracedRung
+
+    for ids in (list(range(20_000)), [f"n{i}" for i in range(20_000)]):
+        run = KCenterRun(5, 0.2, METRICS["absolute"], kind=TracedRung)
+        v = np.random.default_rng(4).integers(0, 10**6, len(ids)).tolist()
+        for lo in range(0, len(ids), 5_000):
+            run.feed(ids[lo : lo + 5_000], v[lo : lo + 5_000])
+        found = run.ladder.answer()["summary"]
+        assert sorted(x for m in found for x in TracedRung.ids(m[5])) == sorted(ids)
+        assert [len(TracedRung.ids(m[5])) for m in found] == [m[2] for m in found]
+        parts, rest = 0, [m[5] for m in found]
+        while rest:
+            x = rest.pop()
+            parts += 1
+            rest.extend(x if isinstance(x, tuple) else ())
+        assert parts < 4_000
