@@ -6,10 +6,14 @@ rows stay where they are and are combined before they are shuffled.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .engine import table_of
 from .ladder import LadderSpec
 
 #: A summary is broadcast only up to this many rows; beyond, the join is by series.
@@ -186,3 +190,73 @@ def check_metric_error(xs: DataFrame, ys: DataFrame, h: DataFrame, other: DataFr
     return err(replaced, other).crossJoin(err(xs, h).withColumnRenamed("e", "slack")).crossJoin(mid).select(
         (F.col("e") - F.col("slack")).alias("lhs"), "mid", (F.col("e") + F.col("slack")).alias("rhs"), ((F.col("e") - F.col("slack") <= F.col("mid") + 1e-9) & (F.col("mid") <= F.col("e") + F.col("slack") + 1e-9)).alias("ok")
     )
+
+
+#: Vectors of a block that is compared with another, and rows of it at once.
+PAIR_BLOCK, PAIR_ROWS = 8192, 1024
+
+
+def _squares(u: list, v: list) -> np.ndarray:
+    """Squared distances of integer vectors, exact; -1 where no place has a number in both.
+
+    As in SQL, places that either vector lacks do not count.
+    """
+    wide = max((len(x) for x in (*u, *v) if x is not None), default=0)
+
+    def table(rows: list) -> tuple[np.ndarray, np.ndarray]:
+        if wide and all(x is not None and len(x) == wide and None not in x for x in rows):
+            return np.array(rows, dtype=np.int64), np.ones((len(rows), wide))
+        full = [[*(x or ()), *[None] * (wide - len(x or ()))] for x in rows]
+        has = np.array([[y is not None for y in x] for x in full], dtype=float).reshape(len(rows), wide)
+        return np.array([[y or 0 for y in x] for x in full], dtype=np.int64).reshape(len(rows), wide), has
+
+    (a, in_a), (b, in_b) = table(u), table(v)
+    most = max((abs(int(x)) for t in (a, b) if t.size for x in (t.min(), t.max())), default=0)
+    if 4 * max(wide, 1) * most * most < 2**53:  # every sum is exact in doubles
+        a, b = a.astype(float), b.astype(float)
+    else:
+        in_a, in_b = in_a.astype(np.int64), in_b.astype(np.int64)
+    d = (a * a) @ in_b.T + in_a @ (b * b).T - 2 * (a @ b.T)
+    return d if in_a.all() and in_b.all() and wide else np.where(in_a @ in_b.T > 0, d, -1)
+
+
+def pair_range(points: DataFrame, block: int = PAIR_BLOCK) -> DataFrame:
+    """(pairs, nearest, farthest): squared L2 of all pairs of rows (id, payload) with unlike ids.
+
+    Rows are dealt into blocks by a hash of their id; each pair of blocks is one group, whose
+    distances are made by matrix products of 1024 rows at a time and never kept.
+    """
+    rows = points.where(F.col("id").isNotNull())
+    blocks = max(8, -(-rows.count() // block))
+    mine = rows.withColumn("mine", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
+    dealt = mine.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    dealt = dealt.withColumn("a", F.least("mine", "other")).withColumn("b", F.greatest("mine", "other")).select("a", "b", "mine", "id", "payload")
+    schema = "pairs long, nearest long, farthest long"
+
+    def compare(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sides: dict[int, tuple[list, list]] = {}
+        for batch in batches:
+            ids, payloads = batch["id"].to_pylist(), batch["payload"].to_pylist()
+            for side, i, x in zip(batch["mine"].to_pylist(), ids, payloads):
+                held = sides.setdefault(side, ([], []))
+                held[0].append(i)
+                held[1].append(x)
+        a, b = (sides.get(k.as_py(), ([], [])) for k in key)
+        pairs, low, high = 0, [], []
+        for at in range(0, len(a[0]), PAIR_ROWS):
+            part = slice(at, at + PAIR_ROWS)
+            for to in range(at if a is b else 0, len(b[0]), PAIR_ROWS):
+                d = _squares(a[1][part], b[1][to : to + PAIR_ROWS])
+                if a is b:  # equal ids lie in one block
+                    unlike = np.array(a[0][part])[:, None] != np.array(b[0][to : to + PAIR_ROWS])[None, :]
+                    d = d[np.triu(unlike) if to == at else unlike]
+                pairs += d.size
+                if d.size and d.min() < 0:
+                    d = d[d >= 0]
+                if d.size:
+                    low.append(int(d.min()))
+                    high.append(int(d.max()))
+        yield table_of([{"pairs": pairs, "nearest": min(low, default=None), "farthest": max(high, default=None)}], schema)
+
+    found = dealt.groupBy("a", "b").applyInArrow(compare, schema)
+    return found.agg(F.coalesce(F.sum("pairs"), F.lit(0)).cast("long").alias("pairs"), F.min("nearest").alias("nearest"), F.max("farthest").alias("farthest"))

@@ -323,3 +323,20 @@ def test_missing_corpus_package_leaves_the_rest():
     code = "import sys; sys.modules['zstandard'] = None; import __spark_entry__ as e; q = e.queries(); print(len(q) > 100, any(n.startswith('op1_') for n in q))"
     done = subprocess.run([sys.executable, "-c", code], cwd=entry.ROOT, capture_output=True, text=True)
     assert done.stdout.split() == ["True", "False"], done.stderr
+
+
+def test_vector_pairs_by_blocks(spark):
+    """All pairs against a plain loop: lacking places, null vectors, repeated ids and numbers too large for doubles."""
+    import random
+
+    rnd = random.Random(5)
+    for most in (50, 2**29):
+        rows = [(i // 2 if i < 6 else i, [rnd.randint(-most, most) for _ in range(5)]) for i in range(60)]
+        rows += [(100, None), (101, [None, 3]), (102, [1] * 7), (103, [])]
+        dist = lambda u, v: [(x - y) ** 2 for x, y in zip(u or [], v or []) if x is not None and y is not None]
+        every = [dist(u, v) for n, (i, u) in enumerate(rows) for j, v in rows[:n] if i != j]
+        known = [sum(d) for d in every if d]
+        points = spark.createDataFrame(rows, "id long, payload array<long>")
+        got = relational.measures.pair_range(points, 4).first()
+        assert tuple(got) == (len(every), min(known), max(known))
+    assert tuple(relational.measures.pair_range(points.where("id < 0")).first()) == (0, None, None)
