@@ -340,3 +340,10 @@ def test_vector_pairs_by_blocks(spark):
         got = relational.measures.pair_range(points, 4).first()
         assert tuple(got) == (len(every), min(known), max(known))
     assert tuple(relational.measures.pair_range(points.where("id < 0")).first()) == (0, None, None)
+
+
+@pytest.mark.parametrize("name", ["generator_kinds", "generator_source", "guess_ladder", "hard_kcenter_grid", "primes_between"])
+def test_made_instances_follow_the_events(spark, name):
+    """What the query returns comes from the given table: other events give other rows."""
+    few, more = (sorted(map(tuple, entry.queries()[name](spark, f"/root/testdata/{sf}").collect())) for sf in ("sf0.001", "sf0.01"))
+    assert few and more and few != more
