@@ -48,12 +48,17 @@ GAP = METRICS["absolute"].column
 DISTANCE = METRICS["l2"].column
 
 
-def summary_of(points: DataFrame, k: int, metric_name: str, distance, eps: float = EPS, **options) -> DataFrame:
-    """One row about the engine's one-pass centers: their radius and clusters by plan, claims and space."""
+def summary_of(points: DataFrame, k: int, metric_name: str, distance, eps: float = EPS, make=None, **options) -> DataFrame:
+    """One row about the engine's one-pass centers: their radius and clusters by plan, claims and space.
+
+    ``make`` makes the points of what is in ``payload``.
+    """
     spec = LadderSpec(internal_eps(eps, 2.0, options.get("policy", "tight")), 2.0)
-    centers = measures.small(kcenter.kcenter_stream(points, "id", "payload", metric_name, k, eps, **options))
+    centers = measures.small(kcenter.kcenter_stream(points, "id", "payload", metric_name, k, eps, make=make, **options))
+    points = points.withColumn("payload", make(F.col("payload"))) if make else points
     told = centers.agg(F.count(F.lit(1)).alias("k"), F.sum("n").alias("n"), *[F.max(c).alias(c) for c in ("radius_claim", "lower_bound", "n_live", "peak_items", "n_dist")])
-    held = measures.with_payload(centers.select("center", "id"), points)
+    chosen = [r["id"] for r in centers.select("id").collect()]  # at most k, which the driver has: only their payloads are made
+    held = measures.with_payload(centers.select("center", "id"), points.where(F.col("id").cast("string").isin(chosen)))
     near = measures.nearest(points, held, distance).agg(F.max("distance").alias("radius"), F.count(F.lit(1)).alias("total"))
     return told.crossJoin(near).select(
         "radius", "lower_bound", "n_dist", "total", (F.col("k") <= k).alias("size_ok"),
@@ -267,9 +272,11 @@ def kcenter_names(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def kcenter_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Jaccard distance on shingle sets, one pass over all documents, against 2 + eps times half the farthest-first reach."""
-    points = prep.document_points(spark, sf_dir)
+    texts, k = prep.document_texts(spark, sf_dir), 8
+    walk = kcenter.kcenter_walk(prep.document_points(spark, sf_dir), "id", "payload", "jaccard", k)
+    reach = walk.agg(F.count(F.lit(1)).alias("steps"), F.max(F.when(F.col("center") == k, F.col("reach"))).alias("far")).where("steps > 0").select(F.coalesce("far", F.lit(0.0)).alias("reach"))
     bound = (F.col("radius") <= (2 + 0.5) * F.col("reach") / 2 + 1e-6) & (F.col("lower_bound") <= F.col("reach") + 1e-6)
-    return summary_of(points, 8, "jaccard", METRICS["jaccard"].column, 0.5).crossJoin(_reach(points, "jaccard", 8)).select(F.lit("K=8").alias("case_id"), F.col("total").alias("n"), bound.alias("within_bound"), "claims_ok", "size_ok")
+    return summary_of(texts, k, "jaccard", METRICS["jaccard"].column, 0.5, prep.shingles).crossJoin(reach).select(F.lit("K=8").alias("case_id"), F.col("total").alias("n"), bound.alias("within_bound"), "claims_ok", "size_ok")
 
 
 def _k_runs(points: DataFrame, metric_name: str) -> DataFrame:

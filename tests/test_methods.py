@@ -232,3 +232,31 @@ def test_traced_items_are_kept_as_arrays():
             parts += 1
             rest.extend(x if isinstance(x, tuple) else ())
         assert parts < 4_000
+
+
+def test_walk_of_parts_is_farthest_first():
+    """Steps over parts of the rows, merged in any order, are those of the walk over all rows, ties included."""
+    from ladders.operators.kcenter import _before, _one, merge_steps, walk_steps
+
+    rng = np.random.default_rng(5)
+    for trial in range(300):
+        of, n, k = METRICS[("jaccard", "absolute")[trial % 2]], int(rng.integers(1, 40)), int(rng.integers(1, 9))
+        payloads = [set(rng.integers(0, 12, int(rng.integers(1, 6))).tolist()) for _ in range(n)] if trial % 2 == 0 else rng.integers(0, 30, n).tolist()
+        points, held, open_ = of.points(payloads), [(None, 0)], True
+        while open_ and len(held) <= k:
+            near, found = of.block(points, np.concatenate([_one(points[h[1]]) for h in held])).min(axis=1), []
+            for part in np.array_split(rng.permutation(n), 3):
+                state = ([], (0.0, None))
+                for piece in np.array_split(part, 2):
+                    kept = [int(i) for i in piece if near[i] > 0 and _before((near[i], int(i)), state[1])]
+                    state = merge_steps(state, walk_steps(kept, points[kept], near[kept], k + 1 - len(held), of), k + 1 - len(held), of)
+                found.append(state)
+            state = ([], (0.0, None))
+            for x in found:
+                state = merge_steps(state, x, k + 1 - len(held), of)
+            open_ = state[1][0] > 0
+            assert state[0] or not open_
+            held += [s[:2] for s in state[0]]
+        chosen = farthest_first(points, k, of)
+        assert [h[1] for h in held][:k] == chosen
+        assert (held[k][0] if len(held) > k else 0.0) == of.block(points, points[chosen]).min(axis=1).max()

@@ -347,3 +347,45 @@ def test_made_instances_follow_the_events(spark, name):
     """What the query returns comes from the given table: other events give other rows."""
     few, more = (sorted(map(tuple, entry.queries()[name](spark, f"/root/testdata/{sf}").collect())) for sf in ("sf0.001", "sf0.01"))
     assert few and more and few != more
+
+
+def test_kcenter_documents_holds_no_table(spark, small, monkeypatch):
+    """The reach is walked without a task that holds the points, and sets become Python objects by parts of a batch."""
+    import pyarrow as pa
+
+    from ladders.functions import prep
+    from ladders.functions.metrics import METRICS
+    from ladders.operators import kcenter
+
+    points = prep.document_points(spark, small)
+    expected = clustering._reach(points, "jaccard", 8).first()[0]
+    walk = kcenter.kcenter_walk(points, "id", "payload", "jaccard", 8).orderBy("center").collect()
+    assert len(walk) == 9 and walk[8]["reach"] == expected
+    few = spark.createDataFrame([(1, [1]), (2, [1]), (3, None), (4, [2, 1])], "id long, payload array<bigint>")
+    assert [(r["id"], r["reach"]) for r in kcenter.kcenter_walk(few, "id", "payload", "jaccard", 8).collect()] == [("1", None), ("4", 0.5)]
+    assert kcenter.kcenter_walk(few.limit(0), "id", "payload", "jaccard", 8).count() == 0
+
+    rows = [list(range(100 * i, 100 * i + 1 + 7 * i)) for i in range(60)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(60)), pa.array(rows, pa.list_(pa.int64()))], names=["id", "payload"]).slice(3)
+    monkeypatch.setattr(kcenter, "PART_BYTES", 2000)
+    parts = list(kcenter.payload_parts(batch, METRICS["jaccard"]))
+    assert [x for p in parts for x in kcenter.payloads_of(p["payload"])] == rows[3:]
+    assert all(p.num_rows == 1 or 8 * sum(map(len, p["payload"].to_pylist())) <= 2000 for p in parts) and len(parts) > 40
+
+    def no_table(*_, **__):
+        raise AssertionError("a task would hold all points")
+
+    monkeypatch.setattr(clustering, "whole_points", no_table)
+    assert clustering.kcenter_documents(spark, small).first()["within_bound"]
+
+
+def test_one_stream_is_sorted_once(spark, small):
+    """A stream without a key is sorted by its order alone, with no sort by a constant above it."""
+    from ladders.functions import prep
+    from ladders.operators.kcenter import kcenter_stream
+
+    rows = kcenter_stream(prep.document_texts(spark, small), "id", "payload", "jaccard", 8, 0.5, make=prep.shingles)
+    assert rows._jdf.queryExecution().executedPlan().toString().count("Sort [") == 1
+    told = rows.drop("n_dist").collect()
+    assert told == kcenter_stream(prep.document_points(spark, small), "id", "payload", "jaccard", 8, 0.5).drop("n_dist").collect()
+    assert not kcenter_stream(prep.document_points(spark, small).limit(0), "id", "payload", "jaccard", 8, 0.5).count()
