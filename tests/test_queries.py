@@ -389,3 +389,28 @@ def test_one_stream_is_sorted_once(spark, small):
     told = rows.drop("n_dist").collect()
     assert told == kcenter_stream(prep.document_points(spark, small), "id", "payload", "jaccard", 8, 0.5).drop("n_dist").collect()
     assert not kcenter_stream(prep.document_points(spark, small).limit(0), "id", "payload", "jaccard", 8, 0.5).count()
+
+
+def test_grid_game_plays_its_second_half(spark, duck, small, tmp_path):
+    """The grid grows with the count of events and is never so small that a run keeps all of its first half."""
+    assert [hard.hard.grid_columns(n) for n in (0, 7, 999, 1000, 6_000_000)] == [3, 3, 3, 4, 7]
+    rows = hard.hard_kcenter_grid(spark, small).collect()
+    assert sorted(r["j"] for r in rows) == list(range(17, 33)) and sum(r["asked"] for r in rows) == 1000
+    sums = dict(duck.execute("SELECT event_id % 64, sum(CAST(round(value * 100) AS BIGINT)) FROM events GROUP BY 1").fetchall())
+    for r, j, order in ((4, 21, sorted(range(64), key=lambda i: (sums[i], i))), (3, 13, list(range(36))), (3, 24, list(range(36)))):
+        game = hard.grid_game(r, j, order)
+        assert len(game["forgotten"]) >= 2 * r and len(game["second"]) >= 4 * r and game["open"] > 0
+        assert game["optimum"] == 3 * 8 * r + j
+        assert all(game[c] for c in ("is_metric", "count_ok", "within_bound", "claims_ok", "kept_ok"))
+    kept_all = hard.grid_game(2, 9, list(range(16)))  # K = 18 centers for 16 points
+    assert not kept_all["forgotten"] and not kept_all["second"] and not kept_all["open"]
+
+    odd = [(0, 1.5), (1, None), (1, 2.0), (12, None), (25, -3.25), (None, 9.0)]
+    for name, some in (("odd", odd), ("none", [])):
+        (tmp_path / name).mkdir()
+        spark.createDataFrame(some, "event_id long, value double").toPandas().astype({"event_id": "Int64", "value": "float64"}).to_parquet(tmp_path / name / "events.parquet")
+        found = duckdb.connect()
+        found.execute(f"create view events as select * from '{tmp_path / name}/events.parquet'")
+        want = found.execute(SQL["hard_kcenter_grid"]).fetchall()
+        got = hard.hard_kcenter_grid(spark, str(tmp_path / name)).collect()
+        assert sorted(map(tuple, got)) == sorted(want) and len(want) == (2 if some else 0)
